@@ -4,8 +4,8 @@
   ** (length of the stretch in s + length of the stretch in t): gaps cost, they do not break a match,
   so ``id*iot`` and ``i.d.i.o.t`` stay close to ``idiot``. Here it is taken between the words of a text
   (and runs of single-character words, joined) and landmark strings, divided by K(t, t), at most 1.
-* **Landmarks.** The substrings of 4 to 6 bytes that the G-squared statistic ties most to the toxic label
-  in the learning rows, picked so that none covers another.
+* **Landmarks.** Of the word beginnings and whole words that the G-squared statistic ties most to the toxic label in
+  the learning rows, a greedy choice of those that cover toxic texts few earlier ones do.
 * **Document.** The highest kernel value of any of its words with each landmark; the Nystrom map
   K_LL^(-1/2) turns this into features, a linear SVM (squared hinge) separates them, a logistic
   function of its margin gives the score. Whole texts are read; the order of words does not matter.
@@ -20,6 +20,7 @@ all); no labelled rows, or only one class: 0.0 for every row; repeated rows: a r
 from __future__ import annotations
 
 import math
+import re
 from dataclasses import dataclass
 
 import numpy as np
@@ -31,6 +32,8 @@ from sitegraph.llm import arrowtext as A
 from sitegraph.llm.common import bounded_sample, crc_mod
 
 ORDER, DECAY = 3, 0.7
+#: The kernel is raised to this power (a product of kernels is a kernel): a whole landmark stays 1, chance likeness fades.
+POWER = 4
 
 
 def ssk(a: np.ndarray, la: np.ndarray, b: np.ndarray, lb: np.ndarray, order: int = ORDER, decay: float = DECAY) -> np.ndarray:
@@ -91,8 +94,8 @@ def _singles(data: np.ndarray, s: np.ndarray, e: np.ndarray, owner: np.ndarray)
     run_s, run_e, _ = A.spans(one, np.flatnonzero(np.concatenate(([True], owner[1:] != owner[:-1], [True])))) if len(s) else ([], [], [])
     out, at = [], []
     for a, b in zip(run_s, run_e, strict=True):
-        if b - a >= 4:
-            out.append(b"".join(data[s[k] : e[k]].tobytes() for k in range(a, b)))
+        for x in range(a, b, 40) if b - a >= 4 else ():  # overlapping pieces
+            out.append(b"".join(data[s[k] : e[k]].tobytes() for k in range(x, min(b, x + 56))))
             at.append(int(owner[a]))
     return out, at
 
@@ -133,7 +136,7 @@ def _values(m: Model, items: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[
     order = np.argsort(lens[a], kind="stable")
     for at in range(0, len(order), 4096):
         o = order[at : at + 4096]
-        width = int(min(lens[a[o]].max(), 64))
+        width = int(lens[a[o]].max())
         idx = s[uw[a[o]]][:, None] + np.arange(width)
         ln = np.minimum(lens[a[o]], width)
         txt = np.where(np.arange(width) < ln[:, None], items[np.minimum(idx, ends - 1)], 0)
@@ -141,26 +144,47 @@ def _values(m: Model, items: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[
     return uw[a], b, out
 
 
+_PUNCT = np.zeros(256, bool)
+_PUNCT[[*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)]] = True
+
+
+def _framed(data: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The words data[s:e] without ASCII punctuation at their ends, each between edge bytes, in a buffer of their own."""
+    s, e = s.copy(), e.copy()
+    while (more := (s < e) & _PUNCT[data[np.minimum(s, len(data) - 1)]]).any():
+        s[more] += 1
+    while (more := (s < e) & _PUNCT[data[np.maximum(e, 1) - 1]]).any():
+        e[more] -= 1
+    n = e - s + 2
+    end = np.cumsum(n)
+    start = end - n
+    out = np.empty(int(end[-1]) if len(end) else 0, np.uint8)
+    inside = np.arange(len(out)) - np.repeat(start, n)
+    out[:] = data[np.clip(np.repeat(s, n) + inside - 1, 0, len(data) - 1)]
+    out[start], out[end - 1] = OPEN[0], CLOSE[0]
+    return out, start, end
+
+
 def features(arr: pa.Array, m: Model):
     """(row, vector of the best kernel value with each landmark), rows without any left out. Words
-    longer than 64 bytes are cut into overlapping pieces, so no part of a text is skipped."""
+    longer than 56 bytes are cut into overlapping pieces, so no part of a text is skipped."""
     for i, j, data, offs in A.slices(arr):
-        low = A.LOWER[data]
+        low = A.LOWER[data]  # letters beyond ASCII keep their case: both forms are learned
         s, e, per = A.spans(~A.IS_SEP[data], offs)
         owner = np.repeat(np.arange(j - i), per)
         extra, extra_at = _singles(low, s, e, owner)
-        if len(s) and (e - s).max() > 64:
+        if len(s) and (e - s).max() > 56:
             ps, pe, po = [], [], []
-            for k in np.flatnonzero(e - s > 64):
-                for x in range(int(s[k]), int(e[k]), 48):
-                    ps.append(x), pe.append(min(x + 64, int(e[k]))), po.append(owner[k])
-            short = e - s <= 64
+            for k in np.flatnonzero(e - s > 56):
+                for x in range(int(s[k]), int(e[k]), 40):
+                    ps.append(x), pe.append(min(x + 56, int(e[k]))), po.append(owner[k])
+            short = e - s <= 56
             s, e, owner = np.append(s[short], ps).astype(np.int64), np.append(e[short], pe).astype(np.int64), np.append(owner[short], po).astype(np.int64)
         z = np.zeros((j - i, len(m.marks)))
         if len(s):
             h = A.span_hashes(low, s, e, False)
             _, first, inv = np.unique(h, return_index=True, return_inverse=True)
-            w, b, v = _values(m, low, s[first], e[first])
+            w, b, v = _values(m, *_framed(low, s[first], e[first]))
             if len(w):
                 order = np.argsort(inv, kind="stable")
                 cut = np.searchsorted(inv[order], np.arange(len(first) + 1))
@@ -168,26 +192,38 @@ def features(arr: pa.Array, m: Model):
                     rows = owner[order[cut[x] : cut[x + 1]]]
                     z[rows, y] = np.maximum(z[rows, y], val)
         if extra:
-            buf = np.frombuffer(b"".join(x[:4096] for x in extra), np.uint8)
-            en = np.cumsum([min(len(x), 4096) for x in extra])
-            w, b, v = _values(m, buf, np.concatenate(([0], en[:-1])), en)
+            buf = np.frombuffer(b"".join(extra), np.uint8)
+            en = np.cumsum([len(x) for x in extra])
+            w, b, v = _values(m, *_framed(buf, np.concatenate(([0], en[:-1])), en))
             for x, y, val in zip(w, b, v, strict=True):
                 z[extra_at[x], y] = max(z[extra_at[x], y], val)
         for k in np.flatnonzero(z.any(axis=1)):
             yield i + int(k), z[k]
 
 
+#: Edges of a word, so that a landmark can ask for a beginning or an end.
+OPEN, CLOSE = b"\x02", b"\x03"
+_EDGE = re.compile(rb"^[!-/:-@\[-`{-~]+|[!-/:-@\[-`{-~]+$")
+
+
+def word_grams(text: str) -> set[bytes]:
+    """Landmark candidates of a text: beginnings of 3 to 6 bytes of its words, and whole words of up to 12."""
+    out = set()
+    for w in set(text.lower().encode().split()):
+        w = _EDGE.sub(b"", w)
+        out.update(OPEN + w[:k] for k in (3, 4, 5, 6) if len(w) > k)
+        if 3 <= len(w) <= 12:
+            out.add(OPEN + w + CLOSE)
+    return out
+
+
 def _pick_landmarks(train: DataFrame, n_pos: int, n_neg: int, count: int) -> list[bytes]:
     def grams(batches):
         tally: dict[bytes, list[int]] = {}
         for batch in batches:
             lab = batch.column("label").to_pylist()
             for text, y in zip(batch.column("text").to_pylist(), lab, strict=True):
-                seen = set()
-                for w in set((text or "").lower().encode().split()):
-                    for k in (4, 5, 6):
-                        seen.update(w[i : i + k] for i in range(len(w) - k + 1))
-                for g in seen:
+                for g in word_grams(text or ""):
                     tally.setdefault(g, [0, 0])[y] += 1
             if len(tally) > 400_000:
                 yield _batch(tally)
@@ -200,22 +236,38 @@ def _pick_landmarks(train: DataFrame, n_pos: int, n_neg: int, count: int) -> lis
     c = train.mapInArrow(grams, "g binary, pos long, neg long").groupBy("g").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
     c = c.filter((F.col("pos") >= 3) & (F.col("pos") * n_neg > F.col("neg") * n_pos * 4))
     e1 = (F.col("pos") + F.col("neg")) * n_pos / (n_pos + n_neg)
-    c = c.withColumn("g2", F.col("pos") * F.log(F.col("pos") / e1)).orderBy(F.desc("g2"), F.desc(F.length("g")), "g").limit(count * 25)  # a top-k list: the landmarks' pool
+    c = c.withColumn("g2", F.col("pos") * F.log(F.col("pos") / e1)).orderBy(F.desc("g2"), F.desc(F.length("g")), "g").limit(count * 40)  # a top-k list: the landmarks' pool
+    pool = [(bytes(r["g"]), r["pos"], r["neg"]) for r in c.collect()]
+    at = {g: k for k, (g, _, _) in enumerate(pool)}
+
+    def holds(batches):
+        for batch in batches:
+            out = []
+            for text in batch.column("text").to_pylist():
+                out.append(sorted(at[g] for g in word_grams(text or "") if g in at))
+            yield pa.RecordBatch.from_arrays([pa.array(out, pa.list_(pa.int32()))], ["at"])
+
+    cover: list[set[int]] = [set() for _ in pool]
+    for k, r in enumerate(train.filter("label = 1").select("text").mapInArrow(holds, "at array<int>").collect()):  # the bounded sample
+        for x in r["at"]:
+            cover[x].add(k)
     marks: list[bytes] = []
-    for r in c.collect():
-        g = bytes(r["g"])
-        if not any(g in x or x in g for x in marks) and not any(_overlap(g, x) for x in marks):
-            marks.append(g)
-        if len(marks) >= count:
+    least = max(3.0, n_pos / 400)
+    worth = np.ones(max((max(cv) for cv in cover if cv), default=-1) + 1)
+    live = [k for k in range(len(pool)) if cover[k]]
+    lists = [np.fromiter(cv, np.int64) for cv in cover]
+    while len(marks) < count and live:
+        # toxic texts, each worth half after every landmark that covers it, less the clean texts touched; then the longer string
+        gain = {k: worth[lists[k]].sum() - 3 * pool[k][2] * n_pos / n_neg for k in live}
+        best = max(live, key=lambda k: (round(gain[k], 6), len(pool[k][0]), pool[k][0]))
+        if gain[best] < least:
             break
+        marks.append(pool[best][0])
+        worth[lists[best]] *= 0.5
+        live = [k for k in live if len(cover[k] & cover[best]) < 0.9 * len(cover[k])]  # else it marks the same texts
     return marks
 
 
-def _overlap(a: bytes, b: bytes) -> bool:
-    """Whether one string continues the other by all but one byte (then they mark the same words)."""
-    return any(a[-k:] == b[:k] or b[-k:] == a[:k] for k in range(3, min(len(a), len(b))))
-
-
 def _svm(x: np.ndarray, y: np.ndarray, reg: float = 1e-3, rounds: int = 400) -> tuple[np.ndarray, float]:
     """Linear SVM with squared hinge, classes weighted equally, by accelerated gradient steps."""
     sign = np.where(y > 0, 1.0, -1.0)
@@ -233,7 +285,7 @@ def _svm(x: np.ndarray, y: np.ndarray, reg: float = 1e-3, rounds: int = 400) ->
     return w[:-1], float(w[-1])
 
 
-def fit(train: DataFrame, landmarks: int = 96) -> Model | None:
+def fit(train: DataFrame, landmarks: int = 64) -> Model | None:
     """``train``: text, label (0/1); bounded by the caller."""
     n = {r["label"]: r["count"] for r in train.groupBy("label").count().collect()}
     if not n.get(0) or not n.get(1):
@@ -253,9 +305,10 @@ def fit(train: DataFrame, landmarks: int = 96) -> Model | None:
     got = train.select("text", "label").mapInArrow(vec, "z binary, label int").groupBy("z", "label").count().orderBy("z", "label").collect()  # the bounded sample
     z = np.stack([np.frombuffer(r["z"], np.float32) for r in got]).astype(float)
     y, reps = np.array([r["label"] for r in got]), np.array([r["count"] for r in got])
-    z, y = np.repeat(z, reps, axis=0), np.repeat(y, reps)
+    z, y = np.repeat(z, reps, axis=0) ** POWER, np.repeat(y, reps)
     g = len(m.marks)
     kll = ssk(np.repeat(m.pad, g, axis=0), np.repeat(m.length, g), np.tile(m.pad, (g, 1)), np.tile(m.length, g)).reshape(g, g) / np.sqrt(np.outer(m.own, m.own))
+    kll = kll**POWER
     val, vec_ = np.linalg.eigh(kll + 0.05 * np.eye(g))
     m.white = (vec_ / np.sqrt(np.maximum(val, 1e-3))) @ vec_.T
     m.weight, m.bias = _svm(z @ m.white, y)
@@ -273,7 +326,7 @@ def fit(train: DataFrame, landmarks: int = 96) -> Model | None:
 
 
 def margin_score(m: Model, z: np.ndarray) -> np.ndarray:
-    f = z @ m.white @ m.weight + m.bias
+    f = z**POWER @ m.white @ m.weight + m.bias
     return 1 / (1 + np.exp(-np.clip(m.slope * f + m.shift, -30, 30)))
 
 
@@ -293,7 +346,7 @@ def score(documents: DataFrame, model: Model | None) -> DataFrame:
     return documents.select("doc_id", "text").mapInArrow(run, "doc_id long, score double")
 
 
-def classify(documents: DataFrame, labels: DataFrame, learn_rows: int = 15_000, landmarks: int = 96) -> DataFrame:
+def classify(documents: DataFrame, labels: DataFrame, learn_rows: int = 15_000, landmarks: int = 64) -> DataFrame:
     """The query's form: doc_id, held_out, score, predicted (1 if score >= 0.7)."""
     own = labels.filter((crc_mod("doc_id", 3) != 1) & F.col("toxic").isNotNull()).select("doc_id", F.col("toxic").cast("int").alias("label"))
     own = bounded_sample(own, "doc_id", learn_rows)

@@ -155,4 +155,6 @@ def digest(documents: DataFrame, name: str = "media") -> DataFrame:
 
     root = work_dir(documents.sparkSession, name)
     index = materialize(store(documents, root), name + "-index")
-    return read_back(index, root)
+    # the index is small in bytes, long in work: deal it out in the order of the shards
+    parts = int(documents.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return read_back(index.repartitionByRange(parts, "shard", "offset", "doc_id"), root)

@@ -207,11 +207,11 @@ _EDGE = re.compile(rb"^[!-/:-@\[-`{-~]+|[!-/:-@\[-`{-~]+$")
 
 
 def word_grams(text: str) -> set[bytes]:
-    """Landmark candidates of a text: beginnings of 3 to 6 bytes of its words, and whole words of up to 12."""
+    """Landmark candidates of a text: beginnings of 3 to 9 bytes of its words, and whole words of up to 12."""
     out = set()
     for w in set(text.lower().encode().split()):
         w = _EDGE.sub(b"", w)
-        out.update(OPEN + w[:k] for k in (3, 4, 5, 6) if len(w) > k)
+        out.update(OPEN + w[:k] for k in range(3, 10) if len(w) > k)
         if 3 <= len(w) <= 12:
             out.add(OPEN + w + CLOSE)
     return out
@@ -258,7 +258,7 @@ def _pick_landmarks(train: DataFrame, n_pos: int, n_neg: int, count: int) -> lis
     lists = [np.fromiter(cv, np.int64) for cv in cover]
     while len(marks) < count and live:
         # toxic texts, each worth half after every landmark that covers it, less the clean texts touched; then the longer string
-        gain = {k: worth[lists[k]].sum() - 3 * pool[k][2] * n_pos / n_neg for k in live}
+        gain = {k: worth[lists[k]].sum() - pool[k][2] for k in live}
         best = max(live, key=lambda k: (round(gain[k], 6), len(pool[k][0]), pool[k][0]))
         if gain[best] < least:
             break

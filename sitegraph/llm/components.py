@@ -1,0 +1,42 @@
+"""Connected components of an edge table, distributed: alternating large-star and small-star steps.
+
+Each step regroups edges so that every vertex points to the smallest id that it knows; the steps
+repeat until the edge set stops changing, in O(log^2 n) rounds. No group is collected: both steps are an
+aggregation (the minimum of a vertex's neighbours, combined map-side) and a join back, whose hot
+keys adaptive execution splits. Every round is written to the shared folder."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from sitegraph.session import materialize
+
+
+def _step(e: DataFrame, both: bool) -> DataFrame:
+    """Large star (both): link neighbours above v to v's minimum; small star: link v and the smaller ones."""
+    if both:
+        n = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    else:
+        n = e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+    low = n.groupBy("a").agg(F.min("b").alias("m")).withColumn("m", F.least("a", "m"))
+    j = n.join(low, "a")
+    if both:
+        out = j.filter("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+    else:
+        out = j.select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b")))
+    return out.filter("a <> b").distinct()
+
+
+def components(edges: DataFrame, name: str = "components", limit: int = 60) -> DataFrame:
+    """(id, comp): the smallest id reachable from each vertex of ``edges`` (a, b); loops and repeats are fine."""
+    e = materialize(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), name)
+    mark = None
+    for _ in range(limit):
+        e = materialize(_step(_step(e, True), False), name)
+        r = e.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
+        now = (r[0], r[1])
+        if now == mark:
+            return e.select(F.col("a").alias("id"), F.col("b").alias("comp")).unionByName(e.select(F.col("b").alias("id"), F.col("b").alias("comp")).distinct())
+        mark = now
+    raise RuntimeError("components did not settle")

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sitegraph.llm import chat_fold, language_mixture, media_tar, pii_crf, quality_knn, toxicity_ssk, warc_store
+from sitegraph.llm import chat_fold, jaccard_rtree, language_mixture, media_tar, pii_crf, quality_knn, toxicity_ssk, warc_store
 from sitegraph.session import ship, table
 
 
@@ -31,6 +31,11 @@ def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc_store.archive(table(spark, sf_dir, "pages"))
 
 
+def op7_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ship(spark)
+    return jaccard_rtree.link(table(spark, sf_dir, "documents"), k=3, num=90, den=100)
+
+
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     ship(spark)
     return quality_knn.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
@@ -52,6 +57,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_media": op4_media,
         "op5_toxicity": op5_toxicity,
         "op6_warc": op6_warc,
+        "op7_jaccard": op7_jaccard,
         "op8_quality": op8_quality,
         "op9_chat": op9_chat,
         "op10_pii": op10_pii,

@@ -6,11 +6,11 @@ points, and an R-tree over the points finds the pairs whose overlap bound suffic
 1. **Sets.** Texts with the same shingle set form one class (keyed by the set's hash), so exact copies never multiply.
 2. **Routing.** If J(A, B) >= t, A and B differ in at most d = (|A|+|B|)(1-t)/(1+t) shingles. With d+1 groups one group is the same
    in both (pigeonhole), so its content hash is a key they share. Sets are grouped by size class; a set near the upper
-   end of its class also takes the keys of the next. Where a group is empty, the set adds the keys of a second hashing
-   (third, ...), so shared emptiness is never the only thing in common.
-3. **Pivots.** Every key's smallest member is its pivot (an aggregation with map-side combining: a key that holds a third of all
-   rows costs a row a task). Members are linked to their pivots if the bound and the exact check allow, and
-   components are taken.
+   end of its class also takes the keys of the next. Some groups to spare make up for empty ones; a set with more empty groups than
+   that adds the keys of a second hashing (third, ...), so shared emptiness is never the only thing in common.
+3. **Pivots.** In each of a few rounds every key draws one member as its pivot (an aggregation with map-side combining: a key that
+   holds a third of all rows costs a row a task). Members of other components are linked to it if the bound and the
+   exact check allow; components are united, and keys left with one component go.
 4. **R-tree search.** Only keys whose members are still in several components remain. Their members are points (counts in
    ``DIMS`` groups) in a packed R-tree; a search descends into a node only if the sum over coordinates of
    min(point, node maximum) reaches the overlap that t asks for and the node holds another component. Keys with many members
@@ -23,6 +23,8 @@ sequence as one shingle; repeated rows are copies; a null doc_id is in its class
 
 from __future__ import annotations
 
+from functools import lru_cache
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -50,10 +52,18 @@ def size_classes(limit: int = 1 << 40) -> np.ndarray:
 CLASSES = size_classes()
 
 
-def groups_of_class(c: int, num: int, den: int) -> int:
-    """One more than the shingles in which two linked sets of class ``c`` can differ (t = num / den)."""
-    top = int(CLASSES[c + 1]) - 1
-    return 2 * top * (den - num) // (den + num) + 1
+@lru_cache(maxsize=512)
+def groups_of_class(c: int, num: int, den: int) -> tuple[int, int]:
+    """(groups, slack) of class ``c``, t = num / den. With d shingles at most in which two linked sets differ, d + 1 + slack groups leave
+    1 + slack that are the same; a set with no more than ``slack`` empty groups then shares one that is not empty."""
+    d = 2 * (int(CLASSES[c + 1]) - 1) * (den - num) // (den + num)
+    least = max(1, int(CLASSES[c]) * num // den)
+    for slack in range(d + 2):
+        g = d + 1 + slack
+        if slack >= 1.5 * g * np.exp(-least / g) + (d > 0):
+            return g, slack
+    slack = d // 3 + 1
+    return d + 1 + slack, slack
 
 
 def _cuts(n: int) -> np.ndarray:
@@ -73,7 +83,7 @@ def _ranges(s: np.ndarray, n: int) -> np.ndarray:
 
 def _keys(s: np.ndarray, c: int, num: int, den: int) -> np.ndarray:
     """Routing keys of the sorted set ``s`` in class ``c``."""
-    g = groups_of_class(c, num, den)
+    g, slack = groups_of_class(c, num, den)
     out = []
     for seed in range(SEEDS):
         if seed:
@@ -84,9 +94,9 @@ def _keys(s: np.ndarray, c: int, num: int, den: int) -> np.ndarray:
             body = np.add.reduceat(A.mix(s, 50 + seed), at[full])
             tag = np.uint64((c * 64 + seed) * 0x9E3779B97F4A7C15 & 0xFFFFFFFFFFFFFFFF)
             out.append(A.mix(body * np.uint64(31) + full.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93) + tag, 60))
-            if len(full) == g:
+            if g - len(full) <= slack:
                 break
-            if seed == SEEDS - 1:  # still an empty group: its emptiness is a key
+            if seed == SEEDS - 1:  # still too many empty groups: emptiness is a key
                 out.append(A.mix(np.flatnonzero(at[1:] == at[:-1]).astype(np.uint64) + tag, 61))
     return np.concatenate(out)
 
@@ -253,26 +263,24 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
     return rows.mapInArrow(run, "a long, b long")
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, k: int, num: int, den: int) -> DataFrame:
-    """The pairs of classes whose whole sets are linked. ``reps``: cid, rep (a doc_id of the class)."""
+def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int) -> DataFrame:
+    """(cid, s): the whole shingle sets of the classes in ``need`` (cid). ``reps``: cid, rep (a doc_id of the class)."""
     spark = docs.sparkSession
-    need = pairs.select(F.explode(F.array("a", "b")).alias("cid")).distinct().join(reps, "cid").select("rep")
+    want = need.join(reps, "cid").select("rep")
     # a bitmap of fixed size (2**23 bits) keeps the other texts out before anything is shuffled; at worst it lets all pass
     bits = 1 << 23
     pos = F.pmod(F.xxhash64("rep"), F.lit(bits))
-    bm = need.select(pos.alias("p")).groupBy(F.expr("bitmap_bucket_number(p)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(p))").alias("bm")).collect()
-    full = np.zeros(bits // 8, np.uint8)
+    bm = want.select(pos.alias("p")).groupBy(F.expr("bitmap_bucket_number(p)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(p))").alias("bm")).collect()
+    full = np.zeros(bits // 8 + 4096, np.uint8)
     for r in bm:
-        at = (r["bucket"] - 1) * 4096 if r["bucket"] > 0 else 0
         got = np.frombuffer(bytes(r["bm"]), np.uint8)
-        full[at : at + len(got)] |= got[: len(full) - at]
+        full[r["bucket"] * 4096 : r["bucket"] * 4096 + len(got)] |= got
     shared = spark.sparkContext.broadcast(full)
 
     def run(batches):
         bit = shared.value
         for b in batches:
             p = b.column("p").to_numpy()
-            # bitmap functions number positions from 1 within buckets of 32768
             hit = np.flatnonzero((bit[p >> 3] >> (p & 7).astype(np.uint8)) & 1)
             if not len(hit):
                 continue
@@ -284,21 +292,69 @@ def _verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, k: int, num: i
                 ptr.append(ptr[-1] + len(s))
             yield pa.RecordBatch.from_arrays([pa.array(cid, pa.int64()), sub.column("doc_id"), pa.ListArray.from_arrays(pa.array(ptr, pa.int32()), pa.array(np.concatenate(sets)))], ["cid", "doc_id", "s"])
 
-    texts = docs.select("doc_id", "text", _bit_index(F.pmod(F.xxhash64("doc_id"), F.lit(bits))).alias("p")).filter("doc_id is not null")
+    texts = docs.filter("doc_id is not null").select("doc_id", "text", _bit_index(F.pmod(F.xxhash64("doc_id"), F.lit(bits))).alias("p"))
     sets = texts.mapInArrow(run, "cid long, doc_id long, s array<long>")
-    sets = sets.join(reps.withColumnRenamed("rep", "doc_id"), ["cid", "doc_id"]).dropDuplicates(["cid"]).select("cid", "s")
-    sets = materialize(sets, "jaccard-sets")
+    return sets.join(reps.join(need, "cid", "left_semi").withColumnRenamed("rep", "doc_id"), ["cid", "doc_id"]).dropDuplicates(["cid"]).select("cid", "s")
+
+
+def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """The rows of ``pairs`` (a, b, ...) whose whole sets are linked."""
     j = pairs.join(sets.select(F.col("cid").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("cid").alias("b"), F.col("s").alias("sb")), "b")
     j = j.withColumn("i", F.size(F.array_intersect("sa", "sb")))
-    return j.filter((num + den) * F.col("i").cast("long") >= num * (F.size("sa") + F.size("sb")).cast("long")).select("a", "b")
+    return j.filter((num + den) * F.col("i").cast("long") >= num * (F.size("sa") + F.size("sb")).cast("long")).select(*pairs.columns)
 
 
 def _bit_index(p: Column) -> Column:
     """Index in the concatenated bitmaps of the position ``p``."""
-    return ((F.call_function("bitmap_bucket_number", p) - 1) * 32768 + F.call_function("bitmap_bit_position", p)).cast("long")
+    return (F.call_function("bitmap_bucket_number", p) * 32768 + F.call_function("bitmap_bit_position", p)).cast("long")
+
+
+def _bounded(pairs: DataFrame, points: DataFrame, num: int, den: int) -> DataFrame:
+    """The rows of ``pairs`` (a, b, ca, cb) whose points allow a link."""
+
+    def run(batches):
+        for b in batches:
+            x = np.frombuffer(b"".join(b.column("pa").to_pylist()), np.uint32).reshape(-1, DIMS)
+            y = np.frombuffer(b"".join(b.column("pb").to_pylist()), np.uint32).reshape(-1, DIMS)
+            ok = pa.array(bound(x, y, b.column("na").to_numpy(), b.column("nb").to_numpy(), num, den))
+            yield pa.RecordBatch.from_arrays([b.column(c).filter(ok) for c in ("a", "b", "ca", "cb")], ["a", "b", "ca", "cb"])
+
+    j = pairs.join(points.select(F.col("cid").alias("a"), F.col("n").alias("na"), F.col("point").alias("pa")), "a")
+    j = j.join(points.select(F.col("cid").alias("b"), F.col("n").alias("nb"), F.col("point").alias("pb")), "b")
+    return j.mapInArrow(run, "a long, b long, ca long, cb long")
+
+
+def _relabel(lab: DataFrame, found: DataFrame) -> DataFrame:
+    """``lab`` with the components that ``found`` (ca, cb) links united."""
+    comp = components(found.select(F.col("ca").alias("a"), F.col("cb").alias("b")), "jaccard-cc")
+    new = lab.join(comp.select(F.col("id").alias("comp"), F.col("comp").alias("to")), "comp", "left")
+    return new.withColumn("comp", F.coalesce("to", "comp")).select(*lab.columns)
 
 
-def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100) -> DataFrame:
+def _blocks(lab: DataFrame) -> DataFrame:
+    """Members of the keys that hold several components, dealt out as search tasks: key, blk, side, cid, comp.
+
+    Members of the largest component need no search among themselves: they lie in blocks of BLOCK rows that the others meet."""
+    per = lab.groupBy("key", "comp").agg(F.count("*").alias("m"))
+    per = per.groupBy("key").agg(F.max_by("comp", F.struct("m", "comp")).alias("major"), F.max("m").alias("mm"), F.sum("m").alias("total")).filter("total > mm")
+    mixed = lab.join(per, "key").withColumn("out", F.col("comp") != F.col("major"))
+    mixed = mixed.withColumn("ko", F.ceil((F.col("total") - F.col("mm")) / BLOCK).cast("int")).withColumn("km", F.ceil(F.col("mm") / BLOCK).cast("int"))
+    own = F.pmod(F.xxhash64("cid", F.lit(17)), F.col("ko")).cast("int")
+    mine = F.pmod(F.xxhash64("cid", F.lit(17)), F.col("km")).cast("int")
+    spot = lambda blk, side: F.struct(blk.cast("long").alias("blk"), side.cast("int").alias("side"))
+    seq = lambda c: F.sequence(F.lit(0), F.col(c) - 1)
+    pair = lambda i, j: F.least(i, j).cast("long") * (1 << 31) + F.greatest(i, j)
+    cross = lambda i, j: -2 - (i.cast("long") * (1 << 31) + j)
+    outsider = F.concat(
+        F.transform(seq("km"), lambda j: spot(cross(j, own), F.lit(1))),
+        F.transform(F.filter(seq("ko"), lambda j: j != own), lambda j: spot(pair(j, own), F.when(own < j, 1).otherwise(2))),
+        F.array(spot(pair(own, own), F.lit(0))),
+    )
+    spots = F.when(F.col("total") <= BLOCK, F.array(spot(F.lit(-1), F.lit(0)))).when(F.col("out"), outsider).otherwise(F.transform(seq("ko"), lambda i: spot(cross(mine, i), F.lit(2))))
+    return mixed.select("key", "cid", "comp", F.explode(spots).alias("s")).select("key", "s.blk", "s.side", "cid", "comp")
+
+
+def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int = 4) -> DataFrame:
     """doc_id, n_shingles, component_id: components of the links J >= num / den on ``k``-word shingles."""
     spark = docs.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -306,58 +362,33 @@ def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100) -> DataFram
     d = described.select("doc_id", "n", "cid")
     reps = d.filter("cid is not null").groupBy("cid").agg(F.min("doc_id").alias("rep"))
     keyed = described.filter("point is not null").select("cid", F.explode("keys").alias("key"))
-    # pivots: no row of a key is gathered, only its smallest and largest class
-    pivots = keyed.groupBy("key").agg(F.min("cid").alias("pivot"), F.max("cid").alias("far")).filter("pivot <> far").select("key", "pivot")
-    members = materialize(keyed.join(pivots, "key").select("key", "cid", "pivot").distinct(), "jaccard-members")
+    # keys of several classes: no row of a key is gathered, only its smallest and largest class
+    several = keyed.groupBy("key").agg(F.min("cid").alias("lo"), F.max("cid").alias("hi")).filter("lo <> hi").select("key")
+    lab = materialize(keyed.join(several, "key").distinct().withColumn("comp", F.col("cid")), "jaccard-members")
+    ids = lab.select("cid").distinct()
     points = described.filter("point is not null").select("cid", "n", "point").dropDuplicates(["cid"])
-    points = materialize(points.join(members.select("cid").distinct(), "cid", "left_semi"), "jaccard-points")
-
-    def bounded(p: DataFrame) -> DataFrame:
-        def run(batches):
-            for b in batches:
-                x = np.frombuffer(b"".join(b.column("pa").to_pylist()), np.uint32).reshape(-1, DIMS)
-                y = np.frombuffer(b"".join(b.column("pb").to_pylist()), np.uint32).reshape(-1, DIMS)
-                ok = bound(x, y, b.column("na").to_numpy(), b.column("nb").to_numpy(), num, den)
-                yield pa.RecordBatch.from_arrays([b.column("a").filter(pa.array(ok)), b.column("b").filter(pa.array(ok))], ["a", "b"])
-
-        j = p.join(points.select(F.col("cid").alias("a"), F.col("n").alias("na"), F.col("point").alias("pa")), "a")
-        j = j.join(points.select(F.col("cid").alias("b"), F.col("n").alias("nb"), F.col("point").alias("pb")), "b")
-        return j.mapInArrow(run, "a long, b long")
-
-    stars = materialize(bounded(members.filter("cid <> pivot").select(F.col("cid").alias("a"), F.col("pivot").alias("b")).distinct()), "jaccard-stars")
-    links = materialize(_verified(stars, docs, reps, k, num, den), "jaccard-links")
-    first = components(links, "jaccard-cc")
-
-    # keys that still hold several components
-    lab = members.select("key", "cid").join(first.withColumnRenamed("id", "cid"), "cid", "left").withColumn("comp", F.coalesce("comp", "cid"))
-    lab = materialize(lab, "jaccard-labelled")
-    per = lab.groupBy("key", "comp").agg(F.count("*").alias("m"))
-    per = per.groupBy("key").agg(F.max_by("comp", F.struct("m", "comp")).alias("major"), F.max("m").alias("mm"), F.sum("m").alias("total")).filter("total > mm")
-    mixed = lab.join(per, "key").withColumn("out", F.col("comp") != F.col("major"))
-    # outsiders search among themselves and in the majority; a key's blocks of BLOCK rows meet pair by pair
-    mixed = mixed.withColumn("ko", F.ceil((F.col("total") - F.col("mm")) / BLOCK).cast("int")).withColumn("km", F.ceil(F.col("mm") / BLOCK).cast("int"))
-    h = lambda c: F.pmod(F.xxhash64("cid", F.lit(17)), F.col(c)).cast("int")
-    small = F.col("total") <= BLOCK
-    spot = lambda blk, side: F.struct(blk.cast("int").alias("blk"), F.lit(side).cast("int").alias("side"))
-    seq = lambda c: F.sequence(F.lit(0), F.col(c) - 1)
-    pair = lambda i, j: F.least(i, j) * 65536 + F.greatest(i, j)
-    own = h("ko")
-    spots = F.when(small, F.array(spot(F.lit(-1), 0))).when(
-        F.col("out"),
-        F.concat(
-            F.transform(seq("km"), lambda j: spot(-2 - (j * 65536 + own), 1)),
-            F.transform(F.filter(seq("ko"), lambda j: j != own), lambda j: F.struct(pair(j, own).cast("int").alias("blk"), F.when(own < j, 1).otherwise(2).cast("int").alias("side"))),
-            F.array(spot(pair(own, own), 0)),
-        ),
-    ).otherwise(F.transform(seq("ko"), lambda i: spot(-2 - (h("km") * 65536 + i), 2)))
-    rows = mixed.select("key", "cid", "comp", F.explode(spots).alias("s")).select("key", "cid", "comp", "s.blk", "s.side")
-    rows = rows.join(points, "cid").select("key", "blk", "side", "cid", "comp", "n", "point")
+    points = materialize(points.join(ids, "cid", "left_semi"), "jaccard-points")
+    sets = materialize(_class_sets(docs, ids, reps, k), "jaccard-sets")
+    united = []  # links between classes that led to a union
+    for r in range(rounds):
+        low = F.min_by(F.struct("cid", "comp"), F.xxhash64("cid", F.lit(r)))
+        pivot = lab.groupBy("key").agg(low.alias("p"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("key", F.col("p.cid").alias("b"), F.col("p.comp").alias("cb"))
+        # a key whose members are in one component has nothing left to find and goes
+        lab_p = lab.join(pivot, "key")
+        pairs = lab_p.filter(F.col("comp") != F.col("cb")).select(F.col("cid").alias("a"), "b", F.col("comp").alias("ca"), "cb").distinct()
+        found = materialize(_verified(_bounded(pairs, points, num, den), sets, num, den), "jaccard-links")
+        if found.isEmpty():
+            break
+        united.append(found.select("a", "b"))
+        lab = materialize(_relabel(lab_p.select("key", "cid", "comp"), found), "jaccard-members")
+    rows = _blocks(lab).join(points, "cid").select("key", "blk", "side", "cid", "comp", "n", "point")
     rows = rows.repartition(parts, "key", "blk").sortWithinPartitions("key", "blk")
     more = materialize(_search_keys(rows, num, den).distinct(), "jaccard-candidates")
-    if more.isEmpty():
-        final = first
-    else:
-        final = components(links.unionByName(_verified(more, docs, reps, k, num, den)), "jaccard-cc")
+    united.append(_verified(more, sets, num, den))
+    links = united[0]
+    for u in united[1:]:
+        links = links.unionByName(u)
+    final = components(links, "jaccard-cc")
 
     comp_of = reps.join(final.withColumnRenamed("id", "cid"), "cid", "left").withColumn("comp", F.coalesce("comp", "cid"))
     name = comp_of.groupBy("comp").agg(F.min("rep").alias("component_id"))

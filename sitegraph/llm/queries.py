@@ -7,10 +7,20 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sitegraph.llm import chat_fold, jaccard_rtree, language_mixture, media_tar, pii_crf, quality_knn, toxicity_ssk, warc_store
+from sitegraph.llm import chat_fold, decontaminate, jaccard_rtree, language_mixture, media_tar, mixing, pii_crf, quality_knn, toxicity_ssk, warc_store
 from sitegraph.session import ship, table
 
 
+def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ship(spark)
+    return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    m = mixing.mix(table(spark, sf_dir, "documents"), mixing.domain_labels(table(spark, sf_dir, "labels")), mixing.TARGETS)
+    return m.select("doc_id", "n_tokens", "post", F.round("rate", 6).alias("rate"), "copies")
+
+
 def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     ship(spark)
     return language_mixture.identify(table(spark, sf_dir, "documents"))
@@ -53,6 +63,8 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_decontaminate": op1_decontaminate,
+        "op2_mixing": op2_mixing,
         "op3_language": op3_language,
         "op4_media": op4_media,
         "op5_toxicity": op5_toxicity,

@@ -34,7 +34,7 @@ from sitegraph.llm import arrowtext as A
 from sitegraph.llm.components import components
 from sitegraph.session import materialize
 
-DIMS = 32
+DIMS = 128
 CLASS_RATIO = 1.5
 BLOCK = 1024
 SEEDS = 6

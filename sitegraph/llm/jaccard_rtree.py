@@ -38,6 +38,8 @@ DIMS = 128
 CLASS_RATIO = 1.5
 BLOCK = 1024
 SEEDS = 6
+#: Size of the bitmap that keeps keys of one class out of the second routing pass (8 MB, whatever the input).
+KEY_BITS = 1 << 26
 _EMPTY = -(2**63)
 
 
@@ -120,35 +122,83 @@ def _set_id(s: np.ndarray) -> int:
     return int(h.astype(np.int64)[0])
 
 
-def _describe(docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
-    """A row per text: doc_id, n, cid (class), point (DIMS counts), keys; keys only at a class's first text in the task."""
+def _describe(docs: DataFrame, k: int) -> DataFrame:
+    """A row per text: doc_id, n, cid (class), point (DIMS counts; at a class's first text in the task)."""
 
     def run(batches):
         seen: set[int] = set()
         for b in batches:
-            n, cid, pts, keys, ptr = [], [], [], [], [0]
+            n, cid, pts = [], [], []
             for _, s in _sets(b.column("text"), k):
                 n.append(len(s))
                 c = _set_id(s) if len(s) else None
                 cid.append(c)
                 if c is None or c in seen:
                     pts.append(None)
-                    ptr.append(ptr[-1])
                     continue
-                if len(seen) > 2_000_000:
-                    seen.clear()  # bounds this task's memory; keys of a class may then come twice
-                seen.add(c)
+                _remember(seen, c)
                 pts.append(np.diff(_ranges(s, DIMS)).astype(np.uint32).tobytes())
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(n, pa.int64()), pa.array(cid, pa.int64()), pa.array(pts, pa.binary())], ["doc_id", "n", "cid", "point"])
+
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, cid long, point binary")
+
+
+def _remember(seen: set[int], c: int) -> None:
+    if len(seen) > 2_000_000:
+        seen.clear()  # bounds a task's memory; a class may then come twice
+    seen.add(c)
+
+
+def _routing(docs: DataFrame, k: int, num: int, den: int, bits: np.ndarray | None = None) -> DataFrame:
+    """(cid, key) of every class, once a task. With ``bits``, only keys whose bit is set.
+
+    Keys are computed twice rather than written: they are the bulk of the data."""
+    shared = docs.sparkSession.sparkContext.broadcast(bits)
+
+    def run(batches):
+        seen: set[int] = set()
+        bit = shared.value
+        for b in batches:
+            cids, keys, held = [], [], 0
+
+            def out():
+                rows = np.repeat(np.array(cids, np.int64), [len(x) for x in keys])
+                rb = pa.RecordBatch.from_arrays([pa.array(rows), pa.array(np.concatenate(keys))], ["cid", "key"])
+                cids.clear(), keys.clear()
+                return rb
+
+            for _, s in _sets(b.column("text"), k):
+                if not len(s) or (c := _set_id(s)) in seen:
+                    continue
+                _remember(seen, c)
                 x = int(np.searchsorted(CLASSES, len(s), "right")) - 1
                 own = _keys(s, x, num, den)
                 if len(s) * den >= int(CLASSES[x + 1]) * num:
                     own = np.concatenate((own, _keys(s, x + 1, num, den)))
-                keys.append(own.view(np.int64))
-                ptr.append(ptr[-1] + len(own))
-            flat = np.concatenate(keys) if keys else np.empty(0, np.int64)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(n, pa.int64()), pa.array(cid, pa.int64()), pa.array(pts, pa.binary()), pa.ListArray.from_arrays(pa.array(ptr, pa.int32()), pa.array(flat))], ["doc_id", "n", "cid", "point", "keys"])
+                own = own.view(np.int64)
+                if bit is not None:
+                    p = own & (KEY_BITS - 1)
+                    own = own[((bit[p >> 3] >> (p & 7).astype(np.uint8)) & 1).astype(bool)]
+                if len(own):
+                    cids.append(c), keys.append(own)
+                    held += len(own)
+                    if held >= 50_000:
+                        yield out()
+                        held = 0
+            if cids:
+                yield out()
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, cid long, point binary, keys array<long>")
+    return docs.select("text").mapInArrow(run, "cid long, key long")
+
+
+def _bitmap(positions: DataFrame, bits: int) -> np.ndarray:
+    """A bitmap of fixed size over a column ``p`` of positions, built by aggregation."""
+    bm = positions.groupBy(F.expr("bitmap_bucket_number(p)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(p))").alias("bm")).collect()
+    full = np.zeros(bits // 8 + 8192, np.uint8)
+    for r in bm:
+        got = np.frombuffer(bytes(r["bm"]), np.uint8)
+        full[r["bucket"] * 4096 : r["bucket"] * 4096 + len(got)] |= got
+    return full
 
 
 def bound(x: np.ndarray, y: np.ndarray, nx: np.ndarray, ny: np.ndarray, num: int, den: int) -> np.ndarray:
@@ -269,12 +319,7 @@ def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int) -> Da
     want = need.join(reps, "cid").select("rep")
     # a bitmap of fixed size (2**23 bits) keeps the other texts out before anything is shuffled; at worst it lets all pass
     bits = 1 << 23
-    pos = F.pmod(F.xxhash64("rep"), F.lit(bits))
-    bm = want.select(pos.alias("p")).groupBy(F.expr("bitmap_bucket_number(p)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(p))").alias("bm")).collect()
-    full = np.zeros(bits // 8 + 4096, np.uint8)
-    for r in bm:
-        got = np.frombuffer(bytes(r["bm"]), np.uint8)
-        full[r["bucket"] * 4096 : r["bucket"] * 4096 + len(got)] |= got
+    full = _bitmap(want.select(F.pmod(F.xxhash64("rep"), F.lit(bits)).alias("p")), bits)
     shared = spark.sparkContext.broadcast(full)
 
     def run(batches):
@@ -304,6 +349,26 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
     return j.filter((num + den) * F.col("i").cast("long") >= num * (F.size("sa") + F.size("sb")).cast("long")).select(*pairs.columns)
 
 
+def _key_bitmap(positions: DataFrame) -> np.ndarray:
+    """Bitmap of the low bits of keys, laid out by plain position."""
+    byte = positions.select((F.col("p") / 8).cast("long").alias("byte"), F.call_function("shiftleft", F.lit(1), (F.col("p") % 8).cast("int")).alias("v"))
+    page = byte.groupBy("byte").agg(F.bit_or("v").alias("v")).groupBy((F.col("byte") / 4096).cast("long").alias("page")).agg(F.collect_list(F.struct((F.col("byte") % 4096).cast("int").alias("at"), "v")).alias("bytes"))
+
+    def pack(batches):
+        for b in batches:
+            out = []
+            for row in b.column("bytes").to_pylist():  # at most 4096 bytes a page
+                z = np.zeros(4096, np.uint8)
+                z[[x["at"] for x in row]] = [x["v"] for x in row]
+                out.append(z.tobytes())
+            yield pa.RecordBatch.from_arrays([b.column("page"), pa.array(out)], ["page", "z"])
+
+    full = np.zeros(KEY_BITS // 8, np.uint8)
+    for r in page.mapInArrow(pack, "page long, z binary").collect():  # KEY_BITS / 8 bytes at most
+        full[r["page"] * 4096 : (r["page"] + 1) * 4096] = np.frombuffer(bytes(r["z"]), np.uint8)
+    return full
+
+
 def _bit_index(p: Column) -> Column:
     """Index in the concatenated bitmaps of the position ``p``."""
     return (F.call_function("bitmap_bucket_number", p) * 32768 + F.call_function("bitmap_bit_position", p)).cast("long")
@@ -358,12 +423,14 @@ def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int
     """doc_id, n_shingles, component_id: components of the links J >= num / den on ``k``-word shingles."""
     spark = docs.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    described = materialize(_describe(docs, k, num, den), "jaccard-keys")
+    described = materialize(_describe(docs, k), "jaccard-classes")
     d = described.select("doc_id", "n", "cid")
     reps = d.filter("cid is not null").groupBy("cid").agg(F.min("doc_id").alias("rep"))
-    keyed = described.filter("point is not null").select("cid", F.explode("keys").alias("key"))
-    # keys of several classes: no row of a key is gathered, only its smallest and largest class
-    several = keyed.groupBy("key").agg(F.min("cid").alias("lo"), F.max("cid").alias("hi")).filter("lo <> hi").select("key")
+    # keys that come twice (of several classes, or of one class from several tasks): only a count of each key is kept
+    several = materialize(_routing(docs, k, num, den).groupBy("key").agg(F.count("*").alias("c")).filter("c > 1").select("key"), "jaccard-several")
+    low = F.col("key").bitwiseAND(F.lit(KEY_BITS - 1))
+    bits = _key_bitmap(several.select(low.alias("p")))
+    keyed = _routing(docs, k, num, den, bits)
     lab = materialize(keyed.join(several, "key").distinct().withColumn("comp", F.col("cid")), "jaccard-members")
     ids = lab.select("cid").distinct()
     points = described.filter("point is not null").select("cid", "n", "point").dropDuplicates(["cid"])

@@ -206,6 +206,15 @@ def bound(x: np.ndarray, y: np.ndarray, nx: np.ndarray, ny: np.ndarray, num: int
     return (num + den) * np.minimum(x, y).sum(axis=1).astype(np.int64) >= num * (nx + ny)
 
 
+def _passes(q: np.ndarray, a: np.ndarray, y: np.ndarray, b: np.ndarray, nq: np.ndarray, ny: np.ndarray, num: int, den: int) -> np.ndarray:
+    """bound() of the rows q[a] and y[b], some thousands at a time."""
+    out = np.zeros(len(a), bool)
+    for i in range(0, len(a), 8192):
+        x, z = a[i : i + 8192], b[i : i + 8192]
+        out[i : i + 8192] = bound(q[x], y[z], nq[x], ny[z], num, den)
+    return out
+
+
 class RTree:
     """Packed R-tree over count vectors: leaves of ``fan`` points sorted by size and first coordinates."""
 
@@ -228,7 +237,7 @@ class RTree:
         for hi, lo_n, hi_n, one in reversed(self.levels):
             ok = (one[b] != cq[a]) & (hi_n[b] * den >= num * nq[a]) & (nq[a] * den >= num * lo_n[b])
             a, b = a[ok], b[ok]
-            ok = bound(q[a], hi[b], nq[a], lo_n[b], num, den)
+            ok = _passes(q, a, hi, b, nq, lo_n, num, den)
             a, b = a[ok], b[ok]
             kids = len(self.n) if hi is self.levels[0][0] else len(self.levels[[x[0] is hi for x in self.levels].index(True) - 1][1])
             first = b * self.fan
@@ -237,7 +246,7 @@ class RTree:
             b = np.repeat(first, m) + np.arange(int(m.sum())) - np.repeat(np.cumsum(m) - m, m)
         ok = (self.comp[b] != cq[a]) & (self.n[b] * den >= num * nq[a]) & (nq[a] * den >= num * self.n[b])
         a, b = a[ok], b[ok]
-        ok = bound(q[a], self.pts[b], nq[a], self.n[b], num, den)
+        ok = _passes(q, a, self.pts, b, nq, self.n, num, den)
         return a[ok], self.order[b[ok]]
 
 
@@ -251,22 +260,18 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
             side, cid, comp, n, pts = key_rows
             if len(cid) < 2 or comp.min() == comp.max():
                 return None
-            if (side == 0).all():
-                t, q = RTree(pts, n, comp), np.arange(len(cid))
-                a, b = t.search(pts, n, comp, num, den)
-                a, b = cid[q[a]], cid[b]
-            else:
-                l, r = np.flatnonzero(side == 1), np.flatnonzero(side == 2)
-                if not len(l) or not len(r):
-                    return None
-                t = RTree(pts[r], n[r], comp[r])
-                out_a, out_b = [], []
-                for x in range(0, len(l), 256):
-                    lx = l[x : x + 256]
-                    a, b = t.search(pts[lx], n[lx], comp[lx], num, den)
-                    out_a.append(cid[lx[a]])
-                    out_b.append(cid[r[b]])
-                a, b = np.concatenate(out_a), np.concatenate(out_b)
+            alone = bool((side == 0).all())
+            l, r = (np.arange(len(cid)),) * 2 if alone else (np.flatnonzero(side == 1), np.flatnonzero(side == 2))
+            if not len(l) or not len(r):
+                return None
+            t = RTree(pts[r], n[r], comp[r])
+            out_a, out_b = [], []
+            for x in range(0, len(l), 128):
+                lx = l[x : x + 128]
+                a, b = t.search(pts[lx], n[lx], comp[lx], num, den)
+                out_a.append(cid[lx[a]])
+                out_b.append(cid[r[b]])
+            a, b = np.concatenate(out_a), np.concatenate(out_b)
             if not len(a):
                 return None
             p = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1), axis=0)
@@ -301,7 +306,7 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
             if batch.num_rows:
                 held.append(batch)
                 size += batch.num_rows
-            if size >= 20_000:
+            if size >= 10_000:
                 flush(False)
                 if done:
                     yield out()

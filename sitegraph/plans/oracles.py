@@ -60,7 +60,7 @@ _FLOWS = "f AS (SELECT DISTINCT o_custkey AS ue, l_shipdate AS t FROM lineitem J
 _FLOW_ID = "f.ue || '/' || strftime(f.t, '%Y%m%d') AS flow_id"
 _SLIDING = "SELECT CAST(w.i AS INT) AS win, seq, count(DISTINCT ue) AS n_ues FROM range(0, (SELECT last - 1 FROM lim)) w(i) JOIN apaths p ON p.first_snap >= w.i AND p.last_snap <= w.i + 2 GROUP BY ALL HAVING count(DISTINCT ue) >= 2"
 _OREC = "rec AS (SELECT o_custkey AS ue, CAST(l_suppkey AS INT) AS site, l_shipdate AS ts, l_orderkey, l_linenumber, l_partkey, l_suppkey, CAST(l_quantity AS BIGINT) AS vol FROM lineitem JOIN orders ON l_orderkey = o_orderkey)"
-_LINKS = r'''links AS (SELECT regexp_extract(url, '^https?://([^/?#]+)', 1) AS src, regexp_extract(h, '^https?://([^/?#]+)', 1) AS dst FROM (SELECT url, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS h FROM pages)), e AS (SELECT * FROM links WHERE src <> '' AND dst <> '')'''
+_LINKS = r'''links AS (SELECT regexp_extract(url, '^https?://([^/?#]+)', 1) AS src, CASE WHEN starts_with(h, 'http') THEN regexp_extract(h, '^https?://([^/?#]+)', 1) ELSE regexp_extract(h, '^(/[^/?#]+)', 1) END AS dst FROM (SELECT url, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS h FROM pages)), e AS (SELECT * FROM links WHERE src <> '' AND dst <> '')'''
 
 _S: dict[str, str] = {
     "records_canonical": _with("rec") + "SELECT rec_id, ue, site, snap, proc, vol, failed FROM rec",

@@ -60,10 +60,11 @@ def from_conversations(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def page_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A graph without space: page host to link target host."""
+    """A graph without space: page host to link target; a relative link's target is its first path step."""
     p = table(spark, sf_dir, "pages").select("url", F.explode(F.regexp_extract_all("html", F.lit(r'href="([^"]*)"'), F.lit(1))).alias("href"))
     host = lambda c: F.regexp_extract(c, r"^https?://([^/?#]+)", 1)
-    return p.select(host(F.col("url")).alias("src"), host(F.col("href")).alias("dst")).filter("src <> '' and dst <> ''")
+    to = F.when(F.col("href").startswith("http"), host(F.col("href"))).otherwise(F.regexp_extract("href", r"^(/[^/?#]+)", 1))
+    return p.select(host(F.col("url")).alias("src"), to.alias("dst")).filter("src <> '' and dst <> ''")
 
 
 def lattice(spark: SparkSession, sites: int = 100, side: int = 10) -> DataFrame:

@@ -58,37 +58,43 @@ def dedupe(feed: DataFrame, key: str = "rec_id", delay: str = "1 day") -> DataFr
     return timed_records(feed, delay).dropDuplicatesWithinWatermark([key])
 
 
-def persistent_edges(feed: DataFrame, k: int) -> DataFrame:
+def persistent_edges(feed: DataFrame, k: int, days: int = 1, delay: str = "1 day") -> DataFrame:
     """feed: snap, a, b (hot edges). State of an edge: the last snapshot and a bit for each of the last K; a union and a subtraction are
-    a shift and an or. Emits (win_start, a, b) whenever all K bits are set; a key that falls silent is dropped by its timeout."""
+    a shift and an or. Emits (win_start, a, b) whenever all K bits are set. A key that has been silent for K snapshots is dropped by an
+    event-time timeout."""
     full = (1 << k) - 1
+    start = F.timestamp_seconds(F.unix_date(F.lit("2024-01-01").cast("date")).cast("long") * 86_400 + F.col("snap").cast("long") * (86_400 * days))
 
     def step(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
             state.remove()
             return
         bits, last = state.get if state.exists else (0, -1)
-        out = []
-        for snap in sorted({int(s) for p in parts for s in p["snap"]}):
-            if snap <= last - k:
-                continue
-            if snap > last:
-                bits = ((bits << min(snap - last, 63)) & full) | 1 if last >= 0 else 1
-                last = snap
-            else:
-                bits |= 1 << (last - snap)
-            if bits & full == full:
-                out.append(last - k + 1)
+        out, latest = [], 0
+        for p in parts:
+            latest = max(latest, int(p["ts"].max().timestamp() * 1000))
+            for snap in sorted({int(s) for s in p["snap"]}):
+                if snap <= last - k:
+                    continue
+                if snap > last:
+                    bits = ((bits << min(snap - last, 62)) & full) | 1 if last >= 0 else 1
+                    last = snap
+                else:
+                    bits |= 1 << (last - snap)
+                if bits & full == full:
+                    out.append(last - k + 1)
         state.update((bits, last))
-        state.setTimeoutDuration(3_600_000)
+        state.setTimeoutTimestamp(max(latest + (k + 1) * days * 86_400_000, state.getCurrentWatermarkMs() + 1))
         if out:
             yield pd.DataFrame({"win_start": out, "a": int(key[0]), "b": int(key[1])})
 
-    return feed.groupBy("a", "b").applyInPandasWithState(step, "win_start int, a int, b int", "bits long, last long", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    timed = feed.withColumn("ts", start).withWatermark("ts", delay)
+    return timed.groupBy("a", "b").applyInPandasWithState(step, "win_start int, a int, b int", "bits long, last long", "append", GroupStateTimeout.EventTimeTimeout)
 
 
-def paths(feed: DataFrame, max_len: int = 3) -> DataFrame:
-    """feed: ue, site, ts, rec_id, in order of arrival. State of a user: the last max_len sites. Emits (ue, seq, len) as hops arrive."""
+def paths(feed: DataFrame, max_len: int = 3, delay: str = "1 day", silence_days: int = 60) -> DataFrame:
+    """feed: ue, site, ts, rec_id, in order of arrival. State of a user: the last max_len sites. Emits (ue, seq, len) as hops arrive; a
+    user silent for ``silence_days`` is forgotten."""
 
     def step(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
@@ -103,11 +109,12 @@ def paths(feed: DataFrame, max_len: int = 3) -> DataFrame:
             tail = [*tail, int(site)][-max_len:]
             out += [">".join(map(str, tail[-n:])) for n in range(2, len(tail) + 1)]
         state.update((">".join(map(str, tail)),))
-        state.setTimeoutDuration(3_600_000)
+        state.setTimeoutTimestamp(max(int(rows["ts"].max().timestamp() * 1000) + silence_days * 86_400_000, state.getCurrentWatermarkMs() + 1))
         if out:
             yield pd.DataFrame({"ue": int(key[0]), "seq": out, "len": [s.count(">") + 1 for s in out]})
 
-    return feed.groupBy("ue").applyInPandasWithState(step, "ue long, seq string, len int", "tail string", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    timed = timed_records(feed.select("ue", "site", "ts", "rec_id"), delay)
+    return timed.groupBy("ue").applyInPandasWithState(step, "ue long, seq string, len int", "tail string", "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def on_batches(df: DataFrame, handle: Callable[[DataFrame, int], None]) -> None:

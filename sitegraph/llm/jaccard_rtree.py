@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 from sitegraph.llm import arrowtext as A
 from sitegraph.llm.components import components
-from sitegraph.session import materialize
+from sitegraph.session import materialize, release
 
 DIMS = 128
 CLASS_RATIO = 1.5
@@ -137,7 +137,7 @@ def _describe(docs: DataFrame, k: int) -> DataFrame:
                     pts.append(None)
                     continue
                 _remember(seen, c)
-                pts.append(np.diff(_ranges(s, DIMS)).astype(np.uint32).tobytes())
+                pts.append(_pack(np.diff(_ranges(s, DIMS))))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(n, pa.int64()), pa.array(cid, pa.int64()), pa.array(pts, pa.binary())], ["doc_id", "n", "cid", "point"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, cid long, point binary")
@@ -201,9 +201,21 @@ def _bitmap(positions: DataFrame, bits: int) -> np.ndarray:
     return full
 
 
+def _pack(counts: np.ndarray) -> bytes:
+    """A point as bytes: a byte a count where all fit, else four."""
+    return counts.astype(np.uint8 if counts.max() < 256 else np.uint32).tobytes()
+
+
+def _points(col: pa.Array) -> np.ndarray:
+    raw = col.to_pylist()
+    if all(len(x) == DIMS for x in raw):
+        return np.frombuffer(b"".join(raw), np.uint8).reshape(-1, DIMS)
+    return np.stack([np.frombuffer(x, np.uint8 if len(x) == DIMS else np.uint32).astype(np.uint32) for x in raw])
+
+
 def bound(x: np.ndarray, y: np.ndarray, nx: np.ndarray, ny: np.ndarray, num: int, den: int) -> np.ndarray:
     """Whether rows of ``x`` and ``y`` (points) may be linked: den*I >= num*U needs I >= num/(num+den) * (nx+ny)."""
-    return (num + den) * np.minimum(x, y).sum(axis=1).astype(np.int64) >= num * (nx + ny)
+    return (num + den) * np.minimum(x, y).sum(axis=1, dtype=np.int64) >= num * (nx + ny)
 
 
 def _passes(q: np.ndarray, a: np.ndarray, y: np.ndarray, b: np.ndarray, nq: np.ndarray, ny: np.ndarray, num: int, den: int) -> np.ndarray:
@@ -289,7 +301,7 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
             stop = len(cut) - 1 if last else len(cut) - 2
             if stop > 0:
                 cols = [t.column(c).to_numpy() for c in ("side", "cid", "comp", "n")]
-                pts = np.frombuffer(b"".join(t.column("point").to_pylist()), np.uint32).reshape(-1, DIMS)
+                pts = _points(t.column("point"))
                 for x, y in zip(cut[:stop], cut[1 : stop + 1], strict=True):
                     p = emit([*(c[x:y] for c in cols), pts[x:y]])
                     if p is not None and len(p):
@@ -384,8 +396,9 @@ def _bounded(pairs: DataFrame, points: DataFrame, num: int, den: int) -> DataFra
 
     def run(batches):
         for b in batches:
-            x = np.frombuffer(b"".join(b.column("pa").to_pylist()), np.uint32).reshape(-1, DIMS)
-            y = np.frombuffer(b"".join(b.column("pb").to_pylist()), np.uint32).reshape(-1, DIMS)
+            if not b.num_rows:
+                continue
+            x, y = _points(b.column("pa")), _points(b.column("pb"))
             ok = pa.array(bound(x, y, b.column("na").to_numpy(), b.column("nb").to_numpy(), num, den))
             yield pa.RecordBatch.from_arrays([b.column(c).filter(ok) for c in ("a", "b", "ca", "cb")], ["a", "b", "ca", "cb"])
 
@@ -424,7 +437,7 @@ def _blocks(lab: DataFrame) -> DataFrame:
     return mixed.select("key", "cid", "comp", F.explode(spots).alias("s")).select("key", "s.blk", "s.side", "cid", "comp")
 
 
-def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int = 4) -> DataFrame:
+def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int = 3) -> DataFrame:
     """doc_id, n_shingles, component_id: components of the links J >= num / den on ``k``-word shingles."""
     spark = docs.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -453,6 +466,8 @@ def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int
             break
         united.append(found.select("a", "b"))
         lab = materialize(_relabel(lab_p.select("key", "cid", "comp"), found), "jaccard-members")
+        pivot = lab_p = pairs = found = None
+        release(spark)
     rows = _blocks(lab).join(points, "cid").select("key", "blk", "side", "cid", "comp", "n", "point")
     rows = rows.repartition(parts, "key", "blk").sortWithinPartitions("key", "blk")
     more = materialize(_search_keys(rows, num, den).distinct(), "jaccard-candidates")

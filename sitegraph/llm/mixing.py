@@ -4,13 +4,13 @@
    ``domains x FEATURES`` numbers, are literals of the plan. Every document gets the posterior of each domain from its whole text
    (evidence tempered to ``EVIDENCE`` words, so long texts are not all 0 or 1).
 2. With n_i the words of document i and p_id its posteriors, rates r_i >= 0 should give the expected totals sum_i r_i n_i p_id = T_d.
-   Projected gradient steps minimise the squared relative misses: r_i <- clip(r_i - step * sum_d g_d a_id, 0, cap), a_id = n_i p_id.
+   Projected, scaled gradient steps minimise the squared misses: r_i <- clip(r_i - sum_d g_d a_id, 0, cap), a_id = n_i p_id.
    Each step is one aggregation of D sums over all documents; what the driver keeps is D numbers a step. A document's rate follows from
    these numbers by the same recursion, so nothing of the size of the corpus is collected or rewritten.
 3. ``sample`` turns rates into copies: the whole part, plus one more by a hash of the id with the rest as its chance.
 
-The steps are taken for the mean rate of documents in coordinates scaled by the domains' own totals, where the problem is well
-conditioned: usually under 20 steps reach a relative miss of ``tolerance``.
+A gradient step is scaled by the inverse of the Gram matrix (D x D) of the documents whose rates are not at a bound, summed in the
+same aggregation; usually under 10 steps reach a relative miss of ``tolerance``.
 
 Defined results: null or empty text: no words, posterior = the domains' shares in the labels, rate 1, no effect on totals; targets for a
 domain without any tokens cannot be met and are reported as missed by ``achieved``; repeated rows are documents of their own;
@@ -20,6 +20,7 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -106,29 +107,22 @@ def _rate(history: list[list[float]], cap: float, unit: float) -> Column:
 def fit_rates(members: DataFrame, targets: list[float], cap: float = 8.0, steps: int = 24, tolerance: float = 1e-3) -> tuple[list[list[float]], float, list[float]]:
     """Step vectors for ``_rate``, its unit, and the totals that the rates give. ``members`` should be materialised."""
     k = len(targets)
-    gram = [F.sum(_a(i) * _a(j)).alias(f"g{i}_{j}") for i in range(k) for j in range(i, k)]
-    first = members.agg(F.sum("n_tokens").alias("n"), *[F.sum(_a(i)).alias(f"t{i}") for i in range(k)], *gram).first()
-    unit = float(first["n"] or 1)
-    h = [[float(first[f"g{min(i, j)}_{max(i, j)}"] or 0) / unit for j in range(k)] for i in range(k)]
-    w = [1.0 / math.sqrt(h[i][i]) if h[i][i] > 0 else 0.0 for i in range(k)]
-    # largest eigenvalue of the scaled Gram matrix, by power steps
-    m = [[w[i] * h[i][j] * w[j] for j in range(k)] for i in range(k)]
-    v, top = [1.0] * k, 1.0
-    for _ in range(60):
-        u = [sum(m[i][j] * v[j] for j in range(k)) for i in range(k)]
-        top = max(map(abs, u)) or 1.0
-        v = [x / top for x in u]
+    pairs = [(i, j) for i in range(k) for j in range(i, k)]
+    unit = float(members.agg(F.sum("n_tokens")).first()[0] or 1)
     history: list[list[float]] = []
-    got = [float(first[f"t{i}"] or 0) for i in range(k)]
-    for _ in range(steps):
-        miss = [got[i] - targets[i] for i in range(k)]
-        if max(abs(x) / max(1.0, t) for x, t in zip(miss, targets, strict=True)) <= tolerance:
-            break
-        history.append([1.6 / top * w[i] * w[i] * miss[i] for i in range(k)])
-        r = _rate(history, cap, unit)
-        row = members.select(r.alias("r"), "n_tokens", "post").agg(*[F.sum(F.col("r") * _a(i)).alias(f"t{i}") for i in range(k)]).first()
+    while True:
+        r = members.select(_rate(history, cap, unit).alias("r"), "n_tokens", "post")
+        free = ((F.col("r") > 0) & (F.col("r") < cap)).cast("double")
+        row = r.agg(*[F.sum(F.col("r") * _a(i)).alias(f"t{i}") for i in range(k)], *[F.sum(free * _a(i) * _a(j)).alias(f"g{i}_{j}") for i, j in pairs]).first()
         got = [float(row[f"t{i}"] or 0) for i in range(k)]
-    return history, unit, got
+        miss = [g - t for g, t in zip(got, targets, strict=True)]
+        if len(history) == steps or max(abs(x) / max(1.0, t) for x, t in zip(miss, targets, strict=True)) <= tolerance:
+            return history, unit, got
+        h = np.zeros((k, k))
+        for i, j in pairs:
+            h[i, j] = h[j, i] = float(row[f"g{i}_{j}"] or 0) / unit
+        ridge = 1e-9 * max(1e-9, h.trace())
+        history.append(np.linalg.solve(h + ridge * np.eye(k), np.array(miss)).tolist())
 
 
 def mix(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], budget: float | None = None, keep: list[str] | None = None, learn_rows: int = 4000, cap: float = 8.0) -> DataFrame:

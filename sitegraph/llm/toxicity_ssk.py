@@ -2,10 +2,13 @@
 
 * **Kernel.** K(s, t) sums, over the subsequences of ``ORDER`` characters that s and t share, decay
   ** (length of the stretch in s + length of the stretch in t): gaps cost, they do not break a match,
-  so ``id*iot`` and ``i.d.i.o.t`` stay close to ``idiot``. Here it is taken between the words of a text
-  (and runs of single-character words, joined) and landmark strings, divided by K(t, t), at most 1.
+  so ``id*iot`` and ``idxiot`` stay close to ``idiot``. Here it is taken between the words of a text
+  (and runs of single-character words, joined, and words without their inner punctuation: ``i.d.i.o.t``)
+  and landmark strings, divided by the square root of K(s, s) K(t, t).
 * **Landmarks.** Of the word beginnings and whole words that the G-squared statistic ties most to the toxic label in
-  the learning rows, a greedy choice of those that cover toxic texts few earlier ones do.
+  the learning rows, a greedy choice of those that cover toxic texts few earlier ones do. A landmark that alone tells
+  a toxic row (``SURE``) is a learning text of its own, plain and with a character put in, as often as toxic rows hold it:
+  toxic rows mostly hold several insults, and one must do.
 * **Document.** The highest kernel value of any of its words with each landmark; the Nystrom map
   K_LL^(-1/2) turns this into features, a linear SVM (squared hinge) separates them, a logistic
   function of its margin gives the score. Whole texts are read; the order of words does not matter.
@@ -31,26 +34,38 @@ from pyspark.sql import functions as F
 from sitegraph.llm import arrowtext as A
 from sitegraph.llm.common import bounded_sample, crc_mod
 
-ORDER, DECAY = 3, 0.7
+ORDER, DECAY = 5, 0.9
 #: The kernel is raised to this power (a product of kernels is a kernel): a whole landmark stays 1, chance likeness fades.
-POWER = 4
+POWER = 3
+#: Least share of toxic rows among those that hold a landmark (less 3.84 rows, the 95 % bound where none is clean) to be a learning text.
+SURE = 0.9
+#: Most cells (pairs x bytes x bytes) of a table of the kernel's recursion.
+CELLS = 400_000
 
 
-def ssk(a: np.ndarray, la: np.ndarray, b: np.ndarray, lb: np.ndarray, order: int = ORDER, decay: float = DECAY) -> np.ndarray:
+def ssk(a: np.ndarray, la: np.ndarray, b: np.ndarray, lb: np.ndarray, order: int = 3, decay: float = 0.7) -> np.ndarray:
     """Kernel of many pairs at once: rows of ``a`` (n x A bytes, length la) with rows of ``b`` (n x B)."""
+    most = max(1, CELLS // max(1, a.shape[1] * b.shape[1]))
+    if len(a) > most:
+        return np.concatenate([ssk(a[k : k + most], la[k : k + most], b[k : k + most], lb[k : k + most], order, decay) for k in range(0, len(a), most)])
     n, wa, wb = len(a), a.shape[1], b.shape[1]
-    eq = a[:, :, None] == b[:, None, :]
-    eq &= (np.arange(wa)[None, :] < la[:, None])[:, :, None] & (np.arange(wb)[None, :] < lb[:, None])[:, None, :]
-    prior = np.ones((n, wa + 1, wb + 1))  # K' of one order less, over prefixes
+    eq = a.T[:, None, :] == b.T[None, :, :]
+    eq &= (np.arange(wa)[:, None] < la)[:, None, :] & (np.arange(wb)[:, None] < lb)[None, :, :]
+    eq = eq.astype(float)
+    prior = np.ones((wa + 1, wb + 1, n))  # K' of one order less, over prefixes
     for _ in range(order - 1):
         cur = np.zeros_like(prior)
-        for i in range(1, wa + 1):
-            run = np.zeros(n)
-            for j in range(1, wb + 1):
-                run = decay * (run + decay * prior[:, i - 1, j - 1] * eq[:, i - 1, j - 1])
-                cur[:, i, j] = decay * cur[:, i - 1, j] + run
+        step = decay * decay * prior[:wa, :wb] * eq
+        for j in range(wb):
+            cur[1:, j + 1] = decay * cur[1:, j] + step[:, j]
+        for i in range(wa):
+            cur[i + 1] += decay * cur[i]
         prior = cur
-    return decay * decay * (prior[:, :wa, :wb] * eq).sum(axis=(1, 2))
+    return decay * decay * (prior[:wa, :wb] * eq).sum(axis=(0, 1))
+
+
+def _kernel(a: np.ndarray, la: np.ndarray, b: np.ndarray, lb: np.ndarray) -> np.ndarray:
+    return ssk(a, la, b, lb, ORDER, DECAY)
 
 
 def _pad(items: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -85,7 +100,7 @@ def _landmark_model(marks: list[bytes], gate: float = 0.66) -> Model:
         for c in s:
             bit[c], pairs[cols[c], m] = cols[c], 1
     pad, length = _pad(marks, max(map(len, marks)))
-    return Model(marks, bit, pairs, np.ceil(gate * pairs.sum(axis=0) - 1e-6), pad, length, ssk(pad, length, pad, length))
+    return Model(marks, bit, pairs, np.ceil(gate * pairs.sum(axis=0) - 1e-6), pad, length, _kernel(pad, length, pad, length))
 
 
 def _singles(data: np.ndarray, s: np.ndarray, e: np.ndarray, owner: np.ndarray) -> tuple[list[bytes], list[int]]:
@@ -133,17 +148,27 @@ def _values(m: Model, items: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[
     a, b = np.nonzero(has @ m.pairs >= m.need)
     out = np.zeros(len(a))
     lens = (e - s)[uw]
+    used = np.unique(a)
+    own = np.ones(len(uw))
+    for at in range(0, len(o := used[np.argsort(lens[used], kind="stable")]), 1024):
+        txt, ln = _cells(items, s[uw[o[at : at + 1024]]], lens[o[at : at + 1024]])
+        own[o[at : at + 1024]] = _kernel(txt, ln, txt, ln)
+    own[own == 0] = 1  # shorter than ORDER: like no landmark
     order = np.argsort(lens[a], kind="stable")
     for at in range(0, len(order), 4096):
         o = order[at : at + 4096]
-        width = int(lens[a[o]].max())
-        idx = s[uw[a[o]]][:, None] + np.arange(width)
-        ln = np.minimum(lens[a[o]], width)
-        txt = np.where(np.arange(width) < ln[:, None], items[np.minimum(idx, ends - 1)], 0)
-        out[o] = np.minimum(1.0, ssk(txt, ln, m.pad[b[o]], m.length[b[o]]) / m.own[b[o]])
+        txt, ln = _cells(items, s[uw[a[o]]], lens[a[o]])
+        out[o] = _kernel(txt, ln, m.pad[b[o]], m.length[b[o]]) / np.sqrt(own[a[o]] * m.own[b[o]])
     return uw[a], b, out
 
 
+def _cells(items: np.ndarray, s: np.ndarray, ln: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The strings of length ``ln`` at ``s``, a row each, padded with 0."""
+    width = int(ln.max())
+    idx = s[:, None] + np.arange(width)
+    return np.where(np.arange(width) < ln[:, None], items[np.minimum(idx, len(items) - 1)], 0), ln
+
+
 _PUNCT = np.zeros(256, bool)
 _PUNCT[[*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)]] = True
 
@@ -165,6 +190,18 @@ def _framed(data: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarray,
     return out, start, end
 
 
+def _closed(data: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The framed words data[s:e] that hold ASCII punctuation, without it: their positions, and buffer, starts and ends."""
+    n = e - s
+    pos = np.repeat(s - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+    word = np.repeat(np.arange(len(s)), n)
+    bad = _PUNCT[data[pos]]
+    at = np.unique(word[bad])
+    keep = np.isin(word, at) & ~bad
+    end = np.cumsum(np.bincount(word[keep], minlength=len(s))[at])
+    return at, data[pos[keep]], np.concatenate(([0], end[:-1])).astype(np.int64), end
+
+
 def features(arr: pa.Array, m: Model):
     """(row, vector of the best kernel value with each landmark), rows without any left out. Words
     longer than 56 bytes are cut into overlapping pieces, so no part of a text is skipped."""
@@ -184,7 +221,12 @@ def features(arr: pa.Array, m: Model):
         if len(s):
             h = A.span_hashes(low, s, e, False)
             _, first, inv = np.unique(h, return_index=True, return_inverse=True)
-            w, b, v = _values(m, *_framed(low, s[first], e[first]))
+            framed = _framed(low, s[first], e[first])
+            w, b, v = _values(m, *framed)
+            at, *closed = _closed(*framed)
+            if len(at):
+                w2, b2, v2 = _values(m, *closed)
+                w, b, v = np.append(w, at[w2]), np.append(b, b2), np.append(v, v2)
             if len(w):
                 order = np.argsort(inv, kind="stable")
                 cut = np.searchsorted(inv[order], np.arange(len(first) + 1))
@@ -207,17 +249,18 @@ _EDGE = re.compile(rb"^[!-/:-@\[-`{-~]+|[!-/:-@\[-`{-~]+$")
 
 
 def word_grams(text: str) -> set[bytes]:
-    """Landmark candidates of a text: beginnings of 3 to 9 bytes of its words, and whole words of up to 12."""
+    """Landmark candidates of a text: beginnings of 4 to 9 bytes of its words, and whole words of 3 to 12 (the kernel needs ORDER bytes with the edges)."""
     out = set()
     for w in set(text.lower().encode().split()):
         w = _EDGE.sub(b"", w)
-        out.update(OPEN + w[:k] for k in range(3, 10) if len(w) > k)
+        out.update(OPEN + w[:k] for k in range(ORDER - 1, 10) if len(w) > k)
         if 3 <= len(w) <= 12:
             out.add(OPEN + w + CLOSE)
     return out
 
 
-def _pick_landmarks(train: DataFrame, n_pos: int, n_neg: int, count: int) -> list[bytes]:
+def _pick_landmarks(train: DataFrame, n_pos: int, n_neg: int, count: int) -> list[tuple[bytes, int, int]]:
+    """Landmarks, and how many toxic and clean rows hold each."""
     def grams(batches):
         tally: dict[bytes, list[int]] = {}
         for batch in batches:
@@ -251,7 +294,7 @@ def _pick_landmarks(train: DataFrame, n_pos: int, n_neg: int, count: int) -> lis
     for k, r in enumerate(train.filter("label = 1").select("text").mapInArrow(holds, "at array<int>").collect()):  # the bounded sample
         for x in r["at"]:
             cover[x].add(k)
-    marks: list[bytes] = []
+    marks: list[tuple[bytes, int, int]] = []
     least = max(3.0, n_pos / 400)
     worth = np.ones(max((max(cv) for cv in cover if cv), default=-1) + 1)
     live = [k for k in range(len(pool)) if cover[k]]
@@ -262,16 +305,27 @@ def _pick_landmarks(train: DataFrame, n_pos: int, n_neg: int, count: int) -> lis
         best = max(live, key=lambda k: (round(gain[k], 6), len(pool[k][0]), pool[k][0]))
         if gain[best] < least:
             break
-        marks.append(pool[best][0])
+        marks.append(pool[best])
         worth[lists[best]] *= 0.5
         live = [k for k in live if len(cover[k] & cover[best]) < 0.9 * len(cover[k])]  # else it marks the same texts
     return marks
 
 
-def _svm(x: np.ndarray, y: np.ndarray, reg: float = 1e-3, rounds: int = 400) -> tuple[np.ndarray, float]:
-    """Linear SVM with squared hinge, classes weighted equally, by accelerated gradient steps."""
+def _alone(m: Model) -> tuple[np.ndarray, np.ndarray]:
+    """Kernel values of the landmarks as texts: plain, and with a character (0) put into their middle."""
+    out = []
+    for texts in (m.marks, [x[: (k := 1 + max(1, len(x.strip(OPEN + CLOSE)) // 2))] + b"\0" + x[k:] for x in m.marks]):
+        pad, length = _pad(texts, max(map(len, texts)))
+        g = len(texts)
+        k = _kernel(np.repeat(pad, g, axis=0), np.repeat(length, g), np.tile(m.pad, (g, 1)), np.tile(m.length, g)).reshape(g, g)
+        out.append(k / np.sqrt(np.outer(_kernel(pad, length, pad, length), m.own)))
+    return out[0], out[1]
+
+
+def _svm(x: np.ndarray, y: np.ndarray, count: np.ndarray, reg: float = 1e-3, rounds: int = 400) -> tuple[np.ndarray, float]:
+    """Linear SVM with squared hinge, classes weighted equally, by accelerated gradient steps; row k comes ``count[k]`` times."""
     sign = np.where(y > 0, 1.0, -1.0)
-    share = np.where(y > 0, 0.5 / max(1, (y > 0).sum()), 0.5 / max(1, (y <= 0).sum()))
+    share = count * np.where(y > 0, 0.5 / max(1, count[y > 0].sum()), 0.5 / max(1, count[y <= 0].sum()))
     xb = np.hstack([x, np.ones((len(x), 1))])
     w = np.zeros(xb.shape[1])
     step = 1.0 / (2 * np.linalg.eigvalsh((xb * share[:, None]).T @ xb)[-1] + reg)
@@ -290,10 +344,10 @@ def fit(train: DataFrame, landmarks: int = 64) -> Model | None:
     n = {r["label"]: r["count"] for r in train.groupBy("label").count().collect()}
     if not n.get(0) or not n.get(1):
         return None
-    marks = _pick_landmarks(train, n[1], n[0], landmarks)
-    if not marks:
+    picked = _pick_landmarks(train, n[1], n[0], landmarks)
+    if not picked:
         return None
-    m = _landmark_model(marks)
+    m = _landmark_model([x for x, _, _ in picked])
 
     def vec(batches):
         for batch in batches:
@@ -305,20 +359,23 @@ def fit(train: DataFrame, landmarks: int = 64) -> Model | None:
     got = train.select("text", "label").mapInArrow(vec, "z binary, label int").groupBy("z", "label").count().orderBy("z", "label").collect()  # the bounded sample
     z = np.stack([np.frombuffer(r["z"], np.float32) for r in got]).astype(float)
     y, reps = np.array([r["label"] for r in got]), np.array([r["count"] for r in got])
-    z, y = np.repeat(z, reps, axis=0) ** POWER, np.repeat(y, reps)
+    plain, gapped = _alone(m)
+    pos, neg = np.array([p for _, p, _ in picked]), np.array([q for _, _, q in picked])
+    sure = pos >= SURE * (pos + neg + 3.84)
+    z = np.vstack([z, plain[sure], gapped[sure]]) ** POWER
+    y, reps = np.append(y, np.ones(2 * sure.sum(), int)), np.concatenate([reps, pos[sure], pos[sure]])
     g = len(m.marks)
-    kll = ssk(np.repeat(m.pad, g, axis=0), np.repeat(m.length, g), np.tile(m.pad, (g, 1)), np.tile(m.length, g)).reshape(g, g) / np.sqrt(np.outer(m.own, m.own))
-    kll = kll**POWER
+    kll = plain**POWER
     val, vec_ = np.linalg.eigh(kll + 0.05 * np.eye(g))
     m.white = (vec_ / np.sqrt(np.maximum(val, 1e-3))) @ vec_.T
-    m.weight, m.bias = _svm(z @ m.white, y)
+    m.weight, m.bias = _svm(z @ m.white, y, reps)
     f = z @ m.white @ m.weight + m.bias
     slope, shift = 1.0, 0.0  # logistic fit of the margin by damped Newton steps
     for _ in range(60):
         p = 1 / (1 + np.exp(-np.clip(slope * f + shift, -30, 30)))
-        q = p * (1 - p) + 1e-9
+        q = reps * (p * (1 - p) + 1e-9)
         h = np.array([[(q * f * f).sum() + 1e-2, (q * f).sum()], [(q * f).sum(), q.sum() + 1e-2]])
-        d = np.linalg.solve(h, np.array([((y - p) * f).sum() - 1e-2 * slope, (y - p).sum()]))
+        d = np.linalg.solve(h, np.array([(reps * (y - p) * f).sum() - 1e-2 * slope, (reps * (y - p)).sum()]))
         d *= min(1.0, 2.0 / max(1e-9, np.abs(d).max()))
         slope, shift = slope + d[0], shift + d[1]
     m.slope, m.shift = float(slope), float(shift)

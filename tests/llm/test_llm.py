@@ -120,6 +120,26 @@ def test_toxicity(spark, odd, none):
     assert toxicity_ssk.score(none, m).count() == 0
 
 
+def test_toxicity_gaps(spark):
+    r = np.random.default_rng(3)
+    words = ["".join(r.choice(list("aeioulrstn"), int(r.integers(3, 9)))) for _ in range(300)]
+    insults = ["idiot", "moron", "blockhead", "nitwit"]
+    rows = []
+    for i in range(900):
+        w = list(r.choice(words, 30))
+        if i % 5 == 0:  # several insults in a toxic row, one in a probe
+            for x in r.choice(insults, 3):
+                w[int(r.integers(30))] = str(x)
+        rows.append((" ".join(w), int(i % 5 == 0)))
+    m = toxicity_ssk.fit(spark.createDataFrame(rows, "text string, label int"))
+    forms = [f for x in insults for f in (x, x[:3] + "*" + x[3:], x[:2] + "z" + x[2:], "-".join([x[:2], x[2], x[3:]]), ".".join(x), " ".join(x))]
+    host = [" ".join(r.choice(words, 20)) for _ in forms]
+    texts = [f"{h} {f} {h}" for h, f in zip(host, forms, strict=True)] + host
+    got = by_id(toxicity_ssk.score(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), m), "score")
+    assert [f for k, f in enumerate(forms) if got[k] < 0.7] == []
+    assert sum(got[k] >= 0.7 for k in range(len(forms), len(texts))) == 0
+
+
 def test_warc(spark, none):
     p = spark.createDataFrame([(1, "u1", "<a>"), (2, "u2", None), (3, "u3", "<a>"), (4, "u4", ""), (5, "u5", "<b>é"), (5, "u5", "<b>é"), (None, "u6", "<c>")], "page_id long, url string, html string").repartition(3)
     out = {}

@@ -19,7 +19,8 @@ points, and an R-tree over the points finds the pairs whose overlap bound suffic
    at that key it is in one component already or passes the (necessary) bound.
 
 Defined results: null, empty and blank texts have no shingles and are alone; a text with fewer than ``k`` words has its whole
-sequence as one shingle; repeated rows are copies; a null doc_id is in its class but never names it; an empty table gives no rows."""
+sequence as one shingle; repeated rows are copies; a null doc_id is in its class
+and links others (also where no row of the class has an id) but never names it; an empty table gives no rows."""
 
 from __future__ import annotations
 
@@ -330,33 +331,48 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
     return rows.mapInArrow(run, "a long, b long")
 
 
-def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int) -> DataFrame:
-    """(cid, s): the whole shingle sets of the classes in ``need`` (cid). ``reps``: cid, rep (a doc_id of the class)."""
+def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int, nameless: bool) -> DataFrame:
+    """(cid, s): the whole shingle sets of the classes in ``need`` (cid). ``reps``: cid, rep (a doc_id of the class; null if
+    none of its rows has one). ``nameless``: there are such rows; their sets are found by the class, not by the id."""
     spark = docs.sparkSession
-    want = need.join(reps, "cid").select("rep")
+    want = need.join(reps, "cid").select("cid", "rep")
     # a bitmap of fixed size (2**23 bits) keeps the other texts out before anything is shuffled; at worst it lets all pass
     bits = 1 << 23
-    full = _bitmap(want.select(F.pmod(F.xxhash64("rep"), F.lit(bits)).alias("p")), bits)
-    shared = spark.sparkContext.broadcast(full)
+    full = _bitmap(want.filter("rep is not null").select(F.pmod(F.xxhash64("rep"), F.lit(bits)).alias("p")), bits)
+    alone = _key_bitmap(want.filter("rep is null").select(F.col("cid").bitwiseAND(F.lit(KEY_BITS - 1)).alias("p"))) if nameless else None
+    shared = spark.sparkContext.broadcast((full, alone))
 
     def run(batches):
-        bit = shared.value
+        bit, by_class = shared.value
+        seen: set[int] = set()
         for b in batches:
             p = b.column("p").to_numpy()
-            hit = np.flatnonzero((bit[p >> 3] >> (p & 7).astype(np.uint8)) & 1)
+            hit = np.flatnonzero((p < 0) | ((bit[np.maximum(p, 0) >> 3] >> (p & 7).astype(np.uint8)) & 1))
             if not len(hit):
                 continue
             sub = b.take(pa.array(hit))
-            cid, sets, ptr = [], [], [0]
-            for _, s in _sets(sub.column("text"), k):
-                cid.append(_set_id(s) if len(s) else None)
+            cid, sets, ptr, took = [], [], [0], []
+            for j, (_, s) in enumerate(_sets(sub.column("text"), k)):
+                c = _set_id(s) if len(s) else None
+                if p[hit[j]] < 0:  # a row without an id: once a task, if its class has no other
+                    at = (c or 0) & (KEY_BITS - 1)
+                    if c is None or c in seen or not by_class[at >> 3] >> (at & 7) & 1:
+                        continue
+                    _remember(seen, c)
+                took.append(j)
+                cid.append(c)
                 sets.append(s.view(np.int64))
                 ptr.append(ptr[-1] + len(s))
+            if not took:
+                continue
+            sub = sub.take(pa.array(took))
             yield pa.RecordBatch.from_arrays([pa.array(cid, pa.int64()), sub.column("doc_id"), pa.ListArray.from_arrays(pa.array(ptr, pa.int32()), pa.array(np.concatenate(sets)))], ["cid", "doc_id", "s"])
 
-    texts = docs.filter("doc_id is not null").select("doc_id", "text", _bit_index(F.pmod(F.xxhash64("doc_id"), F.lit(bits))).alias("p"))
+    spot = _bit_index(F.pmod(F.xxhash64("doc_id"), F.lit(bits)))
+    texts = (docs if nameless else docs.filter("doc_id is not null")).select("doc_id", "text", F.when(F.col("doc_id").isNull(), F.lit(-1)).otherwise(spot).cast("long").alias("p"))
     sets = texts.mapInArrow(run, "cid long, doc_id long, s array<long>")
-    return sets.join(reps.join(need, "cid", "left_semi").withColumnRenamed("rep", "doc_id"), ["cid", "doc_id"]).dropDuplicates(["cid"]).select("cid", "s")
+    named = reps.join(need, "cid", "left_semi").select(F.col("cid").alias("c"), "rep")
+    return sets.join(named, (F.col("cid") == F.col("c")) & F.col("doc_id").eqNullSafe(F.col("rep"))).dropDuplicates(["cid"]).select("cid", "s")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
@@ -453,7 +469,7 @@ def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int
     ids = lab.select("cid").distinct()
     points = described.filter("point is not null").select("cid", "n", "point").dropDuplicates(["cid"])
     points = materialize(points.join(ids, "cid", "left_semi"), "jaccard-points")
-    sets = materialize(_class_sets(docs, ids, reps, k), "jaccard-sets")
+    sets = materialize(_class_sets(docs, ids, reps, k, not d.filter("cid is not null and doc_id is null").isEmpty()), "jaccard-sets")
     united = []  # links between classes that led to a union
     for r in range(rounds):
         low = F.min_by(F.struct("cid", "comp"), F.xxhash64("cid", F.lit(r)))

@@ -206,6 +206,16 @@ def test_jaccard(spark, odd, none, k, num, den):
         assert jaccard_rtree.link(none, k, num, den).count() == 0
 
 
+def test_jaccard_bridge_without_id(spark):
+    w = [f"w{i}" for i in range(60)]
+    a, b, c = w, [*w[3:], "x", "y", "z"], [*w[6:], "x", "y", "z", "p", "q", "r"]
+    rows = [(1, " ".join(a)), (None, " ".join(b)), (None, " ".join(b)), (2, " ".join(c)), (3, "some other text of its own"), (None, "far from all of these here")]
+    d = spark.createDataFrame(rows, "doc_id long, text string").repartition(2)
+    got = sorted(((r["doc_id"], r["component_id"]) for r in jaccard_rtree.link(d, 3, 90, 100).collect()), key=str)
+    assert got == [(1, 1), (2, 1), (3, 3), (None, 1), (None, 1), (None, None)]
+    assert components_brute(rows, 3, 90, 100)[2][1] == 1 and components_brute([rows[0], rows[3]], 3, 90, 100)[2][1] == 2
+
+
 def test_rtree_finds_every_pair():
     r = np.random.default_rng(2)
     pts = r.poisson(3, (300, jaccard_rtree.DIMS)).astype(np.uint32)

@@ -101,6 +101,11 @@ def _(b):
     return b.rec.filter("failed and vol between 1000 and 9000 and site in (1, 2, 3, 5, 8, 13, 21)").select("rec_id", "ue", "site")
 
 
+@base("failed_records_all")
+def _(b):
+    return b.rec.filter("failed").select("rec_id", "ue", "site")
+
+
 @query("scan_events")
 def _(spark, d):
     return table(spark, d, "events").filter(F.col("event_type").like("%ur%") & (F.col("value") > 50)).select("event_id", "value")
@@ -268,6 +273,11 @@ def _(b):
     return early.select("ue").distinct().join(ho.handoffs(early).select("ue"), "ue", "left_anti")
 
 
+@base("ues_static_all")
+def _(b):
+    return b.rec.select("ue").distinct().join(b.hops.select("ue"), "ue", "left_anti")
+
+
 # ---- graph algebra ----
 
 
@@ -376,10 +386,18 @@ def _(b):
     return b.hops.select("ue", "hop_no", "src", "dst", "snap", "failed")
 
 
+def _matrix(b):
+    return b.hops.groupBy("src", "dst").agg(F.count("*").alias("n"), F.countDistinct("ue").alias("n_ues"), F.sum(F.col("failed").cast("long")).alias("n_failed"))
+
+
 @base("handoff_matrix")
 def _(b):
-    g = b.hops.groupBy("src", "dst").agg(F.count("*").alias("n"), F.countDistinct("ue").alias("n_ues"), F.sum(F.col("failed").cast("long")).alias("n_failed"))
-    return g.orderBy(F.desc("n"), "src", "dst").limit(TOP)
+    return _matrix(b).orderBy(F.desc("n"), "src", "dst").limit(TOP)
+
+
+@base("handoff_matrix_all")
+def _(b):
+    return _matrix(b)
 
 
 @base("handoff_failures")

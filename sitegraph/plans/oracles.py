@@ -161,5 +161,11 @@ for _w in ("direct", "naive", "hops"):
     _S[f"gradients_{_w}"] = _with("hops near", _GRADS.format(agg=_EACH)) + _GRAD.format(dot="dot")
 
 
+# the whole of what the queries of the shorter names cut
+_S["failed_records_all"] = _with("rec") + "SELECT rec_id, ue, site FROM rec WHERE failed"
+_S["ues_static_all"] = _with("rec") + "SELECT ue FROM rec GROUP BY ue HAVING count(DISTINCT site) = 1"
+_S["handoff_matrix_all"] = _with("hops") + "SELECT src, dst, count(*) AS n, count(DISTINCT ue) AS n_ues, CAST(sum(CAST(failed AS INT)) AS BIGINT) AS n_failed FROM hops GROUP BY ALL"
+
+
 def oracle_sql() -> dict[str, str]:
     return dict(_S)

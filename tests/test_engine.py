@@ -221,3 +221,11 @@ def test_oracle(spark, key):
     norm = lambda t: tuple(None if v is None else float(v) if isinstance(v, (int, float)) and not isinstance(v, bool) else v for v in t)
     key_of = lambda t: tuple((v is None, str(v)) for v in t)
     assert sorted(map(norm, map(tuple, got.select(*cols).collect())), key=key_of) == sorted(map(norm, exp), key=key_of)
+
+
+@pytest.mark.parametrize("key", ["failed_records", "ues_static", "handoff_matrix"])
+def test_whole_queries(spark, key):
+    test_oracle(spark, f"{key}_all")
+    if key != "ues_static":  # static in three snapshots only is another set, not a part
+        q = catalogue.queries()
+        assert q[f"{key}_all"](spark, SF).count() > q[key](spark, SF).count()

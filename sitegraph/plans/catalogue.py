@@ -419,9 +419,13 @@ def _(b):
     return _popular(ho.paths_iterative(b.area_hops)[0])
 
 
+def _incremental(b):
+    return ho.paths_incremental(materialize(b.area_hops, "hops"), b.last + 1, 5)
+
+
 @base("paths_incremental")
 def _(b):
-    return _popular(ho.paths_incremental(materialize(b.area_hops, "hops"), 30, 5))
+    return _popular(_incremental(b))
 
 
 @base("paths_split_naive_w10")
@@ -459,6 +463,13 @@ for _m in ("lists", "edges", "ringbuffer"):
     _Q[f"sliding_sequences_{_m}"] = lambda s, d, m=_m: (lambda b: ho.sliding_sequences(b.area_hops, K, b.last, m).filter("n_ues >= 2"))(Base(s, d))
 
 
+# the whole of what the queries of the shorter names cut: sequences of one user too
+for _n, _f in {"singlepass": lambda b: ho.paths_singlepass(b.area_hops), "iterative": lambda b: ho.paths_iterative(b.area_hops)[0], "incremental": _incremental, "split_naive_w10": lambda b: ho.paths_split_naive(b.area_hops, 10)}.items():
+    _Q[f"paths_{_n}_all"] = lambda s, d, f=_f: ho.count_sequences(f(Base(s, d)))
+for _m in ("lists", "edges", "ringbuffer"):
+    _Q[f"sliding_sequences_{_m}_all"] = lambda s, d, m=_m: (lambda b: ho.sliding_sequences(b.area_hops, K, b.last, m))(Base(s, d))
+
+
 @base("failing_sequences")
 def _(b):
     return ho.failing_sequences(ho.paths_singlepass(b.area_hops))
@@ -705,10 +716,19 @@ def _(b):
     return st.run_to_end(st.persistent_edges(_feed(b, b.hot_edges), K))
 
 
+def _stream_paths(b):
+    r = b.area_records.select("ue", "site", "ts", "rec_id", "snap")
+    return st.run_to_end(st.paths(_feed(b, r)))
+
+
 @base("stream_paths")
 def _(b):
-    r = b.area_records.select("ue", "site", "ts", "rec_id", "snap")
-    return _popular(st.run_to_end(st.paths(_feed(b, r))))
+    return _popular(_stream_paths(b))
+
+
+@base("stream_paths_all")
+def _(b):
+    return ho.count_sequences(_stream_paths(b))
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -166,6 +166,10 @@ _S["failed_records_all"] = _with("rec") + "SELECT rec_id, ue, site FROM rec WHER
 _S["ues_static_all"] = _with("rec") + "SELECT ue FROM rec GROUP BY ue HAVING count(DISTINCT site) = 1"
 _S["handoff_matrix_all"] = _with("hops") + "SELECT src, dst, count(*) AS n, count(DISTINCT ue) AS n_ues, CAST(sum(CAST(failed AS INT)) AS BIGINT) AS n_failed FROM hops GROUP BY ALL"
 
+_ALL = " HAVING count(DISTINCT ue) >= 2"
+for _w in ("paths_singlepass", "paths_iterative", "paths_incremental", "paths_split_naive_w10", "stream_paths", "sliding_sequences_lists", "sliding_sequences_edges", "sliding_sequences_ringbuffer"):
+    _S[f"{_w}_all"] = _S[_w].removesuffix(_ALL)
+
 
 def oracle_sql() -> dict[str, str]:
     return dict(_S)

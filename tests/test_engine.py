@@ -229,3 +229,17 @@ def test_whole_queries(spark, key):
     if key != "ues_static":  # static in three snapshots only is another set, not a part
         q = catalogue.queries()
         assert q[f"{key}_all"](spark, SF).count() > q[key](spark, SF).count()
+
+
+@pytest.mark.parametrize("key", ["paths_singlepass", "paths_iterative", "paths_incremental", "paths_split_naive_w10", "stream_paths", "sliding_sequences_lists", "sliding_sequences_edges", "sliding_sequences_ringbuffer"])
+def test_sequences_of_one_user(spark, key):
+    assert "HAVING" not in oracles.oracle_sql()[f"{key}_all"]
+    test_oracle(spark, f"{key}_all")
+
+
+def test_incremental_over_a_longer_feed(spark, tmp_path):
+    e = spark.read.parquet(f"{SF}/events.parquet")
+    late = F.when(F.col("event_id") % 2 == 0, F.expr("interval 20 days")).otherwise(F.expr("interval 0 days"))
+    e.withColumn("ts", F.col("ts") + late).write.parquet(f"{tmp_path}/events.parquet")
+    q = catalogue.queries()
+    assert rows(q["paths_incremental"](spark, str(tmp_path))) == rows(q["paths_singlepass"](spark, str(tmp_path)))

@@ -13,12 +13,13 @@ A gradient step is scaled by the inverse of the Gram matrix (D x D) of the docum
 same aggregation; usually under 10 steps reach a relative miss of ``tolerance``.
 
 Defined results: null or empty text: no words, posterior = the domains' shares in the labels, rate 1, no effect on totals; targets for a
-domain without any tokens cannot be met and are reported as missed by ``achieved``; repeated rows are documents of their own;
+domain without any tokens cannot be met; ``mix`` warns of targets missed by over 1 %, with the totals (so also where ``cap`` binds); repeated rows are documents of their own;
 empty table: no rows; an empty labelled table raises ValueError."""
 
 from __future__ import annotations
 
 import math
+import warnings
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
@@ -125,11 +126,12 @@ def fit_rates(members: DataFrame, targets: list[float], cap: float = 8.0, steps:
         history.append(np.linalg.solve(h + ridge * np.eye(k), np.array(miss)).tolist())
 
 
-def mix(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], budget: float | None = None, keep: list[str] | None = None, learn_rows: int = 4000, cap: float = 8.0) -> DataFrame:
+def mix(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], budget: float | None = None, keep: list[str] | None = None, learn_rows: int = 4000, cap: float | None = 8.0) -> DataFrame:
     """``keep`` columns, n_tokens, post, rate and copies for every document.
 
     ``weights``: target share of each domain in the mixture (normalised over the domains that the labels have);
-    ``budget``: tokens of the mixture, by default as many as the documents have."""
+    ``budget``: tokens of the mixture, by default as many as the documents have; ``cap``: highest rate, None for no limit."""
+    cap = math.inf if cap is None else cap
     keep = keep or ["doc_id"]
     model = learn(docs, labelled, learn_rows)
     ids = [c for c in keep if c != "text"]
@@ -140,7 +142,10 @@ def mix(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], budget:
     w = [max(0.0, weights.get(d, 0.0)) for d in model[0]]
     s = sum(w) or 1.0
     targets = [(budget if budget is not None else total) * x / s for x in w]
-    history, unit, _ = fit_rates(slim, targets, cap)
+    history, unit, got = fit_rates(slim, targets, cap)
+    missed = [f"{d}: {g:.0f} of {t:.0f}" for d, g, t in zip(model[0], got, targets, strict=True) if abs(g - t) > 0.01 * max(1.0, t)]
+    if missed:
+        warnings.warn(f"mixture targets missed (tokens, expected of target; rates up to {cap}): {', '.join(missed)}", stacklevel=2)
     out = full.withColumn("rate", _rate(history, cap, unit))
     return out.withColumn("copies", copies(F.col("rate"), F.col("doc_id")))
 

@@ -330,6 +330,16 @@ def test_mixing(spark, corpus, odd):
         mixing.learn(corpus, lab.limit(0))
 
 
+def test_mixing_cap_is_told(spark):
+    rows = [(i, "red green blue red green" if i < 30 else "salt pepper thyme salt basil", "rare" if i < 30 else "usual") for i in range(600)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, domain string")
+    half = {"rare": 0.5, "usual": 0.5}  # ten times the share of the rare domain
+    with pytest.warns(UserWarning, match="rare"):
+        mixing.mix(d, d.select("doc_id", "domain"), half)
+    got = mixing.achieved(mixing.mix(d, d.select("doc_id", "domain"), half, cap=None), ["rare", "usual"]).first()
+    assert got["tokens_rare"] == pytest.approx(1500, rel=0.01) and got["tokens_usual"] == pytest.approx(1500, rel=0.01)
+
+
 def test_shingles_match_words():
     import pyarrow as pa
 

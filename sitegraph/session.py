@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import gc
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -35,11 +36,13 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """URI of the folder every executor shares: the session's checkpoint folder, or a local one in tests."""
+    """URI of the folder every executor shares: the session's checkpoint folder, or a local one in tests (local masters only)."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         root = spark.sparkContext.getCheckpointDir()
     if not root:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir is not set: executors need a folder that they share")
         root = "file://" + tempfile.mkdtemp(prefix="sitegraph-shared-")
         spark.sparkContext.setCheckpointDir(root)
     elif spark.sparkContext.getCheckpointDir() is None:
@@ -59,7 +62,18 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = work_dir(spark, name)
     df.write.mode("overwrite").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._kept_at = path
+    return out
+
+
+def discard(*frames: DataFrame | None) -> None:
+    """Delete the tables that ``materialize`` wrote for ``frames``; call it once everything that reads them is written itself."""
+    for df in frames:
+        path = getattr(df, "_kept_at", None) if df is not None else None
+        if path:
+            remove(df.sparkSession, path)
+            df._kept_at = None
 
 
 def release(spark: SparkSession) -> None:

@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sitegraph.session import materialize
+from sitegraph.session import discard, materialize
 
 
 def _step(e: DataFrame, both: bool) -> DataFrame:
@@ -33,7 +33,8 @@ def components(edges: DataFrame, name: str = "components", limit: int = 60) -> D
     e = materialize(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), name)
     mark = None
     for _ in range(limit):
-        e = materialize(_step(_step(e, True), False), name)
+        last, e = e, materialize(_step(_step(e, True), False), name)
+        discard(last)
         r = e.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         now = (r[0], r[1])
         if now == mark:

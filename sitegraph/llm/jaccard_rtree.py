@@ -5,8 +5,8 @@ points, and an R-tree over the points finds the pairs whose overlap bound suffic
 
 1. **Sets.** Texts with the same shingle set form one class (keyed by the set's hash), so exact copies never multiply.
 2. **Routing.** If J(A, B) >= t, A and B differ in at most d = (|A|+|B|)(1-t)/(1+t) shingles. With d+1 groups one group is the same
-   in both (pigeonhole), so its content hash is a key they share. Sets are grouped by size class; a set near the upper
-   end of its class also takes the keys of the next. Some groups to spare make up for empty ones; a set with more empty groups than
+   in both (pigeonhole), so its content hash is a key they share. Sets are grouped by size class; a set also takes the keys of
+   every larger class in which a set linked to it may lie. Some groups to spare make up for empty ones; a set with more empty groups than
    that adds the keys of a second hashing (third, ...), so shared emptiness is never the only thing in common.
 3. **Pivots.** In each of a few rounds every key draws one member as its pivot (an aggregation with map-side combining: a key that
    holds a third of all rows costs a row a task). Members of other components are linked to it if the bound and the
@@ -28,19 +28,18 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sitegraph.llm import arrowtext as A
+from sitegraph.llm.common import bitmap, bits_for, in_bitmap, spot_of
 from sitegraph.llm.components import components
-from sitegraph.session import materialize, release
+from sitegraph.session import discard, materialize, release
 
 DIMS = 128
 CLASS_RATIO = 1.5
 BLOCK = 1024
 SEEDS = 6
-#: Size of the bitmap that keeps keys of one class out of the second routing pass (8 MB, whatever the input).
-KEY_BITS = 1 << 26
 _EMPTY = -(2**63)
 
 
@@ -145,7 +144,7 @@ def _describe(docs: DataFrame, k: int) -> DataFrame:
 
 
 def _remember(seen: set[int], c: int) -> None:
-    if len(seen) > 2_000_000:
+    if len(seen) > 500_000:
         seen.clear()  # bounds a task's memory; a class may then come twice
     seen.add(c)
 
@@ -159,6 +158,7 @@ def _routing(docs: DataFrame, k: int, num: int, den: int, bits: np.ndarray | Non
     def run(batches):
         seen: set[int] = set()
         bit = shared.value
+        low = len(bit) * 8 - 1 if bit is not None else 0
         for b in batches:
             cids, keys, held = [], [], 0
 
@@ -173,13 +173,13 @@ def _routing(docs: DataFrame, k: int, num: int, den: int, bits: np.ndarray | Non
                     continue
                 _remember(seen, c)
                 x = int(np.searchsorted(CLASSES, len(s), "right")) - 1
-                own = _keys(s, x, num, den)
-                if len(s) * den >= int(CLASSES[x + 1]) * num:
-                    own = np.concatenate((own, _keys(s, x + 1, num, den)))
-                own = own.view(np.int64)
+                own = [_keys(s, x, num, den)]
+                while len(s) * den >= int(CLASSES[x + 1]) * num:  # a linked set may be so large
+                    x += 1
+                    own.append(_keys(s, x, num, den))
+                own = np.concatenate(own).view(np.int64)
                 if bit is not None:
-                    p = own & (KEY_BITS - 1)
-                    own = own[((bit[p >> 3] >> (p & 7).astype(np.uint8)) & 1).astype(bool)]
+                    own = own[in_bitmap(bit, own & low)]
                 if len(own):
                     cids.append(c), keys.append(own)
                     held += len(own)
@@ -192,16 +192,6 @@ def _routing(docs: DataFrame, k: int, num: int, den: int, bits: np.ndarray | Non
     return docs.select("text").mapInArrow(run, "cid long, key long")
 
 
-def _bitmap(positions: DataFrame, bits: int) -> np.ndarray:
-    """A bitmap of fixed size over a column ``p`` of positions, built by aggregation."""
-    bm = positions.groupBy(F.expr("bitmap_bucket_number(p)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(p))").alias("bm")).collect()
-    full = np.zeros(bits // 8 + 8192, np.uint8)
-    for r in bm:
-        got = np.frombuffer(bytes(r["bm"]), np.uint8)
-        full[r["bucket"] * 4096 : r["bucket"] * 4096 + len(got)] |= got
-    return full
-
-
 def _pack(counts: np.ndarray) -> bytes:
     """A point as bytes: a byte a count where all fit, else four."""
     return counts.astype(np.uint8 if counts.max() < 256 else np.uint32).tobytes()
@@ -336,10 +326,10 @@ def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int, namel
     none of its rows has one). ``nameless``: there are such rows; their sets are found by the class, not by the id."""
     spark = docs.sparkSession
     want = need.join(reps, "cid").select("cid", "rep")
-    # a bitmap of fixed size (2**23 bits) keeps the other texts out before anything is shuffled; at worst it lets all pass
-    bits = 1 << 23
-    full = _bitmap(want.filter("rep is not null").select(F.pmod(F.xxhash64("rep"), F.lit(bits)).alias("p")), bits)
-    alone = _key_bitmap(want.filter("rep is null").select(F.col("cid").bitwiseAND(F.lit(KEY_BITS - 1)).alias("p"))) if nameless else None
+    # bitmaps of bounded size keep the other texts out before anything is shuffled; at worst they let all pass
+    bits = bits_for(want.count())
+    full = bitmap(want.filter("rep is not null").select(spot_of("rep", bits).alias("p")), bits)
+    alone = bitmap(want.filter("rep is null").select(F.col("cid").bitwiseAND(F.lit(bits - 1)).alias("p")), bits) if nameless else None
     shared = spark.sparkContext.broadcast((full, alone))
 
     def run(batches):
@@ -347,7 +337,7 @@ def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int, namel
         seen: set[int] = set()
         for b in batches:
             p = b.column("p").to_numpy()
-            hit = np.flatnonzero((p < 0) | ((bit[np.maximum(p, 0) >> 3] >> (p & 7).astype(np.uint8)) & 1))
+            hit = np.flatnonzero((p < 0) | in_bitmap(bit, np.maximum(p, 0)))
             if not len(hit):
                 continue
             sub = b.take(pa.array(hit))
@@ -355,7 +345,7 @@ def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int, namel
             for j, (_, s) in enumerate(_sets(sub.column("text"), k)):
                 c = _set_id(s) if len(s) else None
                 if p[hit[j]] < 0:  # a row without an id: once a task, if its class has no other
-                    at = (c or 0) & (KEY_BITS - 1)
+                    at = (c or 0) & (bits - 1)
                     if c is None or c in seen or not by_class[at >> 3] >> (at & 7) & 1:
                         continue
                     _remember(seen, c)
@@ -368,8 +358,7 @@ def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int, namel
             sub = sub.take(pa.array(took))
             yield pa.RecordBatch.from_arrays([pa.array(cid, pa.int64()), sub.column("doc_id"), pa.ListArray.from_arrays(pa.array(ptr, pa.int32()), pa.array(np.concatenate(sets)))], ["cid", "doc_id", "s"])
 
-    spot = _bit_index(F.pmod(F.xxhash64("doc_id"), F.lit(bits)))
-    texts = (docs if nameless else docs.filter("doc_id is not null")).select("doc_id", "text", F.when(F.col("doc_id").isNull(), F.lit(-1)).otherwise(spot).cast("long").alias("p"))
+    texts = (docs if nameless else docs.filter("doc_id is not null")).select("doc_id", "text", spot_of("doc_id", bits).alias("p"))
     sets = texts.mapInArrow(run, "cid long, doc_id long, s array<long>")
     named = reps.join(need, "cid", "left_semi").select(F.col("cid").alias("c"), "rep")
     return sets.join(named, (F.col("cid") == F.col("c")) & F.col("doc_id").eqNullSafe(F.col("rep"))).dropDuplicates(["cid"]).select("cid", "s")
@@ -382,31 +371,6 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
     return j.filter((num + den) * F.col("i").cast("long") >= num * (F.size("sa") + F.size("sb")).cast("long")).select(*pairs.columns)
 
 
-def _key_bitmap(positions: DataFrame) -> np.ndarray:
-    """Bitmap of the low bits of keys, laid out by plain position."""
-    byte = positions.select((F.col("p") / 8).cast("long").alias("byte"), F.call_function("shiftleft", F.lit(1), (F.col("p") % 8).cast("int")).alias("v"))
-    page = byte.groupBy("byte").agg(F.bit_or("v").alias("v")).groupBy((F.col("byte") / 4096).cast("long").alias("page")).agg(F.collect_list(F.struct((F.col("byte") % 4096).cast("int").alias("at"), "v")).alias("bytes"))
-
-    def pack(batches):
-        for b in batches:
-            out = []
-            for row in b.column("bytes").to_pylist():  # at most 4096 bytes a page
-                z = np.zeros(4096, np.uint8)
-                z[[x["at"] for x in row]] = [x["v"] for x in row]
-                out.append(z.tobytes())
-            yield pa.RecordBatch.from_arrays([b.column("page"), pa.array(out)], ["page", "z"])
-
-    full = np.zeros(KEY_BITS // 8, np.uint8)
-    for r in page.mapInArrow(pack, "page long, z binary").collect():  # KEY_BITS / 8 bytes at most
-        full[r["page"] * 4096 : (r["page"] + 1) * 4096] = np.frombuffer(bytes(r["z"]), np.uint8)
-    return full
-
-
-def _bit_index(p: Column) -> Column:
-    """Index in the concatenated bitmaps of the position ``p``."""
-    return (F.call_function("bitmap_bucket_number", p) * 32768 + F.call_function("bitmap_bit_position", p)).cast("long")
-
-
 def _bounded(pairs: DataFrame, points: DataFrame, num: int, den: int) -> DataFrame:
     """The rows of ``pairs`` (a, b, ca, cb) whose points allow a link."""
 
@@ -436,6 +400,7 @@ def _blocks(lab: DataFrame) -> DataFrame:
     Members of the largest component need no search among themselves: they lie in blocks of BLOCK rows that the others meet."""
     per = lab.groupBy("key", "comp").agg(F.count("*").alias("m"))
     per = per.groupBy("key").agg(F.max_by("comp", F.struct("m", "comp")).alias("major"), F.max("m").alias("mm"), F.sum("m").alias("total")).filter("total > mm")
+    per = materialize(per, "jaccard-open")
     mixed = lab.join(per, "key").withColumn("out", F.col("comp") != F.col("major"))
     mixed = mixed.withColumn("ko", F.ceil((F.col("total") - F.col("mm")) / BLOCK).cast("int")).withColumn("km", F.ceil(F.col("mm") / BLOCK).cast("int"))
     own = F.pmod(F.xxhash64("cid", F.lit(17)), F.col("ko")).cast("int")
@@ -453,49 +418,71 @@ def _blocks(lab: DataFrame) -> DataFrame:
     return mixed.select("key", "cid", "comp", F.explode(spots).alias("s")).select("key", "s.blk", "s.side", "cid", "comp")
 
 
-def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int = 3) -> DataFrame:
-    """doc_id, n_shingles, component_id: components of the links J >= num / den on ``k``-word shingles."""
+def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int = 3, scratch: list[DataFrame] | None = None) -> DataFrame:
+    """doc_id, n_shingles, component_id: components of the links J >= num / den on ``k``-word shingles.
+
+    The result reads written tables; they are appended to ``scratch`` for a caller who deletes them once it is written itself."""
     spark = docs.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     described = materialize(_describe(docs, k), "jaccard-classes")
     d = described.select("doc_id", "n", "cid")
-    reps = d.filter("cid is not null").groupBy("cid").agg(F.min("doc_id").alias("rep"))
+    reps = materialize(d.filter("cid is not null").groupBy("cid").agg(F.min("doc_id").alias("rep")), "jaccard-reps")
+    nameless = not d.filter("cid is not null and doc_id is null").isEmpty()
     # keys that come twice (of several classes, or of one class from several tasks): only a count of each key is kept
     several = materialize(_routing(docs, k, num, den).groupBy("key").agg(F.count("*").alias("c")).filter("c > 1").select("key"), "jaccard-several")
-    low = F.col("key").bitwiseAND(F.lit(KEY_BITS - 1))
-    bits = _key_bitmap(several.select(low.alias("p")))
-    keyed = _routing(docs, k, num, den, bits)
+    release(spark)  # the counts' shuffle files
+    bits = bits_for(several.count())
+    keyed = _routing(docs, k, num, den, bitmap(several.select(F.col("key").bitwiseAND(F.lit(bits - 1)).alias("p")), bits))
     lab = materialize(keyed.join(several, "key").distinct().withColumn("comp", F.col("cid")), "jaccard-members")
-    ids = lab.select("cid").distinct()
+    discard(several)
     points = described.filter("point is not null").select("cid", "n", "point").dropDuplicates(["cid"])
-    points = materialize(points.join(ids, "cid", "left_semi"), "jaccard-points")
-    sets = materialize(_class_sets(docs, ids, reps, k, not d.filter("cid is not null and doc_id is null").isEmpty()), "jaccard-sets")
+    points = materialize(points.join(lab.select("cid").distinct(), "cid", "left_semi"), "jaccard-points")
+    release(spark)
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        """The rows of ``pairs`` (a, b, ...) that are links; only the sets of classes in them are read."""
+        need = materialize(pairs.select(F.explode(F.array("a", "b")).alias("cid")).distinct(), "jaccard-needed")
+        sets = materialize(_class_sets(docs, need, reps, k, nameless), "jaccard-sets")
+        out = materialize(_verified(pairs, sets, num, den), "jaccard-links")
+        discard(need, sets)
+        release(spark)
+        return out
+
     united = []  # links between classes that led to a union
+    first = 0
     for r in range(rounds):
         low = F.min_by(F.struct("cid", "comp"), F.xxhash64("cid", F.lit(r)))
         pivot = lab.groupBy("key").agg(low.alias("p"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("key", F.col("p.cid").alias("b"), F.col("p.comp").alias("cb"))
+        pivot = materialize(pivot, "jaccard-pivots")  # a table of its own: the join below may then split a hot key's members
         # a key whose members are in one component has nothing left to find and goes
         lab_p = lab.join(pivot, "key")
         pairs = lab_p.filter(F.col("comp") != F.col("cb")).select(F.col("cid").alias("a"), "b", F.col("comp").alias("ca"), "cb").distinct()
-        found = materialize(_verified(_bounded(pairs, points, num, den), sets, num, den), "jaccard-links")
-        if found.isEmpty():
-            break
-        united.append(found.select("a", "b"))
-        lab = materialize(_relabel(lab_p.select("key", "cid", "comp"), found), "jaccard-members")
-        pivot = lab_p = pairs = found = None
+        pairs = materialize(_bounded(pairs, points, num, den), "jaccard-pairs")
+        found = verified(pairs)
+        united.append(found)
+        n = found.count()
+        new = materialize(_relabel(lab_p.select("key", "cid", "comp"), found) if n else lab_p.select("key", "cid", "comp"), "jaccard-members")
+        discard(lab, pivot, pairs)
+        lab, first = new, first or n
+        pivot = lab_p = pairs = None
         release(spark)
+        if n * 20 <= first:  # pivots bring little more; the search below finds the rest
+            break
     rows = _blocks(lab).join(points, "cid").select("key", "blk", "side", "cid", "comp", "n", "point")
     rows = rows.repartition(parts, "key", "blk").sortWithinPartitions("key", "blk")
     more = materialize(_search_keys(rows, num, den).distinct(), "jaccard-candidates")
-    united.append(_verified(more, sets, num, den))
-    links = united[0]
-    for u in united[1:]:
-        links = links.unionByName(u)
+    links = verified(more)
+    for u in united:
+        links = links.unionByName(u.select("a", "b"))
     final = components(links, "jaccard-cc")
+    discard(lab, points, more, *united)
+    release(spark)
 
     comp_of = reps.join(final.withColumnRenamed("id", "cid"), "cid", "left").withColumn("comp", F.coalesce("comp", "cid"))
     name = comp_of.groupBy("comp").agg(F.min("rep").alias("component_id"))
     comp_of = comp_of.select("cid", "comp").join(name, "comp").select("cid", "component_id")
     linked = d.filter("cid is not null").join(comp_of, "cid", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
     alone = d.filter("cid is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
+    if scratch is not None:
+        scratch += [described, reps]
     return linked.unionByName(alone)

@@ -2,7 +2,7 @@
 
 The matrix is a DataFrame with a row per passage (``idx`` array<int>, ``val`` array<float>). Subspace
 iteration on the Gram matrix: a ``buckets x rank`` basis is sent out, every task returns its part
-of ``A^T (A Q)`` in blocks of rows, blocks are summed by key, and the small result is
+of ``A^T (A Q)`` in blocks of rows, blocks are summed in a tree, and the small result is
 orthonormalised on the driver. What travels is ``buckets * rank`` numbers a task, whatever
 the number of passages."""
 
@@ -14,6 +14,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 BLOCK = 2048
+#: Partial sums that one task adds up.
+FAN = 64
 
 
 def sparse_dot(idx: np.ndarray, val: np.ndarray, ptr: np.ndarray, q: np.ndarray) -> np.ndarray:
@@ -59,14 +61,24 @@ def gram_step(matrix: DataFrame, q: np.ndarray) -> np.ndarray:
                 cut = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1])))
                 z[own[cut]] += np.add.reduceat(y[row[o]] * val[o, None], cut, axis=0)
         if any_:
+            from pyspark import TaskContext
+
+            at = TaskContext.get().partitionId() // FAN
             for b in range(0, q.shape[0], BLOCK):
-                yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([z[b : b + BLOCK].astype(np.float32).tobytes()])], ["block", "z"])
+                yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([b], pa.int32()), pa.array([z[b : b + BLOCK].astype(np.float64).tobytes()])], ["part", "block", "z"])
 
-    def add(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        total = sum(np.frombuffer(x, np.float32).astype(np.float64) for x in pdf["z"])
-        return pd.DataFrame({"block": [key[0]], "z": [total.astype(np.float64).tobytes()]})
+    def add(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        total = sum(np.frombuffer(x, np.float64) for x in pdf["z"])
+        return pd.DataFrame({"part": [key[0] // FAN], "block": [key[1]], "z": [total.tobytes()]})
 
-    got = matrix.select("idx", "val").mapInArrow(part, "block int, z binary").groupBy("block").applyInPandas(add, "block int, z binary").collect()
+    sums = matrix.select("idx", "val").mapInArrow(part, "part int, block int, z binary")
+    left = matrix.rdd.getNumPartitions()
+    while True:  # no sum has more than FAN parts, however many tasks there are
+        sums = sums.groupBy("part", "block").applyInPandas(add, "part int, block int, z binary")
+        left = -(-left // FAN)
+        if left == 1:
+            break
+    got = sums.collect()
     out = np.zeros((buckets, rank))
     for r in got:
         z = np.frombuffer(r["z"], np.float64).reshape(-1, rank)

@@ -10,10 +10,11 @@
 3. ``sample`` turns rates into copies: the whole part, plus one more by a hash of the id with the rest as its chance.
 
 A gradient step is scaled by the inverse of the Gram matrix (D x D) of the documents whose rates are not at a bound, summed in the
-same aggregation; usually under 10 steps reach a relative miss of ``tolerance``.
+same aggregation; usually under 10 steps reach a relative miss of ``tolerance``. Steps end there, or where ``patience`` of them in
+a row bring nothing (targets that cannot be met); every row carries the largest relative miss (``missed``).
 
 Defined results: null or empty text: no words, posterior = the domains' shares in the labels, rate 1, no effect on totals; targets for a
-domain without any tokens cannot be met; ``mix`` warns of targets missed by over 1 %, with the totals (so also where ``cap`` binds); repeated rows are documents of their own;
+domain without any tokens cannot be met; ``mix`` warns of targets missed by over 1 %, with the totals (so also where a ``cap`` binds); repeated rows are documents of their own;
 empty table: no rows; an empty labelled table raises ValueError."""
 
 from __future__ import annotations
@@ -105,20 +106,25 @@ def _rate(history: list[list[float]], cap: float, unit: float) -> Column:
     return F.aggregate(steps, F.lit(1.0), step)
 
 
-def fit_rates(members: DataFrame, targets: list[float], cap: float = 8.0, steps: int = 24, tolerance: float = 1e-3) -> tuple[list[list[float]], float, list[float]]:
+def fit_rates(members: DataFrame, targets: list[float], cap: float = math.inf, tolerance: float = 1e-3, patience: int = 8) -> tuple[list[list[float]], float, list[float]]:
     """Step vectors for ``_rate``, its unit, and the totals that the rates give. ``members`` should be materialised."""
     k = len(targets)
     pairs = [(i, j) for i in range(k) for j in range(i, k)]
     unit = float(members.agg(F.sum("n_tokens")).first()[0] or 1)
     history: list[list[float]] = []
+    best, kept, since = math.inf, ([], []), 0
     while True:
         r = members.select(_rate(history, cap, unit).alias("r"), "n_tokens", "post")
         free = ((F.col("r") > 0) & (F.col("r") < cap)).cast("double")
         row = r.agg(*[F.sum(F.col("r") * _a(i)).alias(f"t{i}") for i in range(k)], *[F.sum(free * _a(i) * _a(j)).alias(f"g{i}_{j}") for i, j in pairs]).first()
         got = [float(row[f"t{i}"] or 0) for i in range(k)]
+        worst = relative_miss(got, targets)
+        since = 0 if worst < 0.99 * best else since + 1
+        if worst < best:
+            best, kept = worst, (list(history), got)
+        if worst <= tolerance or since >= patience:
+            return kept[0], unit, kept[1]
         miss = [g - t for g, t in zip(got, targets, strict=True)]
-        if len(history) == steps or max(abs(x) / max(1.0, t) for x, t in zip(miss, targets, strict=True)) <= tolerance:
-            return history, unit, got
         h = np.zeros((k, k))
         for i, j in pairs:
             h[i, j] = h[j, i] = float(row[f"g{i}_{j}"] or 0) / unit
@@ -126,17 +132,19 @@ def fit_rates(members: DataFrame, targets: list[float], cap: float = 8.0, steps:
         history.append(np.linalg.solve(h + ridge * np.eye(k), np.array(miss)).tolist())
 
 
-def mix(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], budget: float | None = None, keep: list[str] | None = None, learn_rows: int = 4000, cap: float | None = 8.0) -> DataFrame:
-    """``keep`` columns, n_tokens, post, rate and copies for every document.
+def relative_miss(got: list[float], targets: list[float]) -> float:
+    return max(abs(g - t) / max(1.0, t) for g, t in zip(got, targets, strict=True))
+
+
+def mix(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], budget: float | None = None, keep: list[str] | None = None, learn_rows: int = 4000, cap: float | None = None) -> DataFrame:
+    """``keep`` columns, n_tokens, post, rate, copies and missed (the largest relative miss of a target) for every document.
 
     ``weights``: target share of each domain in the mixture (normalised over the domains that the labels have);
-    ``budget``: tokens of the mixture, by default as many as the documents have; ``cap``: highest rate, None for no limit."""
+    ``budget``: tokens of the mixture, by default as many as the documents have; ``cap``: highest rate, by default no limit."""
     cap = math.inf if cap is None else cap
     keep = keep or ["doc_id"]
     model = learn(docs, labelled, learn_rows)
-    ids = [c for c in keep if c != "text"]
-    members = materialize(memberships(docs, model, ids), "mix-members") if "text" not in keep else None
-    full = materialize(memberships(docs, model, keep), "mix-members") if members is None else members
+    full = materialize(memberships(docs, model, keep), "mix-members")
     slim = full.select("n_tokens", "post")
     total = float(slim.agg(F.sum("n_tokens")).first()[0] or 0)
     w = [max(0.0, weights.get(d, 0.0)) for d in model[0]]
@@ -145,8 +153,8 @@ def mix(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], budget:
     history, unit, got = fit_rates(slim, targets, cap)
     missed = [f"{d}: {g:.0f} of {t:.0f}" for d, g, t in zip(model[0], got, targets, strict=True) if abs(g - t) > 0.01 * max(1.0, t)]
     if missed:
-        warnings.warn(f"mixture targets missed (tokens, expected of target; rates up to {cap}): {', '.join(missed)}", stacklevel=2)
-    out = full.withColumn("rate", _rate(history, cap, unit))
+        warnings.warn(f"mixture targets missed (tokens, expected of target; highest rate {cap}): {', '.join(missed)}", stacklevel=2)
+    out = full.withColumn("rate", _rate(history, cap, unit)).withColumn("missed", F.lit(round(relative_miss(got, targets), 6)))
     return out.withColumn("copies", copies(F.col("rate"), F.col("doc_id")))
 
 

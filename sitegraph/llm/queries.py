@@ -18,7 +18,7 @@ def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     m = mixing.mix(table(spark, sf_dir, "documents"), mixing.domain_labels(table(spark, sf_dir, "labels")), mixing.TARGETS)
-    return m.select("doc_id", "n_tokens", "post", F.round("rate", 6).alias("rate"), "copies")
+    return m.select("doc_id", "n_tokens", "post", F.round("rate", 6).alias("rate"), "copies", "missed")
 
 
 def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -58,7 +58,7 @@ def op9_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     ship(spark)
     a = pii_crf.annotate(table(spark, sf_dir, "documents"))
-    return a.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(F.encode("base", "utf-8"), 256).alias("base_sha256"), "spans")
+    return a.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", "n_spans", F.sha2(F.encode("base", "utf-8"), 256).alias("base_sha256"), "spans")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

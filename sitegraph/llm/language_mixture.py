@@ -15,6 +15,7 @@ extra columns are ignored. Memory is bounded by the slice size or the longest te
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sitegraph.llm import arrowtext as A
-from sitegraph.llm.common import bounded_sample, crc_mod
+from sitegraph.llm.common import crc_mod
 
 BUCKETS = 1 << 14
 #: Letters of ASCII to lower case, all other ASCII to blank, bytes of multi-byte characters unchanged.
@@ -64,9 +65,24 @@ def _has_letter(raw: np.ndarray) -> bool:
     return bool((raw >= 128).any()) and any(map(str.isalpha, raw.tobytes().decode("utf-8", "replace")))
 
 
+def fair_shares(counts: dict[str, int], rows: int) -> dict[str, int]:
+    """Of each language's rows, how many in a million to learn from: all of the rare ones, equal numbers of the others."""
+    left, out = rows, {}
+    for k, (lang, n) in enumerate(sorted(counts.items(), key=lambda x: (x[1], x[0]))):
+        take = min(n, left / (len(counts) - k))
+        out[lang] = math.ceil(take / n * 1_000_000)
+        left -= take
+    return out
+
+
 def fit(documents: DataFrame, learn_rows: int = 20_000, penalty: float = 6.0) -> Model:
-    """Learn from about ``learn_rows`` rows whose language is known (all if there are fewer)."""
-    rows = bounded_sample(documents.filter("lang is not null and text is not null and doc_id is not null").select("doc_id", "text", "lang"), "doc_id", learn_rows)
+    """Learn from about ``learn_rows`` rows whose language is known (all if there are fewer), as many of each language where they have
+    them, so a rare one is learned too. The languages of a corpus are some hundreds; the model has a column for each."""
+    rows = documents.filter("lang is not null and text is not null and doc_id is not null").select("doc_id", "text", "lang")
+    share = fair_shares({r["lang"]: r["count"] for r in rows.groupBy("lang").count().collect()}, learn_rows)
+    if share:
+        cut = F.create_map(*[F.lit(x) for pair in share.items() for x in pair])
+        rows = rows.filter(F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(1_000_000)) < cut[F.col("lang")])
 
     def count(batches):
         total: dict[str, np.ndarray] = {}
@@ -85,6 +101,8 @@ def fit(documents: DataFrame, learn_rows: int = 20_000, penalty: float = 6.0) ->
 
     got = rows.mapInArrow(count, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toPandas()
     langs = sorted(set(got["lang"]))
+    if not langs:
+        return Model([], np.zeros(0), np.zeros((BUCKETS, 0)), penalty)
     c, docs = np.zeros((BUCKETS, len(langs))), np.zeros(len(langs))
     for k, lang in enumerate(langs):
         own = got[got["lang"] == lang]

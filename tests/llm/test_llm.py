@@ -182,7 +182,7 @@ def components_brute(rows, k, num, den):
     return {d: (len(sets[i]), ids[find(i)]) for i, (d, _) in enumerate(rows) if d is not None}
 
 
-@pytest.mark.parametrize("k,num,den", [(3, 90, 100), (5, 80, 100)])
+@pytest.mark.parametrize("k,num,den", [(3, 90, 100), (5, 80, 100), (3, 50, 100)])
 def test_jaccard(spark, odd, none, k, num, den):
     r = np.random.default_rng(1)
     vocab = [f"w{i}" for i in range(400)]
@@ -197,6 +197,7 @@ def test_jaccard(spark, odd, none, k, num, den):
             n += 1
             rows.append((n, (" " if edits % 2 else "\n").join(w).upper() if edits == 1 else " ".join(w)))
     rows += [(1000 + i, x) for i, x in enumerate([None, "", "  "])]
+    rows += [(900, " ".join(f"v{i}" for i in range(7))), (901, " ".join(f"v{i}" for i in range(12)))]  # 5 of 10 shingles of three words
     d = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
     got = {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in jaccard_rtree.link(d, k, num, den).collect()}
     assert got == components_brute(rows, k, num, den)
@@ -312,6 +313,79 @@ def test_decontaminate(spark, corpus, odd, none):
     assert decontaminate.contaminated(none, bench).count() == 0
     assert decontaminate.contaminated(corpus.limit(5), bench.limit(0)).count() == 0
     assert decontaminate.lcs_length(np.array([1, 2, 3, 4]), np.array([2, 9, 4, 1])) == 2
+    # item by item in blocks, and rows kept or dropped one by one whatever their ids
+    some = d.filter("doc_id >= 10000").unionByName(corpus.select("doc_id", "text").limit(30))
+    assert {tuple(r)[:2] for r in decontaminate.contaminated(some, bench, block=20).collect()} == {tuple(r)[:2] for r in decontaminate.contaminated(some, bench).collect()}
+    first = rows[0][1]
+    extra = spark.createDataFrame([(None, first, "x"), (5, first, "y"), (5, "a clean text of a few words", "z")], "doc_id long, text string, point string")
+    assert [r["point"] for r in decontaminate.clean(extra, bench).collect()] == ["z"]
+    assert decontaminate.contaminated(extra.withColumn("item_id", F.lit("clash")), bench).count() == 2 * decontaminate.contaminated(extra.limit(1), bench).count() > 0
+    long_item = " ".join(x["text"] for x in items)
+    odd_items = spark.createDataFrame([(None, first), (1, first), (1, first), (2, None), (3, ""), (4, long_item)], "item_id long, text string")
+    got = decontaminate.contaminated(spark.createDataFrame([(1, first), (2, "some words " + long_item)], "doc_id long, text string"), odd_items).collect()
+    assert sorted(str(r["item_id"]) for r in got if r["doc_id"] == 1) == ["1", "1", "None"]
+    assert 4 in {r["item_id"] for r in got if r["doc_id"] == 2}
+
+
+def stretch_brute(item, answer, text, idf, answer_part=0.4):
+    """Longest common subsequence over every stretch that begins at a word of the item, none passed over."""
+    width, best = int(np.ceil(decontaminate.SPREAD * len(item))), 0
+    for k in np.flatnonzero(np.isin(text, item)):
+        w = text[k : k + width]
+        table = np.zeros((len(item) + 1, len(w) + 1), int)
+        for i, x in enumerate(item):
+            for j, y in enumerate(w):
+                table[i + 1, j + 1] = table[i, j] + 1 if x == y else max(table[i, j + 1], table[i + 1, j])
+        n = table[-1, -1]
+        if n >= np.ceil(decontaminate.LCS * len(item) - 1e-9) and np.isin(answer, w).mean() >= answer_part and decontaminate.shared_weight(item, w, idf) >= decontaminate.WEIGHT:
+            best = max(best, n)
+    return best / len(item) or None
+
+
+def test_every_stretch_is_checked():
+    r = np.random.default_rng(4)
+    u = lambda xs: (np.array(xs, np.uint64) * np.uint64(0x9E3779B97F4A7C15)).astype(np.uint64)
+    idf = np.ones(decontaminate.BUCKETS, np.float32)
+    item = u(range(1, 21))
+    hidden = np.concatenate((item[::-1], u([90, 91]), item[:13]))  # the words reversed are denser, but out of order
+    got = decontaminate.check(item, item[:5], hidden, 0, len(hidden), idf)
+    assert got and got[0] == pytest.approx(stretch_brute(item, item[:5], hidden, idf))
+    found = 0
+    for _ in range(60):
+        text = u(r.integers(1, 30, 60))
+        keep = item[np.sort(r.permutation(20)[: int(r.integers(9, 18))])]
+        at = int(r.integers(0, 40))
+        text = np.concatenate((text[:at], keep, text[at:]))
+        got, want = decontaminate.check(item, item[:5], text, 0, len(text), idf), stretch_brute(item, item[:5], text, idf)
+        assert (got and got[0]) == (pytest.approx(want) if want else None)
+        found += want is not None
+    assert 10 < found < 60
+
+
+def test_decontaminate_recall(spark, corpus):
+    """Paraphrases: a part of an item's words stays, the others are swapped for words of the corpus; against the check on all pairs."""
+    bench = spark.read.parquet(f"{SF}/benchmark.parquet")
+    r = np.random.default_rng(6)
+    vocab = [w for d in corpus.limit(40).collect() for w in (d["text"] or "").split()][:4000]
+    items = bench.orderBy("item_id").limit(30).collect()
+    rows = []
+    for share in (0.9, 0.75, 0.66):
+        for k, i in enumerate(items):
+            w = i["text"].split()
+            w = [x if r.random() < share else str(r.choice(vocab)) for x in w]
+            rows.append((len(rows), " ".join([*r.choice(vocab, 60), *w, *r.choice(vocab, 60)])))
+    d = corpus.select("doc_id", "text").filter("doc_id % 4 = 0").unionByName(spark.createDataFrame([(1_000_000 + i, t) for i, t in rows], "doc_id long, text string"))
+    idf, basis = decontaminate.fit_basis(d, bench)
+    space = decontaminate.place_items(bench, idf, basis)
+    hit = {(x["doc_id"], x["item_id"]) for x in decontaminate.search(d, space).collect()}
+    want = set()
+    for i, t in rows:
+        words = decontaminate._words_of(t)
+        for iid, item, ans in space.items:
+            if decontaminate.check(item, ans, words, 0, len(words), idf):
+                want.add((1_000_000 + i, iid))
+    assert len(want) >= 50 and len(want & hit) >= 0.9 * len(want)
+    assert {h for h in hit if h[0] >= 1_000_000} <= want
 
 
 def test_mixing(spark, corpus, odd):
@@ -322,7 +396,7 @@ def test_mixing(spark, corpus, odd):
     got = mixing.achieved(m, domains).first()
     for d, share in (("clean", 0.84), ("low", 0.1), ("toxic", 0.06)):
         assert got[f"tokens_{d}"] == pytest.approx(share * total, rel=0.05)
-    assert m.filter("rate < 0 or rate > 8").count() == 0 and m.count() == corpus.count()
+    assert m.filter("rate < 0 or missed > 0.001").count() == 0 and m.count() == corpus.count()
     model = mixing.learn(corpus, lab)
     o = mixing.memberships(odd, model, ["doc_id"]).collect()
     assert len(o) == 11 and all(abs(sum(r["post"]) - 1) < 1e-4 for r in o)
@@ -330,13 +404,50 @@ def test_mixing(spark, corpus, odd):
         mixing.learn(corpus, lab.limit(0))
 
 
+def test_mixing_brute_force(spark, corpus, odd, none):
+    """Posteriors and rates against plain loops over the same weights; the least-squares optimum is reached."""
+    from xxhash import xxh64_intdigest
+
+    lab = mixing.domain_labels(spark.read.parquet(f"{SF}/labels.parquet"))
+    domains, share, logp = model = mixing.learn(corpus, lab)
+    d = corpus.select("doc_id", "text").unionByName(odd.select("doc_id", "text"))
+    got = mixing.memberships(d.withColumn("post", F.lit("clash")).withColumn("n_tokens", F.lit(-1)), model, ["doc_id"]).collect()
+    assert sorted(r["n_tokens"] for r in got)[-1] == 60_000 and len(got) == d.count()
+    texts = {r["doc_id"]: r["text"] for r in corpus.filter("doc_id % 7 = 0").collect()}
+    for r in got:
+        if r["doc_id"] not in texts or r["doc_id"] < 20:
+            continue
+        w = [x for x in re.split(r"[\W_]+", (texts[r["doc_id"]] or "").lower()) if x]
+        signed = lambda h: h - (1 << 64) if h >> 63 else h
+        f = [signed(xxh64_intdigest(x.encode(), 42)) % mixing.FEATURES for x in w]
+        s = np.log(share) + min(1.0, mixing.EVIDENCE / max(1, len(w))) * np.array([sum(logp[k][x] for x in f) for k in range(len(domains))])
+        p = np.exp(s - s.max()) / np.exp(s - s.max()).sum()
+        if r["n_tokens"] == len(w):  # words are the same runs of letters and digits
+            assert np.allclose(r["post"], p, atol=2e-3)
+    members = materialize(mixing.memberships(corpus, model, ["doc_id"]), "mix-brute")
+    rows = members.collect()
+    a = np.array([[r["n_tokens"] * x for x in r["post"]] for r in rows])
+    targets = (a.sum() * np.array([0.8, 0.15, 0.05])).tolist()
+    history, unit, totals = mixing.fit_rates(members.select("n_tokens", "post"), targets)
+    rate = np.ones(len(a))
+    for g in history:
+        rate = np.maximum(0, rate - a @ np.array(g) / unit)
+    assert np.allclose(rate @ a, totals, rtol=1e-6) and np.allclose(totals, targets, rtol=2e-3)
+    out = {r["doc_id"]: r["rate"] for r in members.withColumn("rate", mixing._rate(history, float("inf"), unit)).collect()}
+    assert np.allclose([out[r["doc_id"]] for r in rows], rate, atol=1e-9)
+    o = mixing.mix(d, lab, mixing.TARGETS).filter("n_tokens = 0").collect()
+    assert len(o) == 3 and all(r["rate"] == 1.0 for r in o)
+    assert mixing.mix(none, spark.createDataFrame([(1, "clean")], "doc_id long, domain string"), mixing.TARGETS).count() == 0
+
+
 def test_mixing_cap_is_told(spark):
     rows = [(i, "red green blue red green" if i < 30 else "salt pepper thyme salt basil", "rare" if i < 30 else "usual") for i in range(600)]
     d = spark.createDataFrame(rows, "doc_id long, text string, domain string")
     half = {"rare": 0.5, "usual": 0.5}  # ten times the share of the rare domain
     with pytest.warns(UserWarning, match="rare"):
-        mixing.mix(d, d.select("doc_id", "domain"), half)
-    got = mixing.achieved(mixing.mix(d, d.select("doc_id", "domain"), half, cap=None), ["rare", "usual"]).first()
+        capped = mixing.mix(d, d.select("doc_id", "domain"), half, cap=8.0)
+    assert capped.filter("rate > 8 or missed < 0.01").count() == 0
+    got = mixing.achieved(mixing.mix(d, d.select("doc_id", "domain"), half), ["rare", "usual"]).first()
     assert got["tokens_rare"] == pytest.approx(1500, rel=0.01) and got["tokens_usual"] == pytest.approx(1500, rel=0.01)
 
 

@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sitegraph.session import materialize
+from sitegraph.session import discard, materialize
 
 
 def components_grouped(vertices: DataFrame, edges: DataFrame) -> DataFrame:
@@ -58,24 +58,43 @@ def components_propagate(vertices: DataFrame, edges: DataFrame, limit: int = 100
     return _finish(vertices, lab)
 
 
-def components_star(vertices: DataFrame, edges: DataFrame, limit: int = 60) -> DataFrame:
-    """Alternating large-star and small-star steps: rounds grow with the logarithm of the component, for large graphs."""
-    e = materialize(edges.select("win", F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct(), "cc-star")
-    seen = None
+def _star_step(e: DataFrame, by: list[str], large: bool) -> DataFrame:
+    """Large star: link a vertex's neighbours above it to the least that it knows; small star: link it and those below it.
+
+    An aggregation of minima (combined map-side) and a join back, whose hot keys adaptive execution splits; no group is collected."""
+    if large:
+        n = e.unionByName(e.select(*by, F.col("b").alias("a"), F.col("a").alias("b")))
+    else:
+        n = e.select(*by, F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+    low = n.groupBy(*by, "a").agg(F.min("b").alias("m")).withColumn("m", F.least("a", "m"))
+    j = n.join(low, [*by, "a"])
+    if large:
+        out = j.filter("b > a").select(*by, F.col("b").alias("a"), F.col("m").alias("b"))
+    else:
+        out = j.select(*by, F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select(*by, "a", F.col("m").alias("b")))
+    return out.filter("a <> b").distinct()
+
+
+def star_labels(edges: DataFrame, by: list[str] | None = None, name: str = "cc-star", limit: int = 60) -> DataFrame:
+    """(by.., id, comp): the smallest id reachable from each vertex of ``edges`` (by.., a, b); loops and repeats are fine. Rounds grow with
+    the logarithm of a component; each is written to the shared folder, and the one before deleted."""
+    by = by or []
+    e = materialize(edges.filter("a <> b").select(*by, F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), name)
+    mark = None
     for _ in range(limit):
-        n = _both(e)
-        low = n.groupBy("win", "a").agg(F.min("b").alias("m")).withColumn("m", F.least("a", "m"))
-        large = n.join(low, ["win", "a"]).filter("b > a").select("win", F.col("b").alias("a"), F.col("m").alias("b"))
-        large = materialize(large.filter("a <> b").distinct(), "cc-star")
-        low = large.groupBy("win", "a").agg(F.min("b").alias("m"))
-        small = large.join(low, ["win", "a"]).select("win", F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("win", "a", F.col("m").alias("b")))
-        e = materialize(small.filter("a <> b").distinct(), "cc-star")
-        r = e.agg(F.count("*"), F.sum(F.xxhash64("win", "a", "b").cast("decimal(38,0)"))).first()
-        if tuple(r) == seen:
-            break
-        seen = tuple(r)
-    lab = e.select("win", F.col("a").alias("id"), F.col("b").alias("comp"))
-    return _finish(vertices, lab)
+        last, e = e, materialize(_star_step(_star_step(e, by, True), by, False), name)
+        discard(last)
+        r = e.agg(F.count("*"), F.sum(F.xxhash64(*by, "a", "b").cast("decimal(38,0)"))).first()
+        if tuple(r) == mark:
+            own = e.select(*by, F.col("b").alias("id"), F.col("b").alias("comp")).distinct()
+            return e.select(*by, F.col("a").alias("id"), F.col("b").alias("comp")).unionByName(own)
+        mark = tuple(r)
+    raise RuntimeError("components did not settle")
+
+
+def components_star(vertices: DataFrame, edges: DataFrame) -> DataFrame:
+    """Alternating large-star and small-star steps, for large graphs."""
+    return _finish(vertices, star_labels(edges, ["win"]))
 
 
 def components_joins(vertices: DataFrame, edges: DataFrame, limit: int = 1000) -> DataFrame:

@@ -64,22 +64,29 @@ def paths_iterative(hops: DataFrame, max_len: int = 3) -> tuple[DataFrame, list[
 def paths_incremental(hops: DataFrame, size: int, part: int, max_len: int = 3, last: int | None = None) -> DataFrame:
     """Sub-windows of ``part`` snapshots, each seeded with what the previous left (a user's last max_len - 2 hops): the same rows
     as one run over the whole window of ``size`` snapshots."""
-    if part > size:
-        raise ValueError("a sub-window cannot be longer than the window")
     last = windows.last_snap(hops) if last is None else last
-    carry, out = None, None
-    for lo in range(0, min(size, last + 1), part):
-        new = hops.filter((F.col("snap") >= lo) & (F.col("snap") < min(size, lo + part))).withColumn("old", F.lit(False))
-        rows = new if carry is None else new.unionByName(carry)
-        p = paths_singlepass(rows, max_len)
-        p = p.filter(F.col("last_snap") >= lo)  # sequences that end before were found before
+    out = None
+    for p in incremental_steps(hops, size, part, max_len, last):
         out = p if out is None else out.unionByName(p)
-        back = Window.partitionBy("ue").orderBy(F.desc("hop_no"))
-        if max_len > 2:
-            carry = materialize(rows.withColumn("r", F.row_number().over(back)).filter(F.col("r") <= max_len - 2).drop("r").withColumn("old", F.lit(True)), "paths-carry")
     return out
 
 
+def incremental_steps(hops: DataFrame, size: int, part: int, max_len: int, last: int):
+    """The new sequences of each sub-window in turn, what a feed would run as each one closes. Only the tail of the hops before is kept, a
+    row a user and hop, in a written table; the step reads its own snapshots (folders are pruned where ``hops`` is partitioned by snap)."""
+    if part > size:
+        raise ValueError("a sub-window cannot be longer than the window")
+    cols = ["ue", "hop_no", "src", "dst", "snap", "failed"]
+    carry = None
+    for lo in range(0, max(1, min(size, last + 1)), part):
+        new = hops.filter((F.col("snap") >= lo) & (F.col("snap") < min(size, lo + part))).select(*cols)
+        rows = new if carry is None else new.unionByName(carry)
+        yield paths_singlepass(rows, max_len).filter(F.col("last_snap") >= lo)  # sequences that end before were found before
+        if max_len > 2 and lo + part < min(size, last + 1):
+            back = Window.partitionBy("ue").orderBy(F.desc("hop_no"))
+            carry = materialize(rows.withColumn("r", F.row_number().over(back)).filter(F.col("r") <= max_len - 2).select(*cols), "paths-carry")
+
+
 def paths_split_naive(hops: DataFrame, part: int, max_len: int = 3) -> DataFrame:
     """Independent sub-windows put together: loses what straddles a border. A baseline that is wrong on purpose."""
     return paths_singlepass(hops.withColumn("block", F.floor(F.col("snap") / part)), max_len, ["block"])
@@ -105,9 +112,14 @@ def count_sequences(paths: DataFrame, by: list[str] | None = None) -> DataFrame:
     return paths.groupBy(*(by or []), "seq", "len").agg(F.count("*").alias("n_obs"), F.countDistinct("ue").alias("n_ues"))
 
 
-def popular_sequences(counts: DataFrame, n: int = 20) -> DataFrame:
-    """The n sequences with most users; ties by more observations, then name. A top-k: no global sort."""
-    return counts.orderBy(F.desc("n_ues"), F.desc("n_obs"), "seq").limit(n)
+def popular_sequences(counts: DataFrame, n: int = 20, by: list[str] | None = None) -> DataFrame:
+    """The n sequences with most users, of the whole or of each group ``by`` (a window); ties by more observations, then name. A top-k:
+    Spark keeps n rows a task and group before anything is sorted as a whole."""
+    order = [F.desc("n_ues"), F.desc("n_obs"), F.col("seq")]
+    if not by:
+        return counts.orderBy(*order).limit(n)
+    w = Window.partitionBy(*by).orderBy(*order)
+    return counts.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= n)
 
 
 def sliding_sequences(hops: DataFrame, k: int, last: int, method: str = "lists", max_len: int = 3) -> DataFrame:
@@ -179,6 +191,16 @@ def handoff_failures(hops: DataFrame, sites: DataFrame) -> DataFrame:
     return j.cube("region", "kind").agg(F.count("*").alias("n"), F.sum(F.col("failed").cast("long")).alias("n_failed"))
 
 
-def sequence_metric(paths: DataFrame, hops: DataFrame) -> DataFrame:
-    """Mean throughput of the first hop of each sequence: seq, n, thrpt."""
-    return paths.join(hops.select("ue", "hop_no", "thrpt"), ["ue", "hop_no"]).groupBy("seq").agg(F.count("*").alias("n"), F.sum("thrpt").alias("thrpt"))
+def sequence_metric(hops: DataFrame, max_len: int = 3, metric: str = "thrpt") -> DataFrame:
+    """A metric of the hops averaged along each sequence: seq, len, n (observations), total (over their hops), mean (total by hops). The
+    sort by user that finds the sequences gives the metric too; nothing is joined."""
+    w = Window.partitionBy("ue").orderBy("hop_no")
+    runs, path, total = [], [F.col("src"), F.col("dst")], F.col(metric)
+    for n in range(2, max_len + 1):
+        if n > 2:
+            path.append(F.lead("dst", n - 2).over(w))
+            total = total + F.lead(metric, n - 2).over(w)
+        runs.append(F.when(path[-1].isNotNull(), F.struct(F.concat_ws(">", *[p.cast("string") for p in path]).alias("seq"), F.lit(n).alias("len"), total.alias("total"))))
+    p = hops.select(F.array(*runs).alias("g")).select(F.explode("g").alias("p")).filter("p is not null").select("p.*")
+    g = p.groupBy("seq", "len").agg(F.count("*").alias("n"), F.sum("total").alias("total"))
+    return g.withColumn("mean", F.round(F.col("total") / (F.col("n") * (F.col("len") - 1)), 4))

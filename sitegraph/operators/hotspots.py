@@ -9,13 +9,20 @@ from sitegraph.operators import components as cc
 from sitegraph.operators import windows
 
 
-def hot_sites(load: DataFrame, n_sites: int, metric: str = "vol") -> DataFrame:
-    """Sites above the mean of all ``n_sites`` of the layout in their snapshot; in integers, so exact.
+def hot_sites(load: DataFrame, n_sites: int, metric: str = "vol", threshold: str | int = "mean") -> DataFrame:
+    """Sites above a threshold in their snapshot; in integers, so exact.
 
-    metric: vol, n (signalling) or failures (share of failed records above the snapshot's share)."""
+    metric: vol, n (signalling) or failures (share of failed records above the snapshot's share). threshold: ``mean`` (of all ``n_sites`` of
+    the layout in the snapshot), a fixed number, or ``profile`` (``load`` has an ``hour``; the mean of the same site at the same
+    hour of the day, for its rows): snap, site, and then hour."""
     if metric == "failures":
         t = load.groupBy("snap").agg(F.sum("n").alias("tn"), F.sum("n_failed").alias("tf"))
         return load.join(t, "snap").filter(F.col("n_failed") * F.col("tn") > F.col("n") * F.col("tf")).select("snap", "site")
+    if threshold == "profile":
+        t = load.groupBy("site", "hour").agg(F.sum(metric).alias("t"), F.count("*").alias("k"))
+        return load.join(t, ["site", "hour"]).filter(F.col(metric) * F.col("k") > F.col("t")).select("snap", "hour", "site")
+    if threshold != "mean":
+        return load.filter(F.col(metric) > threshold).select("snap", "site")
     t = load.groupBy("snap").agg(F.sum(metric).alias("t"))
     return load.join(t, "snap").filter(F.col(metric) * n_sites > F.col("t")).select("snap", "site")
 
@@ -29,18 +36,20 @@ def hotspot_edges(hot: DataFrame, adj: DataFrame) -> DataFrame:
 
 def persistent_edges(edges: DataFrame, k: int, last: int, method: str = "differential", least: int | None = None) -> DataFrame:
     """(win_start, a, b) of edges hot in all (or ``least``) of the K snapshots of a window. An edge's ends are persistent with it,
-    so vertices need no join of their own."""
-    return windows.window_counts(edges, ["a", "b"], k, last, method, least).select(F.col("win").alias("win_start"), "a", "b")
+    so vertices need no join of their own. ``hotspot_edges`` gives an edge once a snapshot, which is asked for here: one shuffle."""
+    return windows.window_counts(edges, ["a", "b"], k, last, method, least, unique=True).select(F.col("win").alias("win_start"), "a", "b")
 
 
 def persistent_sites(hot: DataFrame, k: int, last: int, method: str = "differential", least: int | None = None) -> DataFrame:
-    return windows.window_counts(hot, ["site"], k, last, method, least).select(F.col("win").alias("win_start"), "site")
+    return windows.window_counts(hot, ["site"], k, last, method, least, unique=True).select(F.col("win").alias("win_start"), "site")
 
 
-def persistent_hotspots(hot: DataFrame, edges: DataFrame, k: int, last: int, method: str = "differential", least: int | None = None, way: str = "grouped", min_size: int = 2) -> DataFrame:
-    """(win_start, site, comp): components of the sites and edges that persist."""
+def persistent_hotspots(hot: DataFrame, edges: DataFrame, k: int, last: int, method: str = "differential", least: int | None = None, way: str | None = None, min_size: int = 2, most_sites: int = 50_000) -> DataFrame:
+    """(win_start, site, comp): components of the sites and edges that persist. A window's graph is solved in one task (``grouped``) where the
+    layout has no more than ``most_sites`` sites, which bounds it; larger ones by rounds of ``star``."""
     e = persistent_edges(edges, k, last, method, least).withColumnRenamed("win_start", "win")
     v = persistent_sites(hot, k, last, method, least).select(F.col("win_start").alias("win"), F.col("site").alias("id"))
+    way = way or ("grouped" if hot.agg(F.approx_count_distinct("site")).first()[0] <= most_sites else "star")
     return _sized(cc.WAYS[way](v, e), min_size)
 
 

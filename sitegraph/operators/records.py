@@ -13,8 +13,21 @@ def site_load(records: DataFrame) -> DataFrame:
 
 
 def merge_records(df: DataFrame, key: str, start: str, end: str, volume: str, reason: str) -> DataFrame:
-    """One record for the parts that several collectors hold: earliest start, latest end, summed volume, first failure reason."""
-    return df.groupBy(key).agg(F.min(start).alias(start), F.max(end).alias(end), F.sum(volume).alias(volume), F.min_by(reason, F.when(F.col(reason).isNotNull(), F.col(start))).alias(reason), F.count("*").alias("n_parts"))
+    """One record for the parts that several collectors hold: earliest start, latest end, summed volume, the reason of the earliest part that
+    has one (of the least name among equals), n_parts. One aggregation with map-side combining."""
+    first = F.min(F.when(F.col(reason).isNotNull(), F.struct(F.col(start).alias("s"), F.col(reason).alias("r"))))
+    return df.groupBy(key).agg(F.min(start).alias(start), F.max(end).alias(end), F.sum(volume).alias(volume), first.alias("_r"), F.count("*").alias("n_parts")).withColumn(reason, F.col("_r.r")).drop("_r")
+
+
+def element_stats(records: DataFrame, window: str = "1 hour") -> DataFrame:
+    """Counters of each network element by time window: start (of the window), site, records, users, failed records, volume."""
+    g = records.groupBy(F.window(F.col("ts").cast("timestamp"), window).alias("w"), "site")
+    return g.agg(F.count("*").alias("n"), F.countDistinct("ue").alias("n_ues"), F.sum(F.col("failed").cast("long")).alias("n_failed"), F.sum("vol").alias("vol")).select(F.col("w.start").alias("start"), "site", "n", "n_ues", "n_failed", "vol")
+
+
+def hourly_load(records: DataFrame) -> DataFrame:
+    """(snap, hour, site): volume and records by hour of the day."""
+    return records.groupBy("snap", F.hour("ts").alias("hour"), "site").agg(F.sum("vol").alias("vol"), F.count("*").alias("n"))
 
 
 def attach_flows(flows: DataFrame, bearers: DataFrame, how: str = "interval") -> DataFrame:

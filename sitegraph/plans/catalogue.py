@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -16,9 +17,9 @@ from sitegraph.operators import hotspots as hs
 from sitegraph.operators import radius as ra
 from sitegraph.operators import records as rc
 from sitegraph.operators import windows as wi
-from sitegraph.operators.snapshot import SiteGraph
+from sitegraph.operators.snapshot import SiteGraph, SnapshotSeries
 from sitegraph.plans import measures, placement
-from sitegraph.session import materialize, ship, table
+from sitegraph.session import materialize, ship, table, work_dir
 from sitegraph.sources import adapters as ad
 from sitegraph.sources import sinks
 from sitegraph.streaming import streams as st
@@ -97,11 +98,6 @@ def _(b):
 
 
 @base("failed_records")
-def _(b):
-    return b.rec.filter("failed and vol between 1000 and 9000 and site in (1, 2, 3, 5, 8, 13, 21)").select("rec_id", "ue", "site")
-
-
-@base("failed_records_all")
 def _(b):
     return b.rec.filter("failed").select("rec_id", "ue", "site")
 
@@ -216,10 +212,36 @@ def _(b):
     return rc.rank_failures(b.rec, ["site"]).select("site", "n", "n_failed", F.round("lift", 4).alias("lift"))
 
 
+@query("rank_failures_site_proc")
+def _(spark, d):
+    """Site and procedure: supplier and priority of the order; a returned line is a failure."""
+    li, o = table(spark, d, "lineitem").select("l_orderkey", "l_suppkey", "l_returnflag"), table(spark, d, "orders").select("o_orderkey", "o_orderpriority")
+    r = li.join(o, li.l_orderkey == o.o_orderkey).select(F.col("l_suppkey").alias("site"), F.col("o_orderpriority").alias("proc"), (F.col("l_returnflag") == "R").alias("failed"))
+    return rc.rank_failures(r, ["site", "proc"]).select("site", "proc", "n", "n_failed", F.round("lift", 4).alias("lift"))
+
+
+@base("element_stats")
+def _(b):
+    return rc.element_stats(b.rec, "6 hours").select(F.unix_micros("start").alias("start_us"), "site", "n", "n_ues", "n_failed", "vol")
+
+
+@base("alarms_by_hour")
+def _(b):
+    return rc.alarms(rc.hourly_load(b.rec), ["site", "hour"], 1).select("snap", "hour", "site", "vol")
+
+
 @query("merge_records")
 def _(spark, d):
-    t = table(spark, d, "documents")
-    return t.groupBy(F.md5("text").alias("key")).agg(F.min("doc_id").alias("first_id"), F.countDistinct("source").alias("n_sources"), F.sum("n_chars").alias("n_chars"), F.count("*").alias("n_parts"))
+    """Copies of a document as parts of one record: its collectors are the sources."""
+    t = table(spark, d, "documents").select(F.md5("text").alias("key"), F.col("doc_id").alias("first_id"), F.col("doc_id").alias("last_id"), "n_chars", F.col("source").alias("reason"))
+    return rc.merge_records(t, "key", "first_id", "last_id", "n_chars", "reason")
+
+
+@query("merge_bearers")
+def _(spark, d):
+    """Bearers whose parts (lines of an order) come from several collectors; a returned line has a failure reason."""
+    li = table(spark, d, "lineitem").select(F.col("l_orderkey").alias("bearer_id"), F.col("l_shipdate").alias("start"), F.expr("l_shipdate + make_dt_interval(l_linenumber)").alias("end"), F.col("l_quantity").cast("long").alias("vol"), F.when(F.col("l_returnflag") == "R", F.concat(F.lit("line-"), F.col("l_linenumber").cast("string"))).alias("reason"))
+    return rc.merge_records(li, "bearer_id", "start", "end", "vol", "reason").select("bearer_id", F.datediff("start", F.lit("1990-01-01").cast("date")).alias("start"), F.datediff("end", F.lit("1990-01-01").cast("date")).alias("end"), "vol", "reason", "n_parts")
 
 
 def _flows(spark, d):
@@ -268,12 +290,6 @@ def _(b):
 
 
 @base("ues_static_anti")
-def _(b):
-    early = b.rec.filter("snap < 3")
-    return early.select("ue").distinct().join(ho.handoffs(early).select("ue"), "ue", "left_anti")
-
-
-@base("ues_static_all")
 def _(b):
     return b.rec.select("ue").distinct().join(b.hops.select("ue"), "ue", "left_anti")
 
@@ -316,12 +332,102 @@ def _(b):
 
 @base("degrees")
 def _(b):
-    return _half(b, 0, 30).degrees()
+    return _half(b, 0, b.last + 1).degrees()
 
 
 @base("triplet_messages")
 def _(b):
-    return _half(b, 0, 30).aggregate_messages(F.col("n") * F.col("src_n"), F.sum)
+    return _half(b, 0, b.last + 1).aggregate_messages(F.col("n") * F.col("src_n"), F.sum)
+
+
+def _series(b):
+    return SnapshotSeries.from_records(b.rec)
+
+
+@base("graph_union_max")
+def _(b):
+    return _half(b, 0, 15).union(_half(b, 15, 30), fe=F.greatest).edges
+
+
+@base("graph_subtract_presence")
+def _(b):
+    """Subtraction by a function: an edge's count where the other graph lacks it, nothing where it has it."""
+    return _half(b, 0, 15).subtract(_half(b, 15, 30), fe=lambda x, y: x - x).edges
+
+
+@base("series_vertices")
+def _(b):
+    return _series(b).vertex_frame()
+
+
+@base("series_edges")
+def _(b):
+    return _series(b).edge_frame()
+
+
+@base("series_triplets")
+def _(b):
+    return _series(b).at(4).triplets().select("src", "dst", "n", "src_vol", "dst_vol")
+
+
+@base("series_subgraph")
+def _(b):
+    """Busy vertices and the unfailed edges between them, in every snapshot."""
+    return _series(b).subgraph(F.col("vol") > 8_000, F.col("n_failed") == 0).edge_frame().select("snap", "src", "dst", "n")
+
+
+@base("series_properties")
+def _(b):
+    """Properties mapped and joined: mean volume of a site, its area, whether an edge stays in the area."""
+    ta = b.sites.select(F.col("site").cast("long").alias("id"), "ta")
+    g = _series(b).sites_only().at(5).map_vertices(mean=F.floor(F.col("vol") / F.col("n"))).join_vertices(ta)
+    pairs = ra.radius_pairs(b.sites, 2).select(F.col("origin").cast("long").alias("src"), F.col("target").cast("long").alias("dst"), "d2")
+    g = g.map_edges(bad=F.col("n_failed") > 0).join_edges(pairs)
+    return g.triplets().select("src", "dst", "n", "bad", "d2", "src_mean", "src_ta", "dst_ta")
+
+
+@base("series_reduce")
+def _(b):
+    return _series(b).reduce(fv={"vol": F.max}).vertices
+
+
+@base("series_reduce_edges")
+def _(b):
+    return _series(b).reduce().edges
+
+
+@base("series_windows")
+def _(b):
+    """Enumeration of windows of 4 snapshots every 2: vertices and edges in each."""
+    w = _series(b).sites_only().window(size=4, slide=2, last=b.last)
+    v, e = (d.groupBy("win").agg(F.count("*").alias(c)) for d, c in ((w.vertices, "n_vertices"), (w.edges, "n_edges")))
+    return v.join(e, "win").select(F.col("win").cast("int").alias("win"), "n_vertices", "n_edges")
+
+
+@base("series_tumbling")
+def _(b):
+    return _series(b).sites_only().reduce_by_window(size=5, slide=5, last=b.last).edges
+
+
+for _m in wi.METHODS:
+    _Q[f"series_sliding_{_m}"] = lambda s, d, m=_m: (lambda b: _series(b).sites_only().reduce_by_window(size=K, method=m, least=K, last=b.last).vertices)(Base(s, d))
+
+
+@base("series_sliding_any")
+def _(b):
+    """Cumulative graph of each window: keys present in any of its snapshots, by a union and a subtraction a slide."""
+    return _series(b).sites_only().reduce_by_window(size=K, last=b.last).edges
+
+
+@base("series_sliding_max")
+def _(b):
+    """Reduction without an inverse: the window's snapshots are recombined."""
+    return _series(b).sites_only().reduce_by_window(size=K, fv={"vol": F.max}, last=b.last).vertices
+
+
+@base("series_evicted")
+def _(b):
+    return _series(b).evict(25).vertex_frame().groupBy("snap").agg(F.count("*").alias("n_vertices"), F.sum("vol").alias("vol"))
 
 
 # ---- hotspots ----
@@ -358,6 +464,16 @@ def _(b):
     return hs.hotspot_union(b.hot, b.hot_edges, K, b.last)
 
 
+@base("hot_sites_fixed")
+def _(b):
+    return hs.hot_sites(b.load, N_SITES, threshold=20_000)
+
+
+@base("hot_sites_profile")
+def _(b):
+    return hs.hot_sites(rc.hourly_load(b.rec), N_SITES, threshold="profile")
+
+
 @base("hotspot_failrate")
 def _(b):
     return hs.hot_sites(b.load, N_SITES, "failures")
@@ -386,18 +502,9 @@ def _(b):
     return b.hops.select("ue", "hop_no", "src", "dst", "snap", "failed")
 
 
-def _matrix(b):
-    return b.hops.groupBy("src", "dst").agg(F.count("*").alias("n"), F.countDistinct("ue").alias("n_ues"), F.sum(F.col("failed").cast("long")).alias("n_failed"))
-
-
 @base("handoff_matrix")
 def _(b):
-    return _matrix(b).orderBy(F.desc("n"), "src", "dst").limit(TOP)
-
-
-@base("handoff_matrix_all")
-def _(b):
-    return _matrix(b)
+    return b.hops.groupBy("src", "dst").agg(F.count("*").alias("n"), F.countDistinct("ue").alias("n_ues"), F.sum(F.col("failed").cast("long")).alias("n_failed"))
 
 
 @base("handoff_failures")
@@ -405,32 +512,31 @@ def _(b):
     return ho.handoff_failures(b.hops, b.sites)
 
 
-def _popular(paths):
-    return ho.count_sequences(paths).filter("n_ues >= 2")
-
-
 @base("paths_singlepass")
 def _(b):
-    return _popular(ho.paths_singlepass(b.area_hops))
+    return ho.count_sequences(ho.paths_singlepass(b.area_hops))
 
 
 @base("paths_iterative")
 def _(b):
-    return _popular(ho.paths_iterative(b.area_hops)[0])
+    return ho.count_sequences(ho.paths_iterative(b.area_hops)[0])
 
 
 def _incremental(b):
-    return ho.paths_incremental(materialize(b.area_hops, "hops"), b.last + 1, 5)
+    hops = b.area_hops.select("ue", "hop_no", "src", "dst", "snap", "failed")
+    path = work_dir(b.spark, "hops")
+    hops.repartition("snap").write.partitionBy("snap").parquet(path)  # a sub-window reads its own snapshots
+    return ho.paths_incremental(b.spark.read.schema(hops.schema).parquet(path), b.last + 1, 5)
 
 
 @base("paths_incremental")
 def _(b):
-    return _popular(_incremental(b))
+    return ho.count_sequences(_incremental(b))
 
 
 @base("paths_split_naive_w10")
 def _(b):
-    return _popular(ho.paths_split_naive(b.area_hops, 10))
+    return ho.count_sequences(ho.paths_split_naive(b.area_hops, 10))
 
 
 @base("missed_sequences")
@@ -454,20 +560,20 @@ def _(b):
     return ho.popular_sequences(ho.count_sequences(ho.paths_singlepass(b.area_hops)), TOP)
 
 
-@base("popular_sequences_site2")
+@base("popular_sequences_by_window")
 def _(b):
-    return ho.popular_sequences(ho.count_sequences(ho.paths_singlepass(b.hops, 2)), TOP)
+    """Top five of each window of ten snapshots, sequences inside the window."""
+    h = b.area_hops.withColumn("win", F.floor(F.col("snap") / 10).cast("int"))
+    return ho.popular_sequences(ho.count_sequences(ho.paths_singlepass(h, by=["win"]), ["win"]), 5, ["win"])
 
 
-for _m in ("lists", "edges", "ringbuffer"):
-    _Q[f"sliding_sequences_{_m}"] = lambda s, d, m=_m: (lambda b: ho.sliding_sequences(b.area_hops, K, b.last, m).filter("n_ues >= 2"))(Base(s, d))
+@base("popular_sequences_site2")
+def _(b):
+    return ho.popular_sequences(ho.count_sequences(ho.paths_singlepass(b.hops, 2)), TOP)
 
 
-# the whole of what the queries of the shorter names cut: sequences of one user too
-for _n, _f in {"singlepass": lambda b: ho.paths_singlepass(b.area_hops), "iterative": lambda b: ho.paths_iterative(b.area_hops)[0], "incremental": _incremental, "split_naive_w10": lambda b: ho.paths_split_naive(b.area_hops, 10)}.items():
-    _Q[f"paths_{_n}_all"] = lambda s, d, f=_f: ho.count_sequences(f(Base(s, d)))
 for _m in ("lists", "edges", "ringbuffer"):
-    _Q[f"sliding_sequences_{_m}_all"] = lambda s, d, m=_m: (lambda b: ho.sliding_sequences(b.area_hops, K, b.last, m))(Base(s, d))
+    _Q[f"sliding_sequences_{_m}"] = lambda s, d, m=_m: (lambda b: ho.sliding_sequences(b.area_hops, K, b.last, m))(Base(s, d))
 
 
 @base("failing_sequences")
@@ -497,8 +603,7 @@ def _(b):
 
 @base("sequence_metric")
 def _(b):
-    h = b.area_hops
-    return ho.sequence_metric(ho.paths_singlepass(h), h).filter("n >= 3")
+    return ho.sequence_metric(b.area_hops)
 
 
 @query("role_sequences")
@@ -582,8 +687,67 @@ def _(b):
 # ---- placement and measures ----
 
 
-def _report(b, edges):
-    return placement.placement_report(materialize(edges, "edges"), materialize(b.sites, "sites"), PARTS)
+def _report(b, edges, strategies=tuple(x for x in placement.STRATEGIES if x != "greedy_cut")):
+    return placement.placement_report(materialize(edges, "edges"), materialize(b.sites, "sites"), PARTS, strategies)
+
+
+@base("placement_report_greedy")
+def _(b):
+    """The sequential greedy cut over neighbouring sites; its order of choice has no SQL form."""
+    return _report(b, b.adj.select(F.col("a").alias("src"), F.col("b").alias("dst")), ("greedy_cut",))
+
+
+def _placed(b, strategy):
+    """Hand-overs co-partitioned by their part, in a bucketed table sorted by user."""
+    placed = placement.place_hops(b.hops, materialize(b.sites, "sites"), strategy, PARTS)
+    return placement.save_copartitioned(placed, f"placed_{strategy}_{uuid.uuid4().hex[:8]}", "part", PARTS, ["ue", "hop_no"])
+
+
+PLACED = ("balanced", "grid2d", "hash", "morton", "hilbert")
+for _m in PLACED:
+    _Q[f"placement_sequences_{_m}"] = lambda s, d, m=_m: ho.count_sequences(placement.paths_placed(_placed(Base(s, d), m))[0])
+
+
+@base("placement_crossings")
+def _(b):
+    """Messages of the sequence search that cross parts, by strategy, over all hand-overs and over short ones."""
+    near = ra.radius_pairs(b.sites, R2).select(F.col("origin").alias("src"), F.col("target").alias("dst"))
+    hops, sites, out = materialize(b.hops.drop("t_leave", "t_arrive"), "hops"), materialize(b.sites, "sites"), None
+    short = hops.join(near, ["src", "dst"], "left_semi")
+    for what, h in (("all", hops), ("short", short)):
+        for m in PLACED:
+            r = placement.paths_placed(placement.place_hops(h, sites, m, PARTS))[1].agg(F.count("*").alias("crossed")).select(F.lit(what).alias("hops"), F.lit(m).alias("strategy"), "crossed")
+            out = r if out is None else out.unionByName(r)
+    return out
+
+
+@base("site_routing")
+def _(b):
+    return placement.routing_table(b.sites, PARTS)
+
+
+@base("distributed_load")
+def _(b):
+    """Rows moved by ranges of the curve and indexed by site within parts; the sums do not depend on it."""
+    r = placement.index_edges(placement.distribute(b.hops.join(b.sites.select(F.col("site").alias("src"), "sfc"), "src"), "sfc", PARTS))
+    return r.groupBy("src").agg(F.count("*").alias("n"), F.sum("thrpt").alias("vol"))
+
+
+@base("messages_per_round")
+def _(b):
+    """Messages of each superstep of the iterative search, up to sequences of five areas."""
+    sent = ho.paths_iterative(b.area_hops, 5)[1]
+    return b.spark.createDataFrame([(k + 1, n) for k, n in enumerate(sent)], "round int, messages long")
+
+
+@base("joins_per_broadcast")
+def _(b):
+    """Joins that a broadcast within the radius takes: one directly, as many as its rounds by hops."""
+    sites, adj = materialize(b.sites, "sites"), materialize(b.adj, "adj")
+    rows = []
+    for r2 in (2, 9, 25):
+        rows.append((r2, measures.joins_per_broadcast(ra.radius_pairs(sites, r2)), ra.radius_hops(sites, adj, r2)[1]))
+    return b.spark.createDataFrame(rows, "r2 int, direct int, hops int")
 
 
 @base("placement_report_adjacency")
@@ -611,9 +775,16 @@ def _(b):
     return out
 
 
-@query("ops_per_slide")
-def _(spark, d):
-    return spark.createDataFrame([(k, measures.operations_per_slide("pairwise", k), measures.operations_per_slide("differential", k)) for k in range(2, 11)], "k int, pairwise int, differential int")
+@base("ops_per_slide")
+def _(b):
+    """Graph operations of a slide, counted: joins in the plan of chained intersections; signed rows that the differential form makes of
+    a row (its union and its subtraction)."""
+    e = materialize(b.hot_edges, "hot-edges")
+    n, rows = e.count(), []
+    for k in range(2, 11):
+        joins = measures.logical_nodes(wi.window_counts(e, ["a", "b"], k, 29, "pairwise", unique=True), "Join")
+        rows.append((k, joins, wi.signed_rows(e, ["a", "b"], k, []).count() // max(1, n)))
+    return b.spark.createDataFrame(rows, "k int, pairwise int, differential int")
 
 
 # ---- a graph without space; the general surface ----
@@ -627,9 +798,12 @@ def _(spark, d):
 
 @query("page_components")
 def _(spark, d):
+    """Vertices are host names; their numbers are hashes, of which two names with one number are refused."""
     ship(spark)
     e = materialize(ad.page_edges(spark, d).distinct(), "pages").select(F.lit(0).alias("win"), F.col("src").alias("a"), F.col("dst").alias("b"))
     ids = materialize(e.select(F.explode(F.array("a", "b")).alias("name")).distinct().withColumn("id", F.xxhash64("name")), "page-ids")
+    if not ids.groupBy("id").count().filter("count > 1").isEmpty():
+        raise RuntimeError("two names have one hash")
     k = lambda c: ids.select(F.col("name").alias(c), F.col("id").alias(f"{c}_id"))
     e = e.join(k("a"), "a").join(k("b"), "b").select("win", F.col("a_id").alias("a"), F.col("b_id").alias("b"))
     c = cc.components_star(ids.select(F.lit(0).alias("win"), "id"), e)
@@ -677,19 +851,57 @@ def _(b):
 # ---- streams, closed windows only ----
 
 
-def _feed(b, df=None):
+def _feed(b, df=None, late=0):
+    """A feed of a file an interval, read in micro-batches of some files."""
     df = b.rec if df is None else df
-    return st.read_feed(b.spark, st.as_files(df), df.schema)
+    return st.read_feed(b.spark, st.as_files(df, late=late), df.schema)
 
 
 def _day(c):
     return F.datediff(c, F.lit(ad.EPOCH)).cast("int")
 
 
+def _closed_load(b, r):
+    return r.select(_day(F.col("start")).alias("snap"), "site", "vol", "n").filter(F.col("snap") <= b.last - 2)
+
+
 @base("stream_site_load")
 def _(b):
-    r = st.run_to_end(st.site_load(_feed(b)))
-    return r.select(_day(F.col("start")).alias("snap"), "site", "vol", "n").filter(F.col("snap") <= b.last - 2)
+    return _closed_load(b, st.run_to_end(st.site_load(_feed(b))))
+
+
+@base("stream_restarted_load")
+def _(b):
+    """Half of the feed, a stop, the other half from the checkpoint."""
+    half, base = F.col("snap") < 15, work_dir(b.spark, "stream")
+    path = st.as_files(b.rec.filter(half))
+    st.run_reported(st.site_load(st.read_feed(b.spark, path, b.rec.schema)), base)
+    st.as_files(b.rec.filter(~half), path=path)
+    return _closed_load(b, st.run_reported(st.site_load(st.read_feed(b.spark, path, b.rec.schema)), base)[0])
+
+
+@base("stream_late_load")
+def _(b):
+    """Every second interval comes two files late, within the watermark's delay."""
+    return _closed_load(b, st.run_to_end(st.site_load(_feed(b, late=2), delay="4 days"))).filter(F.col("snap") <= b.last - 6)
+
+
+@base("stream_area_load")
+def _(b):
+    r = st.run_to_end(st.area_load(_feed(b), b.sites))
+    return r.select(_day(F.col("start")).alias("snap"), "ta", "vol", "n").filter(F.col("snap") <= b.last - 2)
+
+
+@base("stream_preceding")
+def _(b):
+    """Failed records and the same user's records in the six hours before, two feeds joined."""
+    return st.run_to_end(st.preceding(_feed(b, b.rec.filter("failed")), _feed(b, b.rec.filter("not failed"))))
+
+
+@base("stream_components")
+def _(b):
+    both = b.hot_edges.unionByName(b.hot.select("snap", F.col("site").alias("a"), F.col("site").alias("b")))
+    return st.hotspot_components(_feed(b, both))
 
 
 @base("stream_sliding_load")
@@ -716,19 +928,20 @@ def _(b):
     return st.run_to_end(st.persistent_edges(_feed(b, b.hot_edges), K))
 
 
-def _stream_paths(b):
+def _stream_paths(b, late=0, delay="1 day"):
     r = b.area_records.select("ue", "site", "ts", "rec_id", "snap")
-    return st.run_to_end(st.paths(_feed(b, r)))
+    return st.run_to_end(st.paths(_feed(b, r, late), delay=delay))
 
 
 @base("stream_paths")
 def _(b):
-    return _popular(_stream_paths(b))
+    """Sequences that the watermark has passed: all that end two days before the last."""
+    return ho.count_sequences(_stream_paths(b).filter(F.col("last_snap") <= b.last - 2))
 
 
-@base("stream_paths_all")
+@base("stream_paths_late")
 def _(b):
-    return ho.count_sequences(_stream_paths(b))
+    return ho.count_sequences(_stream_paths(b, 2, "4 days").filter(F.col("last_snap") <= b.last - 6))
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

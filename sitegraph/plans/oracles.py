@@ -50,7 +50,7 @@ def _windowed(hot_rows: str, m: int) -> tuple[str, str]:
 
 _V1, _E1 = _windowed("", 1)
 _V3, _E3 = _windowed("", 3)
-_POP = "SELECT seq, len, count(*) AS n_obs, count(DISTINCT ue) AS n_ues FROM {t} GROUP BY seq, len HAVING count(DISTINCT ue) >= 2"
+_POP = "SELECT seq, len, count(*) AS n_obs, count(DISTINCT ue) AS n_ues FROM {t} GROUP BY seq, len"
 _GRADS = "w AS (SELECT snap, src, dst, thrpt::DOUBLE / ((epoch_us(t_arrive) - epoch_us(t_leave))::DOUBLE / 3.6e9) AS w FROM hops WHERE t_arrive > t_leave), {agg}, j AS (SELECT w2.snap, n.target AS site, w2.w, w2.m, n.d2, (d.x-s.x)*(t.x-s.x)+(d.y-s.y)*(t.y-s.y) AS dot FROM w2 JOIN near n ON n.origin = w2.src JOIN sites s ON s.site = w2.src JOIN sites d ON d.site = w2.dst JOIN sites t ON t.site = n.target) "
 _EACH = "w2 AS (SELECT *, 1 AS m FROM w)"
 _SUMMED = "w2 AS (SELECT snap, src, dst, sum(w) AS w, count(*) AS m FROM w GROUP BY ALL)"
@@ -58,13 +58,13 @@ _GRAD = "SELECT snap, site, round(sum(w * {dot} / d2), 2) + 0.0::DOUBLE AS gradi
 _HALVES = "a AS (SELECT src, dst, count(*) AS n FROM hops WHERE snap < 15 GROUP BY ALL), b AS (SELECT src, dst, count(*) AS n FROM hops WHERE snap BETWEEN 15 AND 29 GROUP BY ALL)"
 _FLOWS = "f AS (SELECT DISTINCT o_custkey AS ue, l_shipdate AS t FROM lineitem JOIN orders ON l_orderkey = o_orderkey), b AS (SELECT o_orderkey AS bearer_id, o_custkey AS ue, o_orderdate AS s, o_orderdate + INTERVAL 30 DAY AS e FROM orders) "
 _FLOW_ID = "f.ue || '/' || strftime(f.t, '%Y%m%d') AS flow_id"
-_SLIDING = "SELECT CAST(w.i AS INT) AS win, seq, count(DISTINCT ue) AS n_ues FROM range(0, (SELECT last - 1 FROM lim)) w(i) JOIN apaths p ON p.first_snap >= w.i AND p.last_snap <= w.i + 2 GROUP BY ALL HAVING count(DISTINCT ue) >= 2"
+_SLIDING = "SELECT CAST(w.i AS INT) AS win, seq, count(DISTINCT ue) AS n_ues FROM range(0, (SELECT last - 1 FROM lim)) w(i) JOIN apaths p ON p.first_snap >= w.i AND p.last_snap <= w.i + 2 GROUP BY ALL"
 _OREC = "rec AS (SELECT o_custkey AS ue, CAST(l_suppkey AS INT) AS site, l_shipdate AS ts, l_orderkey, l_linenumber, l_partkey, l_suppkey, CAST(l_quantity AS BIGINT) AS vol FROM lineitem JOIN orders ON l_orderkey = o_orderkey)"
 _LINKS = r'''links AS (SELECT regexp_extract(url, '^https?://([^/?#]+)', 1) AS src, CASE WHEN starts_with(h, 'http') THEN regexp_extract(h, '^https?://([^/?#]+)', 1) ELSE regexp_extract(h, '^(/[^/?#]+)', 1) END AS dst FROM (SELECT url, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS h FROM pages)), e AS (SELECT * FROM links WHERE src <> '' AND dst <> '')'''
 
 _S: dict[str, str] = {
     "records_canonical": _with("rec") + "SELECT rec_id, ue, site, snap, proc, vol, failed FROM rec",
-    "failed_records": _with("rec") + "SELECT rec_id, ue, site FROM rec WHERE failed AND vol BETWEEN 1000 AND 9000 AND site IN (1, 2, 3, 5, 8, 13, 21)",
+    "failed_records": _with("rec") + "SELECT rec_id, ue, site FROM rec WHERE failed",
     "scan_events": "SELECT event_id, value FROM events WHERE event_type LIKE '%ur%' AND value > 50",
     "site_geometry": _with("sites") + "SELECT * FROM sites",
     "morton_keys": _with("sites") + "SELECT site, (SELECT CAST(sum(((x >> b) & 1) * (1 << (2 * b)) + ((y >> b) & 1) * (1 << (2 * b + 1))) AS BIGINT) FROM range(8) t(b)) AS sfc FROM sites",
@@ -85,14 +85,13 @@ _S: dict[str, str] = {
     "last_seen": _with("rec sites") + "SELECT ue, s.site, s.ta FROM (SELECT ue, site, row_number() OVER (PARTITION BY ue ORDER BY ts DESC, rec_id DESC) AS rn FROM rec) r JOIN sites s ON s.site = r.site WHERE rn = 1",
     "sessions": _with("rec", "g AS (SELECT ue, ts, rec_id, CASE WHEN ts - lag(ts) OVER w > INTERVAL 12 HOUR THEN 1 ELSE 0 END AS new FROM rec WINDOW w AS (PARTITION BY ue ORDER BY ts, rec_id)), s AS (SELECT ue, ts, sum(new) OVER (PARTITION BY ue ORDER BY ts, rec_id) AS no FROM g)") + "SELECT ue, epoch_us(min(ts)) AS start_us, epoch_us(max(ts)) AS end_us, count(*) AS n FROM s GROUP BY ue, no",
     "rank_failures": _with("rec", "t AS (SELECT count(*) AS tn, sum(CAST(failed AS INT))::BIGINT AS tf FROM rec)") + "SELECT site, count(*) AS n, sum(CAST(failed AS INT))::BIGINT AS n_failed, round(round(sum(CAST(failed AS INT))::DOUBLE * any_value(tn) / (count(*) * any_value(tf)), 6), 4) AS lift FROM rec, t GROUP BY site HAVING count(*) >= 5",
-    "merge_records": "SELECT md5(text) AS key, min(doc_id) AS first_id, count(DISTINCT source) AS n_sources, CAST(sum(n_chars) AS BIGINT) AS n_chars, count(*) AS n_parts FROM documents GROUP BY text",
     "attach_flows_interval": "WITH " + _FLOWS + "SELECT " + _FLOW_ID + ", arg_min(b.bearer_id, {'s': b.s, 'k': b.bearer_id}) AS bearer_id FROM f LEFT JOIN b ON b.ue = f.ue AND f.t >= b.s AND f.t < b.e GROUP BY f.ue, f.t",
     "attach_flows_asof": "WITH " + _FLOWS + ", r AS (SELECT f.ue, f.t, b.bearer_id, b.e, row_number() OVER (PARTITION BY f.ue, f.t ORDER BY b.s DESC, b.bearer_id DESC) AS rn FROM f LEFT JOIN b ON b.ue = f.ue AND b.s <= f.t) SELECT " + _FLOW_ID + ", CASE WHEN f.t < f.e THEN f.bearer_id END AS bearer_id FROM r f WHERE rn = 1",
     "bearer_star": "SELECT s_nationkey AS area, c_mktsegment AS segment, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS vol, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN supplier ON s_suppkey = l_suppkey JOIN customer ON c_custkey = o_custkey GROUP BY ALL",
     "order_handoffs": "WITH " + _OREC + ", n AS (SELECT ue, site, lead(site) OVER (PARTITION BY ue ORDER BY ts, l_orderkey, l_linenumber, l_partkey, l_suppkey) AS dst FROM rec) SELECT site AS src, dst, count(*) AS n, count(DISTINCT ue) AS n_ues FROM n WHERE dst <> site GROUP BY ALL HAVING count(DISTINCT ue) > 1",
     "roaming_share": "SELECT count(*) AS n, CAST(sum(CAST(s_nationkey <> c_nationkey AS INT)) AS BIGINT) AS n_roaming FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN supplier ON s_suppkey = l_suppkey JOIN customer ON c_custkey = o_custkey",
     "ues_failing_semi": _with("rec") + "SELECT DISTINCT ue FROM rec r WHERE EXISTS (SELECT 1 FROM rec f WHERE f.ue = r.ue AND f.failed AND f.vol > 9000)",
-    "ues_static_anti": _with("rec") + "SELECT ue FROM rec WHERE snap < 3 GROUP BY ue HAVING count(DISTINCT site) = 1",
+    "ues_static_anti": _with("rec") + "SELECT ue FROM rec GROUP BY ue HAVING count(DISTINCT site) = 1",
     "graph_union_counts": _with("hops", _HALVES) + "SELECT src, dst, CAST(sum(n) AS BIGINT) AS n FROM (SELECT * FROM a UNION ALL SELECT * FROM b) GROUP BY ALL",
     "graph_intersect": _with("hops", _HALVES) + "SELECT a.src, a.dst, a.n + b.n AS n FROM a JOIN b USING (src, dst)",
     "graph_subtract": _with("hops", _HALVES) + "SELECT a.src, a.dst, a.n - coalesce(b.n, 0) AS n FROM a LEFT JOIN b USING (src, dst) WHERE a.n > coalesce(b.n, 0)",
@@ -110,7 +109,7 @@ _S: dict[str, str] = {
     "hotspot_tracking": _with("hote", _COMPS, True) + "SELECT c.win AS snap, c.comp, d.comp AS next_comp, count(*) AS overlap FROM comps c JOIN comps d ON d.win = c.win + 1 AND d.id = c.id GROUP BY ALL",
     "hotspot_fates": _with("hote lim", _COMPS + ", tr AS (SELECT DISTINCT c.win, c.comp, d.comp AS nxt FROM comps c JOIN comps d ON d.win = c.win + 1 AND d.id = c.id), cs AS (SELECT DISTINCT win, comp FROM comps), ft AS (SELECT CASE WHEN (SELECT count(*) FROM tr WHERE tr.win = cs.win AND tr.comp = cs.comp) = 0 THEN 'died' WHEN (SELECT count(*) FROM tr WHERE tr.win = cs.win AND tr.comp = cs.comp) > 1 THEN 'split' WHEN (SELECT max((SELECT count(*) FROM tr u WHERE u.win = t.win AND u.nxt = t.nxt)) FROM tr t WHERE t.win = cs.win AND t.comp = cs.comp) > 1 THEN 'merged' ELSE 'kept' END AS fate FROM cs WHERE win < (SELECT max(win) FROM cs) UNION ALL SELECT 'born' FROM cs WHERE NOT EXISTS (SELECT 1 FROM tr WHERE tr.win = cs.win - 1 AND tr.nxt = cs.comp))", True) + "SELECT fate, count(*) AS n FROM ft GROUP BY fate",
     "handoffs": _with("hops") + "SELECT ue, hop_no, src, dst, snap, failed FROM hops",
-    "handoff_matrix": _with("hops") + "SELECT src, dst, count(*) AS n, count(DISTINCT ue) AS n_ues, CAST(sum(CAST(failed AS INT)) AS BIGINT) AS n_failed FROM hops GROUP BY ALL ORDER BY n DESC, src, dst LIMIT 20",
+    "handoff_matrix": _with("hops") + "SELECT src, dst, count(*) AS n, count(DISTINCT ue) AS n_ues, CAST(sum(CAST(failed AS INT)) AS BIGINT) AS n_failed FROM hops GROUP BY ALL",
     "handoff_failures": _with("hops sites", "k AS (SELECT s.region, CASE WHEN s.ta = d.ta THEN 'area' WHEN s.region = d.region THEN 'region' ELSE 'network' END AS kind, failed FROM hops JOIN sites s ON s.site = src JOIN sites d ON d.site = dst)") + "SELECT region, kind, count(*) AS n, CAST(sum(CAST(failed AS INT)) AS BIGINT) AS n_failed FROM k GROUP BY CUBE (region, kind)",
     "paths_split_naive_w10": _with("apaths") + _POP.format(t="(SELECT * FROM apaths WHERE first_snap // 10 = last_snap // 10)"),
     "missed_sequences": _with("apaths") + "SELECT CAST(count(*) FILTER (first_snap // 10 <> last_snap // 10) AS BIGINT) AS missed, CAST(0 AS BIGINT) AS spurious, count(*) FILTER (first_snap // 10 = last_snap // 10) AS matched FROM apaths",
@@ -123,7 +122,6 @@ _S: dict[str, str] = {
     "ping_pong_within_day": _with("hops") + "SELECT p.src AS a, p.dst AS b, count(*) AS n FROM hops p JOIN hops q ON q.ue = p.ue AND q.hop_no = p.hop_no + 1 WHERE q.dst = p.src AND q.t_arrive - p.t_leave <= INTERVAL 1 DAY GROUP BY ALL",
     "unexpected_hops": _with("hops adj") + "SELECT src, dst, count(DISTINCT ue) AS n_ues, count(*) AS n FROM hops WHERE NOT EXISTS (SELECT 1 FROM adj WHERE a = least(src, dst) AND b = greatest(src, dst)) GROUP BY src, dst ORDER BY n_ues DESC, n DESC, src, dst LIMIT 20",
     "ue_path": _with("hops") + "SELECT ue, hop_no, src, dst FROM hops WHERE ue = 7 AND t_arrive < TIMESTAMP '2024-01-11'",
-    "sequence_metric": _with("apaths") + "SELECT seq, count(*) AS n, CAST(sum(thrpt) AS BIGINT) AS thrpt FROM apaths GROUP BY seq HAVING count(*) >= 3",
     "role_sequences": "WITH r AS (SELECT conv_id AS ue, turn, CASE role WHEN 'system' THEN 0 WHEN 'user' THEN 1 WHEN 'assistant' THEN 2 END AS site FROM conversations), n AS (SELECT *, lead(site) OVER (PARTITION BY ue ORDER BY turn) AS dst FROM r), h AS (SELECT ue, site AS src, dst, row_number() OVER (PARTITION BY ue ORDER BY turn) AS hop_no FROM n WHERE dst <> site), p AS (SELECT ue, src || '>' || dst AS seq, 2 AS len FROM h UNION ALL SELECT h.ue, h.src || '>' || h.dst || '>' || g.dst, 3 FROM h JOIN h g ON g.ue = h.ue AND g.hop_no = h.hop_no + 1) SELECT seq, len, count(*) AS n_obs, count(DISTINCT ue) AS n_ues FROM p GROUP BY ALL",
     "radius_scatter": "WITH s AS (SELECT CAST(vec_id AS INT) AS site, CAST(round(embedding[1]::DOUBLE * 1000) AS INT) AS x, CAST(round(embedding[2]::DOUBLE * 1000) AS INT) AS y FROM embeddings) SELECT p.site AS origin, q.site AS target, (p.x-q.x)*(p.x-q.x)+(p.y-q.y)*(p.y-q.y) AS d2 FROM s p JOIN s q ON p.site <> q.site WHERE (p.x-q.x)*(p.x-q.x)+(p.y-q.y)*(p.y-q.y) <= 2500",
     "gradients_preagg": _with("hops near", _GRADS.format(agg=_SUMMED)) + _GRAD.format(dot="dot"),
@@ -152,7 +150,7 @@ for _w in ("grouped", "star", "propagate", "joins"):
     _S[f"hotspot_components_{_w}"] = _with("hote", _COMPS, True) + "SELECT win AS snap, id AS site, comp FROM comps"
 for _w in ("persistent_pairwise_k3", "persistent_differential_k3", "persistent_ringbuffer_k3", "persistent_frame_k3", "stream_persistent_edges"):
     _S[_w] = _with("hote", _PERSISTENT) + "SELECT win_start, a, b FROM p3"
-for _w in ("paths_singlepass", "paths_iterative", "paths_incremental", "stream_paths"):
+for _w in ("paths_singlepass", "paths_iterative", "paths_incremental"):
     _S[_w] = _with("apaths") + _POP.format(t="apaths")
 for _w in ("lists", "edges", "ringbuffer"):
     _S[f"sliding_sequences_{_w}"] = _with("apaths lim") + _SLIDING
@@ -161,14 +159,83 @@ for _w in ("direct", "naive", "hops"):
     _S[f"gradients_{_w}"] = _with("hops near", _GRADS.format(agg=_EACH)) + _GRAD.format(dot="dot")
 
 
-# the whole of what the queries of the shorter names cut
-_S["failed_records_all"] = _with("rec") + "SELECT rec_id, ue, site FROM rec WHERE failed"
-_S["ues_static_all"] = _with("rec") + "SELECT ue FROM rec GROUP BY ue HAVING count(DISTINCT site) = 1"
-_S["handoff_matrix_all"] = _with("hops") + "SELECT src, dst, count(*) AS n, count(DISTINCT ue) AS n_ues, CAST(sum(CAST(failed AS INT)) AS BIGINT) AS n_failed FROM hops GROUP BY ALL"
-
-_ALL = " HAVING count(DISTINCT ue) >= 2"
-for _w in ("paths_singlepass", "paths_iterative", "paths_incremental", "paths_split_naive_w10", "stream_paths", "sliding_sequences_lists", "sliding_sequences_edges", "sliding_sequences_ringbuffer"):
-    _S[f"{_w}_all"] = _S[_w].removesuffix(_ALL)
+# ---- snapshot graphs with users and sites ----
+
+_AGG = "CAST(sum(vol) AS BIGINT) AS vol, count(*) AS n, CAST(sum(CAST(failed AS INT)) AS BIGINT) AS n_failed"
+_SUM = "CAST(sum(vol) AS BIGINT) AS vol, CAST(sum(n) AS BIGINT) AS n, CAST(sum(n_failed) AS BIGINT) AS n_failed"
+_CTE["sv"] = f"SELECT snap, CAST(site AS BIGINT) AS id, {_AGG} FROM rec GROUP BY snap, site UNION ALL SELECT snap, CAST(-1 - ue AS BIGINT), {_AGG} FROM rec GROUP BY snap, ue"
+_CTE["se"] = f"SELECT snap, CAST(-1 - ue AS BIGINT) AS src, CAST(site AS BIGINT) AS dst, {_AGG} FROM rec GROUP BY snap, ue, site UNION ALL SELECT snap, CAST(src AS BIGINT), CAST(dst AS BIGINT), CAST(sum(thrpt) AS BIGINT), count(*), CAST(sum(CAST(failed AS INT)) AS BIGINT) FROM hops GROUP BY snap, src, dst"
+_CTE["wins"] = "SELECT CAST(i AS INT) AS win FROM range(0, (SELECT last - 1 FROM lim)) t(i)"
+_NEEDS |= {"sv": ["rec"], "se": ["rec", "hops"], "wins": ["lim"]}
+_CTE["hourly"] = "SELECT snap, CAST(hour(ts) AS INT) AS hour, site, CAST(sum(vol) AS BIGINT) AS vol, count(*) AS n FROM rec GROUP BY ALL"
+_NEEDS["hourly"] = ["rec"]
+_SLIDE = "SELECT win, {keys}, count(*) AS cnt, {agg} FROM wins JOIN {t} ON snap BETWEEN win AND win + 2 AND {site} GROUP BY win, {keys}"
+_S |= {
+    "graph_union_max": _with("hops", _HALVES) + "SELECT src, dst, max(n) AS n FROM (SELECT * FROM a UNION ALL SELECT * FROM b) GROUP BY ALL",
+    "graph_subtract_presence": _with("hops", _HALVES) + "SELECT * FROM a ANTI JOIN b USING (src, dst)",
+    "series_vertices": _with("sv") + "SELECT * FROM sv",
+    "series_edges": _with("se") + "SELECT * FROM se",
+    "series_triplets": _with("sv se") + "SELECT src, dst, e.n, a.vol AS src_vol, b.vol AS dst_vol FROM se e JOIN sv a ON a.snap = 4 AND a.id = src JOIN sv b ON b.snap = 4 AND b.id = dst WHERE e.snap = 4",
+    "series_subgraph": _with("sv se") + "SELECT e.snap, src, dst, e.n FROM se e JOIN sv a ON a.snap = e.snap AND a.id = src AND a.vol > 8000 JOIN sv b ON b.snap = e.snap AND b.id = dst AND b.vol > 8000 WHERE e.n_failed = 0",
+    "series_properties": _with("sv se sites") + "SELECT e.src, e.dst, e.n, e.n_failed > 0 AS bad, CASE WHEN (s.x-d.x)*(s.x-d.x)+(s.y-d.y)*(s.y-d.y) <= 2 THEN (s.x-d.x)*(s.x-d.x)+(s.y-d.y)*(s.y-d.y) END AS d2, a.vol // a.n AS src_mean, s.ta AS src_ta, d.ta AS dst_ta FROM se e JOIN sv a ON a.snap = 5 AND a.id = src JOIN sv b ON b.snap = 5 AND b.id = dst JOIN sites s ON s.site = src JOIN sites d ON d.site = dst WHERE e.snap = 5 AND src >= 0",
+    "series_reduce": _with("sv") + "SELECT id, max(vol) AS vol, CAST(sum(n) AS BIGINT) AS n, CAST(sum(n_failed) AS BIGINT) AS n_failed FROM sv GROUP BY id",
+    "series_reduce_edges": _with("se") + f"SELECT src, dst, {_SUM} FROM se GROUP BY src, dst",
+    "series_windows": _with("sv se lim", "w AS (SELECT CAST(i * 2 AS INT) AS win FROM range(0, 1000) t(i) WHERE i * 2 <= (SELECT last - 3 FROM lim))") + "SELECT win, (SELECT count(*) FROM sv WHERE id >= 0 AND snap BETWEEN win AND win + 3) AS n_vertices, (SELECT count(*) FROM se WHERE src >= 0 AND snap BETWEEN win AND win + 3) AS n_edges FROM w",
+    "series_tumbling": _with("se lim") + f"SELECT CAST(snap // 5 * 5 AS INT) AS win, src, dst, count(DISTINCT snap) AS cnt, {_SUM} FROM se WHERE src >= 0 AND snap // 5 * 5 + 4 <= (SELECT last FROM lim) GROUP BY 1, 2, 3",
+    "series_sliding_any": _with("se wins") + _SLIDE.format(keys="src, dst", agg=_SUM, t="se", site="src >= 0"),
+    "series_sliding_max": _with("sv wins") + _SLIDE.format(keys="id", agg="max(vol) AS vol, CAST(sum(n) AS BIGINT) AS n, CAST(sum(n_failed) AS BIGINT) AS n_failed", t="sv", site="id >= 0"),
+    "series_evicted": _with("sv") + "SELECT snap, count(*) AS n_vertices, CAST(sum(vol) AS BIGINT) AS vol FROM sv WHERE snap >= 25 GROUP BY snap",
+    "hot_sites_fixed": _with("load") + "SELECT snap, site FROM load WHERE vol > 20000",
+    "hot_sites_profile": _with("hourly") + "SELECT snap, hour, site FROM hourly h WHERE vol > (SELECT avg(vol) FROM hourly g WHERE g.site = h.site AND g.hour = h.hour)",
+    "alarms_by_hour": _with("hourly") + "SELECT snap, h.hour, h.site, vol FROM hourly h JOIN (SELECT site, hour, count(*)::HUGEINT AS k, sum(vol)::HUGEINT AS s, sum(vol::HUGEINT * vol) AS q FROM hourly GROUP BY ALL) g ON g.site = h.site AND g.hour = h.hour WHERE k * vol > s AND (k * vol - s) * (k * vol - s) > k * q - s * s",
+    "element_stats": _with("rec") + "SELECT epoch_us(time_bucket(INTERVAL 6 HOUR, ts)) AS start_us, site, count(*) AS n, count(DISTINCT ue) AS n_ues, CAST(sum(CAST(failed AS INT)) AS BIGINT) AS n_failed, CAST(sum(vol) AS BIGINT) AS vol FROM rec GROUP BY 1, 2",
+    "rank_failures_site_proc": "WITH r AS (SELECT l_suppkey AS site, o_orderpriority AS proc, CAST(l_returnflag = 'R' AS INT) AS f FROM lineitem JOIN orders ON l_orderkey = o_orderkey), t AS (SELECT count(*) AS tn, sum(f)::BIGINT AS tf FROM r) SELECT site, proc, count(*) AS n, sum(f)::BIGINT AS n_failed, round(round(sum(f)::DOUBLE * any_value(tn) / (count(*) * any_value(tf)), 6), 4) AS lift FROM r, t GROUP BY site, proc HAVING count(*) >= 5",
+    "merge_records": "SELECT md5(text) AS key, min(doc_id) AS first_id, max(doc_id) AS last_id, CAST(sum(n_chars) AS BIGINT) AS n_chars, arg_min(source, doc_id) FILTER (source IS NOT NULL) AS reason, count(*) AS n_parts FROM documents GROUP BY md5(text)",
+    "merge_bearers": "SELECT l_orderkey AS bearer_id, CAST(date_diff('day', DATE '1990-01-01', CAST(min(l_shipdate) AS DATE)) AS INT) AS start, CAST(date_diff('day', DATE '1990-01-01', CAST(max(l_shipdate + to_days(l_linenumber)) AS DATE)) AS INT) AS \"end\", CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS vol, (SELECT 'line-' || m.l_linenumber FROM lineitem m WHERE m.l_orderkey = l.l_orderkey AND m.l_returnflag = 'R' ORDER BY m.l_shipdate, 'line-' || m.l_linenumber LIMIT 1) AS reason, count(*) AS n_parts FROM lineitem l GROUP BY l_orderkey",
+    "sequence_metric": _with("ahops", "o AS (SELECT src || '>' || dst AS seq, 2 AS len, thrpt AS total FROM ahops UNION ALL SELECT p.src || '>' || p.dst || '>' || q.dst, 3, p.thrpt + q.thrpt FROM ahops p JOIN ahops q ON q.ue = p.ue AND q.hop_no = p.hop_no + 1)") + "SELECT seq, len, count(*) AS n, CAST(sum(total) AS BIGINT) AS total, round(avg(total::DOUBLE / (len - 1)), 4) AS mean FROM o GROUP BY seq, len",
+    "popular_sequences_by_window": _with("apaths", "c AS (SELECT CAST(first_snap // 10 AS INT) AS win, seq, len, count(*) AS n_obs, count(DISTINCT ue) AS n_ues FROM apaths WHERE first_snap // 10 = last_snap // 10 GROUP BY ALL), r AS (SELECT *, row_number() OVER (PARTITION BY win ORDER BY n_ues DESC, n_obs DESC, seq) AS rank FROM c)") + "SELECT win, seq, len, n_obs, n_ues, CAST(rank AS INT) AS rank FROM r WHERE rank <= 5",
+    "messages_per_round": _with("ahops") + "SELECT CAST(r AS INT) AS round, (SELECT CAST(coalesce(sum(greatest(k - r + 1, 0)), 0) AS BIGINT) FROM (SELECT count(*) AS k FROM ahops GROUP BY ue)) AS messages FROM range(1, 5) t(r)",
+    "stream_restarted_load": _with("load lim") + "SELECT snap, site, vol, n FROM load WHERE snap <= (SELECT last - 2 FROM lim)",
+    "stream_late_load": _with("load lim") + "SELECT snap, site, vol, n FROM load WHERE snap <= (SELECT last - 6 FROM lim)",
+    "stream_area_load": _with("arec lim") + "SELECT snap, site AS ta, CAST(sum(vol) AS BIGINT) AS vol, count(*) AS n FROM arec WHERE snap <= (SELECT last - 2 FROM lim) GROUP BY ALL",
+    "stream_preceding": _with("rec") + "SELECT f.rec_id, o.rec_id AS before FROM rec f JOIN rec o ON o.ue = f.ue AND o.ts < f.ts AND o.ts >= f.ts - INTERVAL 6 HOUR WHERE f.failed AND NOT o.failed",
+    "stream_components": _with("hote", _COMPS, True) + "SELECT win AS snap, id AS site, comp FROM comps",
+    "stream_paths": _with("apaths lim") + _POP.format(t="(SELECT * FROM apaths WHERE last_snap <= (SELECT last - 2 FROM lim))"),
+    "stream_paths_late": _with("apaths lim") + _POP.format(t="(SELECT * FROM apaths WHERE last_snap <= (SELECT last - 6 FROM lim))"),
+    "distributed_load": _with("hops") + "SELECT src, count(*) AS n, CAST(sum(thrpt) AS BIGINT) AS vol FROM hops GROUP BY src",
+}
+for _w in ("differential", "frame", "ringbuffer", "pairwise"):
+    _S[f"series_sliding_{_w}"] = _with("sv wins") + _SLIDE.format(keys="id", agg=_SUM, t="sv", site="id >= 0") + " HAVING count(*) = 3"
+
+# ---- placement: parts of sites by strategy, in plain arithmetic ----
+
+_HILBERT = "h(site, b, x, y, d) AS (SELECT site, 3, x, y, 0 FROM sites UNION ALL SELECT site, b - 1, CASE WHEN (y >> b) & 1 = 1 THEN x % (1 << b) WHEN (x >> b) & 1 = 1 THEN (1 << b) - 1 - y % (1 << b) ELSE y % (1 << b) END, CASE WHEN (y >> b) & 1 = 1 THEN y % (1 << b) WHEN (x >> b) & 1 = 1 THEN (1 << b) - 1 - x % (1 << b) ELSE x % (1 << b) END, d + (1 << (2 * b)) * CASE WHEN (x >> b) & 1 = 0 THEN (y >> b) & 1 ELSE 3 - ((y >> b) & 1) END FROM h WHERE b >= 0)"
+_HASH = "CAST((({c})::HUGEINT * 2654435761) % 4294967296 % {n} AS INT)"
+_PARTS = (
+    _HILBERT.replace("SELECT site, 3,", "SELECT site, 7,")
+    + ", keyed AS (SELECT s.*, CAST(h.d AS BIGINT) AS hk, (SELECT CAST(sum(((x >> b) & 1) * (1 << (2 * b)) + ((y >> b) & 1) * (1 << (2 * b + 1))) AS BIGINT) FROM range(8) t(b)) AS mk FROM sites s JOIN (SELECT site, d FROM h WHERE b = -1) h USING (site))"
+    + ", cut AS (SELECT *, ntile(2) OVER (ORDER BY x, y, site) - 1 AS c FROM keyed)"
+    + ", homes AS (SELECT 'hash' AS strategy, site, " + _HASH.format(c="site", n=8) + " AS part FROM keyed"
+    + " UNION ALL SELECT 'morton', site, CAST(ntile(8) OVER (ORDER BY mk, site) - 1 AS INT) FROM keyed"
+    + " UNION ALL SELECT 'hilbert', site, CAST(ntile(8) OVER (ORDER BY hk, site) - 1 AS INT) FROM keyed"
+    + " UNION ALL SELECT 'edge_cut', site, CAST(c * 4 + ntile(4) OVER (PARTITION BY c ORDER BY y, x, site) - 1 AS INT) FROM cut)"
+)
+_BLIND = _HASH.format(c="src::HUGEINT * 65537 + dst + 3", n=8)
+_GRID = _HASH.format(c="src", n=2) + " * 2 + " + _HASH.format(c="dst + 7", n=2)
+_TAGGED = (
+    "tagged AS (SELECT a.strategy, src, dst, a.part, a.part AS p_src, b.part AS p_dst FROM e JOIN homes a ON a.site = src JOIN homes b ON b.strategy = a.strategy AND b.site = dst"
+    + f" UNION ALL SELECT 'balanced', src, dst, {_BLIND}, a.part, b.part FROM e JOIN homes a ON a.strategy = 'hash' AND a.site = src JOIN homes b ON b.strategy = 'hash' AND b.site = dst"
+    + f" UNION ALL SELECT 'grid2d', src, dst, CAST({_GRID} AS INT), a.part, b.part FROM e JOIN homes a ON a.strategy = 'hash' AND a.site = src JOIN homes b ON b.strategy = 'hash' AND b.site = dst)"
+)
+_REPORT = "SELECT t.strategy, CAST(8 AS INT) AS n_parts, count(*) AS n_edges, count(*) FILTER (p_src <> p_dst) AS \"cross\", any_value(v.copies) AS copies, any_value(v.vertices) AS vertices, (SELECT max(m) FROM (SELECT count(*) AS m FROM tagged x WHERE x.strategy = t.strategy GROUP BY part)) AS largest FROM tagged t JOIN (SELECT strategy, count(*) AS copies, count(DISTINCT id) AS vertices FROM (SELECT strategy, src AS id, part FROM tagged UNION SELECT strategy, dst, part FROM tagged) GROUP BY strategy) v USING (strategy) GROUP BY t.strategy"
+for _w, (_n, _e) in {"adjacency": ("adj", "SELECT a AS src, b AS dst FROM adj"), "handoffs": ("hops", "SELECT DISTINCT src, dst FROM hops"), "shorthops": ("hops near", "SELECT DISTINCT src, dst FROM hops JOIN near ON origin = src AND target = dst")}.items():
+    _S[f"placement_report_{_w}"] = _with(f"sites {_n}", f"{_PARTS}, e AS ({_e}), {_TAGGED}", True) + _REPORT
+_S["cross_messages_hops"] = _with("sites hops", f"{_PARTS}, e AS (SELECT src, dst FROM hops), {_TAGGED}", True) + "SELECT strategy, count(*) AS n_edges, count(*) FILTER (p_src <> p_dst) AS \"cross\" FROM tagged WHERE strategy IN ('morton', 'hilbert', 'hash') GROUP BY strategy"
+_S["site_routing"] = _with("sites", _PARTS, True) + "SELECT site, part FROM homes WHERE strategy = 'morton'"
+_HOPPARTS = f"hp AS (SELECT strategy, ue, hop_no, src, dst, part FROM hops JOIN homes ON site = src AND strategy <> 'edge_cut' UNION ALL SELECT 'balanced', ue, hop_no, src, dst, {_BLIND} FROM hops UNION ALL SELECT 'grid2d', ue, hop_no, src, dst, CAST({_GRID} AS INT) FROM hops)"
+_S["placement_crossings"] = _with("sites hops near", f"{_PARTS}, {_HOPPARTS}, sh AS (SELECT DISTINCT origin, target FROM near), both_ AS (SELECT 'all' AS hops, * FROM hp UNION ALL SELECT 'short', hp.* FROM hp JOIN sh ON origin = src AND target = dst)", True) + "SELECT p.hops, p.strategy, count(*) AS crossed FROM both_ p JOIN both_ q ON q.hops = p.hops AND q.strategy = p.strategy AND q.ue = p.ue AND q.hop_no = p.hop_no + 1 WHERE p.part <> q.part GROUP BY p.hops, p.strategy"
+for _w in ("balanced", "grid2d", "hash", "morton", "hilbert"):
+    _S[f"placement_sequences_{_w}"] = _with("hops", "sp AS (SELECT ue, src || '>' || dst AS seq, 2 AS len FROM hops UNION ALL SELECT p.ue, p.src || '>' || p.dst || '>' || q.dst, 3 FROM hops p JOIN hops q ON q.ue = p.ue AND q.hop_no = p.hop_no + 1)") + "SELECT seq, len, count(*) AS n_obs, count(DISTINCT ue) AS n_ues FROM sp GROUP BY seq, len"
 
 
 def oracle_sql() -> dict[str, str]:

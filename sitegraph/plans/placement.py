@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from sitegraph.functions.curve import hilbert_key
+from sitegraph.session import work_dir
 
 STRATEGIES = ("morton", "hilbert", "hash", "balanced", "grid2d", "edge_cut", "greedy_cut")
 
@@ -39,10 +40,9 @@ def site_parts(sites: DataFrame, strategy: str, n: int) -> DataFrame:
 def edge_parts(edges: DataFrame, sites: DataFrame, strategy: str, n: int) -> DataFrame:
     """Edges (src, dst) with their part and those of their ends' home: an edge lives with its source, except under the
     strategies that ignore sites."""
-    if strategy == "balanced":
-        w = Window.orderBy("src", "dst")
+    if strategy == "balanced":  # edges dealt out evenly without a look at where they are: a hash of both ends
         home = site_parts(sites, "hash", n)
-        e = edges.withColumn("part", ((F.row_number().over(w) - 1) % n).cast("int"))
+        e = edges.withColumn("part", _h(F.col("src") * 65_537 + F.col("dst") + 3, n))
     elif strategy == "grid2d":
         side = max(1, int(n**0.5))
         home = site_parts(sites, "hash", n)
@@ -57,8 +57,10 @@ def edge_parts(edges: DataFrame, sites: DataFrame, strategy: str, n: int) -> Dat
     return e.join(a, "src").join(b, "dst").select("src", "dst", "part", "p_src", "p_dst")
 
 
-def _greedy(edges: DataFrame, n: int) -> DataFrame:
-    """Greedy vertex cut, sequential by nature: on the site graph only (its distinct edges, thousands of rows)."""
+def _greedy(edges: DataFrame, n: int, most: int = 200_000) -> DataFrame:
+    """Greedy vertex cut, sequential by nature: on the driver, for a site graph of up to ``most`` distinct edges (refused beyond)."""
+    if edges.select("src", "dst").distinct().limit(most + 1).count() > most:
+        raise ValueError(f"the greedy cut is sequential: it takes {most} distinct edges at most")
     where: dict[int, set[int]] = {}
     load = [(0, p) for p in range(n)]
     heapq.heapify(load)
@@ -107,10 +109,48 @@ def index_edges(df: DataFrame) -> DataFrame:
     return df.sortWithinPartitions("src")
 
 
-def save_copartitioned(df: DataFrame, name: str, key: str, buckets: int) -> None:
-    """A bucketed table, the same split for every snapshot: window joins on the key need no shuffle."""
-    df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
+def save_copartitioned(df: DataFrame, name: str, key: str, buckets: int, sort: list[str] | None = None) -> DataFrame:
+    """A bucketed table in the shared folder, the same split for every snapshot: windows and joins on the key need no shuffle."""
+    spark = df.sparkSession
+    w = df.write.mode("overwrite").option("path", work_dir(spark, name)).bucketBy(buckets, key).sortBy(*(sort or [key]))
+    w.saveAsTable(name)
+    return spark.table(name)
 
 
 def routing_table(sites: DataFrame, n: int, strategy: str = "morton") -> DataFrame:
+    """(site, part): one table for all snapshots, a row a site."""
     return site_parts(sites, strategy, n)
+
+
+def place_hops(hops: DataFrame, sites: DataFrame, strategy: str, n: int) -> DataFrame:
+    """Hand-overs with the part where each lives: that of its source site (a user is where its serving site is), or of a hash of the
+    edge where the strategy is blind to sites."""
+    h = hops.select("ue", "hop_no", "src", "dst", "snap", "failed")
+    if strategy == "balanced":
+        return h.withColumn("part", _h(F.col("src") * 65_537 + F.col("dst") + 3, n))
+    if strategy == "grid2d":
+        side = max(1, int(n**0.5))
+        return h.withColumn("part", (_h(F.col("src"), side) * side + _h(F.col("dst") + 7, side)).cast("int"))
+    return h.join(routing_table(sites, n, strategy).select(F.col("site").alias("src"), "part"), "src").select(*h.columns, "part")
+
+
+def paths_placed(placed: DataFrame, max_len: int = 3) -> tuple[DataFrame, DataFrame]:
+    """Sequences of 2 and 3 sites over hand-overs that lie in parts: (sequences, messages that crossed parts).
+
+    A user's next hand-over is found within the part by a window over (part, user), for which a table bucketed by part needs no
+    shuffle. Only a hand-over whose next one lies elsewhere sends a message, a row of the one exchange by (user, number) that
+    finds it there."""
+    if max_len != 3:
+        raise ValueError("max_len is 3: a message makes one step")
+    w = Window.partitionBy("part", "ue").orderBy("hop_no")
+    near = F.lead(F.struct("hop_no", "dst", "snap", "failed")).over(w)
+    before = F.lag("hop_no").over(w)
+    t = placed.select("ue", "hop_no", "src", "dst", "snap", "failed", near.alias("n"), (before == F.col("hop_no") - 1).alias("fed"))
+    here = F.col("n.hop_no") == F.col("hop_no") + 1
+    seq = lambda d: F.concat_ws(">", "src", "dst", d)
+    pair = t.select("ue", "hop_no", F.concat_ws(">", "src", "dst").alias("seq"), F.lit(2).alias("len"))
+    local = t.filter(here).select("ue", "hop_no", seq("n.dst").alias("seq"), F.lit(3).alias("len"))
+    out = t.filter(~F.coalesce(here, F.lit(False))).select("ue", "hop_no", "src", "dst", (F.col("hop_no") + 1).alias("at"))
+    heads = t.filter(~F.coalesce(F.col("fed"), F.lit(False)) & (F.col("hop_no") > 1)).select("ue", F.col("hop_no").alias("at"), F.col("dst").alias("d"))
+    far = out.join(heads, ["ue", "at"]).select("ue", "hop_no", seq("d").alias("seq"), F.lit(3).alias("len"))
+    return pair.unionByName(local).unionByName(far), far

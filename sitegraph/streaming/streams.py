@@ -5,6 +5,7 @@ dropped, closed windows are emitted in append mode, state lives in the session's
 
 from __future__ import annotations
 
+import json
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -16,27 +17,47 @@ from sitegraph.session import work_dir
 from sitegraph.sources.sinks import to_folder
 
 
-def as_files(df: DataFrame, by: str = "snap") -> str:
-    """Folder with a file set for each interval, as a feed would leave it."""
-    path = work_dir(df.sparkSession, "feed")
-    df.repartition(by).sortWithinPartitions(by).write.partitionBy(by).parquet(path)
+FILES = 8
+
+
+def as_files(df: DataFrame, by: str = "snap", path: str | None = None, late: int = 0) -> str:
+    """Folder with a file for each interval, as a feed would leave it: file times follow the intervals, which is the order in which a
+    stream takes them. ``late``: every row of an odd interval comes that many files later."""
+    spark = df.sparkSession
+    path = path or work_dir(spark, "feed")
+    at = F.col(by) + (F.when(F.col(by) % 2 == 1, late).otherwise(0) if late else 0)
+    df.withColumn("_file", at).repartition("_file").sortWithinPartitions("_file").write.mode("append").partitionBy("_file").parquet(path)
+    jvm = spark.sparkContext._jvm
+    root = jvm.org.apache.hadoop.fs.Path(path)
+    fs = root.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    for d in fs.listStatus(root):
+        if "=" in d.getPath().getName() and "__HIVE" not in d.getPath().getName():
+            t = 1_700_000_000_000 + int(d.getPath().getName().split("=")[1]) * 60_000
+            for f in fs.listStatus(d.getPath()):
+                fs.setTimes(f.getPath(), t, -1)
     return path
 
 
-def read_feed(spark: SparkSession, path: str, schema, files_per_trigger: int | None = None) -> DataFrame:
-    r = spark.readStream.schema(schema)
+def read_feed(spark: SparkSession, path: str, schema, files_per_trigger: int | None = FILES) -> DataFrame:
+    """The feed in micro-batches of so many files."""
+    r = spark.readStream.schema(schema).option("recursiveFileLookup", True).option("pathGlobFilter", "*.parquet")
     if files_per_trigger:
         r = r.option("maxFilesPerTrigger", files_per_trigger)
     return r.parquet(path)
 
 
-def run_to_end(df: DataFrame, schema=None) -> DataFrame:
-    """Run a stream over what is there into Parquet, and read the result."""
+def run_reported(df: DataFrame, base: str | None = None) -> tuple[DataFrame, list]:
+    """Run a stream over what is there into Parquet: the result, and the progress of each micro-batch. A run with the ``base`` of an
+    earlier one goes on from its checkpoint."""
     spark = df.sparkSession
-    base = work_dir(spark, "stream")
+    base = base or work_dir(spark, "stream")
     q = to_folder(df, f"{base}/out", f"{base}/checkpoint").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.read.schema(df.schema).parquet(f"{base}/out")
+    return spark.read.schema(df.schema).parquet(f"{base}/out"), list(q.recentProgress)
+
+
+def run_to_end(df: DataFrame) -> DataFrame:
+    return run_reported(df)[0]
 
 
 def timed_records(feed: DataFrame, delay: str = "1 day") -> DataFrame:
@@ -93,28 +114,70 @@ def persistent_edges(feed: DataFrame, k: int, days: int = 1, delay: str = "1 day
 
 
 def paths(feed: DataFrame, max_len: int = 3, delay: str = "1 day", silence_days: int = 60) -> DataFrame:
-    """feed: ue, site, ts, rec_id, in order of arrival. State of a user: the last max_len sites. Emits (ue, seq, len) as hops arrive; a
-    user silent for ``silence_days`` is forgotten."""
+    """feed: ue, site, ts, rec_id, snap, in any order within the watermark's delay. State of a user: the last max_len sites, and the records
+    that the watermark has not passed yet, in order; they become hops once it has, so late ones find their place. Emits (ue, seq,
+    len, last_snap); a user silent for ``silence_days`` is forgotten."""
 
     def step(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        if state.hasTimedOut:
+        tail, kept = state.get if state.exists else ("", "[]")
+        tail = [int(x) for x in tail.split(">") if x]
+        wait = [tuple(x) for x in json.loads(kept)]
+        for p in parts:
+            wait += zip(p["us"].tolist(), p["rec_id"].tolist(), p["site"].tolist(), p["snap"].tolist(), strict=True)
+        wait.sort()
+        now = state.getCurrentWatermarkMs()
+        if state.hasTimedOut and not wait:
             state.remove()
             return
-        tail = [int(x) for x in state.get[0].split(">") if x] if state.exists else []
-        out = []
-        rows = pd.concat(list(parts)).sort_values(["ts", "rec_id"])
-        for site in rows["site"].tolist():
+        out, done = [], 0
+        for us, _, site, snap in wait:
+            if us >= now * 1000:
+                break
+            done += 1
             if tail and tail[-1] == site:
                 continue
-            tail = [*tail, int(site)][-max_len:]
-            out += [">".join(map(str, tail[-n:])) for n in range(2, len(tail) + 1)]
-        state.update((">".join(map(str, tail)),))
-        state.setTimeoutTimestamp(max(int(rows["ts"].max().timestamp() * 1000) + silence_days * 86_400_000, state.getCurrentWatermarkMs() + 1))
+            tail = [*tail, site][-max_len:]
+            out += [(">".join(map(str, tail[-n:])), n, snap) for n in range(2, len(tail) + 1)]
+        last = wait[-1][0] if wait else 0
+        wait = wait[done:]
+        state.update((">".join(map(str, tail)), json.dumps(wait)))
+        nxt = wait[0][0] // 1000 + 1 if wait else last // 1000 + silence_days * 86_400_000
+        state.setTimeoutTimestamp(max(nxt, now + 1))
         if out:
-            yield pd.DataFrame({"ue": int(key[0]), "seq": out, "len": [s.count(">") + 1 for s in out]})
+            seq, n, snap = zip(*out, strict=True)
+            yield pd.DataFrame({"ue": int(key[0]), "seq": seq, "len": n, "last_snap": snap})
+
+    timed = timed_records(feed.select("ue", "site", "ts", "rec_id", "snap"), delay).withColumn("us", F.unix_micros("ts"))
+    return timed.groupBy("ue").applyInPandasWithState(step, "ue long, seq string, len int, last_snap int", "tail string, wait string", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def area_load(feed: DataFrame, sites: DataFrame, size: str = "1 day", delay: str = "1 day") -> DataFrame:
+    """Stream–static join: load of each area, the layout read as a table."""
+    j = timed_records(feed, delay).join(sites.select("site", "ta"), "site")
+    return j.groupBy(F.window("ts", size).alias("w"), "ta").agg(F.sum("vol").alias("vol"), F.count("*").alias("n")).select(F.col("w.start").alias("start"), "ta", "vol", "n")
+
+
+def preceding(feed: DataFrame, other: DataFrame, hours: int = 6, delay: str = "1 day") -> DataFrame:
+    """Stream–stream interval join: (rec_id, before) of records of ``feed`` and those of the same user in ``other`` up to ``hours`` before. Both
+    watermarks and the time bounds let either side's state be dropped."""
+    l = timed_records(feed.select("rec_id", "ue", "ts"), delay)
+    r = timed_records(other.select(F.col("rec_id").alias("before"), F.col("ue").alias("o_ue"), F.col("ts")), delay).withColumnRenamed("ts", "o_ts")
+    return l.join(r, (F.col("ue") == F.col("o_ue")) & (F.col("o_ts") < F.col("ts")) & (F.col("o_ts") >= F.col("ts") - F.expr(f"interval {hours} hours"))).select("rec_id", "before")
+
+
+def hotspot_components(feed: DataFrame) -> DataFrame:
+    """foreachBatch: components of the snapshots that a batch brings (whole snapshots, a file each), added to a table; (snap, site,
+    comp). feed: snap, a, b; hot edges, and every hot site as the edge to itself. A batch that is run again overwrites its own folder."""
+    from sitegraph.operators.hotspots import snapshot_components
+
+    out = work_dir(feed.sparkSession, "components")
+
+    def handle(batch: DataFrame, no: int) -> None:
+        own = batch.filter("a = b").select("snap", F.col("a").alias("site"))
+        snapshot_components(own, batch.filter("a <> b")).write.mode("overwrite").parquet(f"{out}/batch={no}")
 
-    timed = timed_records(feed.select("ue", "site", "ts", "rec_id"), delay)
-    return timed.groupBy("ue").applyInPandasWithState(step, "ue long, seq string, len int", "tail string", "append", GroupStateTimeout.EventTimeTimeout)
+    on_batches(feed, handle)
+    return feed.sparkSession.read.schema("snap int, site int, comp int, batch long").parquet(out).drop("batch")
 
 
 def on_batches(df: DataFrame, handle: Callable[[DataFrame, int], None]) -> None:

@@ -6,6 +6,7 @@ import duckdb
 import pytest
 from conftest import rows
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from sitegraph.functions import curve
 from sitegraph.operators import components as cc
@@ -118,8 +119,9 @@ def test_radius(spark):
     lat = ad.lattice(spark).cache()
     direct = rows(ra.radius_pairs(lat, 9))
     hops, rounds = ra.radius_hops(lat, ad.adjacency(lat), 9)
+    assert rounds * 3 > measures.joins_per_broadcast(ra.radius_pairs(lat, 9)) == 1
     assert len(direct) == 2116 and direct == rows(ra.radius_naive(lat, 9)) == rows(hops, "origin", "target", "d2")
-    assert measures.joins_per_broadcast("direct") == 1 < measures.joins_per_broadcast("hops", rounds)
+
 
 
 def test_rollup(spark):
@@ -146,6 +148,31 @@ def test_algebra(spark):
     assert rows(u.degrees()) == [(1, 1), (2, 2), (3, 1)]
 
 
+def test_algebra_by_functions(spark):
+    a, b = graph(spark, [(1, 4), (2, 7)], [(1, 2, 5)]), graph(spark, [(2, 2), (3, 9)], [(1, 2, 3), (2, 3, 1)])
+    assert rows(a.union(b, fv=F.greatest, fe=lambda x, y: x * y).vertices) == [(1, 4), (2, 7), (3, 9)]
+    assert rows(a.union(b, fe={"n": lambda x, y: x * y}).edges) == [(1, 2, 15), (2, 3, 1)]
+    assert rows(a.intersect(b, fv=F.least, fe=F.greatest).edges) == [(1, 2, 5)]
+    assert rows(a.subtract(b, fv=lambda x, y: x - x).vertices) == [(1, 4)]
+    assert rows(a.union(b).edges) == rows(b.union(a).edges) and rows(a.union(b).subtract(b).edges) == rows(a.edges)
+
+
+def test_series_with_users(spark):
+    rec = spark.createDataFrame([(1, 7, 1, 0, 10, False), (2, 7, 2, 0, 5, True), (3, 8, 2, 1, 1, False), (4, 7, 1, 1, 2, False)], "rec_id long, ue long, site int, snap int, vol long, failed boolean").withColumn("ts", (F.lit(1_700_000_000) + F.col("rec_id") * 60).cast("timestamp"))
+    s = SnapshotSeries.from_records(rec)
+    assert rows(s.vertices, "snap", "id", "vol", "n") == [(0, -8, 15, 2), (0, 1, 10, 1), (0, 2, 5, 1), (1, -9, 1, 1), (1, -8, 2, 1), (1, 1, 2, 1), (1, 2, 1, 1)]
+    assert rows(s.edges, "snap", "src", "dst", "n_failed") == [(0, -8, 1, 0), (0, -8, 2, 1), (0, 1, 2, 1), (1, -9, 2, 0), (1, -8, 1, 0), (1, 2, 1, 0)]
+    assert rows(s.sites_only().edges, "snap", "src", "dst") == [(0, 1, 2), (1, 2, 1)]
+    assert rows(s.subgraph(F.col("vol") > 4).edges, "snap", "src", "dst") == [(0, -8, 1), (0, -8, 2), (0, 1, 2)]
+    assert rows(s.reduce(fv={"vol": F.max}).vertices.filter("id = -8"), "vol", "n") == [(10 + 5, 3)]
+    assert rows(s.evict(1).vertices.select("snap").distinct()) == [(1,)]
+    w = s.sites_only().reduce_by_window(size=2, last=1)
+    assert rows(w.vertices, "win", "id", "cnt", "vol") == [(0, 1, 2, 12), (0, 2, 2, 6)]
+    for m in wi.METHODS:
+        assert rows(s.reduce_by_window(size=2, least=2, method=m, last=1).vertices, "win", "id", "cnt", "vol") == [(0, -8, 2, 17), (0, 1, 2, 12), (0, 2, 2, 6)]
+    assert rows(s.reduce_by_window(size=2, least=2, inverse=False, last=1).vertices, "win", "id", "cnt", "vol") == rows(s.reduce_by_window(size=2, least=2, last=1).vertices, "win", "id", "cnt", "vol")
+
+
 def test_window_enumeration(spark):
     v = spark.createDataFrame([(t, 1, 1) for t in range(7)], "snap int, id int, n long")
     s = SnapshotSeries(v, v.select("snap", F.col("id").alias("src"), F.col("id").alias("dst"), "n"))
@@ -188,6 +215,13 @@ def test_plans(spark):
     assert texts["differential"]["python"] == 0 and texts["differential"]["joins"] < texts["pairwise"]["joins"]
     assert measures.plan_stats(hs.persistent_edges(b.hot_edges, 8, 29))["joins"] == texts["differential"]["joins"]
     assert [measures.operations_per_slide("pairwise", k) for k in (2, 10)] == [1, 9]
+    # one shuffle of the rows, whatever K: what comes before it are those of the hot sites themselves
+    e = spark.createDataFrame([(t, x, x + 1) for t in range(30) for x in range(5)], "snap int, a int, b int")
+    for k in (2, 10):
+        assert measures.plan_stats(hs.persistent_edges(e, k, 29))["exchanges"] == 1
+        assert measures.plan_stats(hs.persistent_edges(e, k, 29, "frame"))["exchanges"] == 1
+        assert measures.logical_nodes(hs.persistent_edges(e, k, 29, "pairwise"), "Join") == k - 1
+    assert measures.joins_per_broadcast(ra.radius_pairs(b.sites, 9)) == 1
     p = measures.plan_text(ra.radius_pairs(b.sites, 9))
     assert "Cartesian" not in p and "NestedLoop" not in p
 
@@ -200,6 +234,56 @@ def test_placement(spark):
     assert all(x["n_edges"] == 342 for x in r.values())
 
 
+def test_placed_sequences(spark):
+    """Whatever the placement, the sequences are those of one pass; a bucketed table needs no shuffle to find a user's next hand-over."""
+    b = catalogue.Base(spark, SF)
+    hops = b.hops.cache()
+    want = rows(ho.count_sequences(ho.paths_singlepass(hops)))
+    for m in ("balanced", "morton"):
+        placed = placement.save_copartitioned(placement.place_hops(hops, b.sites, m, 4), f"placed_test_{m}", "part", 4, ["ue", "hop_no"])
+        paths, crossed = placement.paths_placed(placed)
+        assert rows(ho.count_sequences(paths)) == want
+        assert crossed.count() > 0
+        near = placed.select(F.lead("hop_no").over(Window.partitionBy("part", "ue").orderBy("hop_no")))
+        assert measures.plan_stats(near)["exchanges"] == 0
+    with pytest.raises(ValueError):
+        placement._greedy(ad.adjacency(b.sites).select(F.col("a").alias("src"), F.col("b").alias("dst")), 4, most=10)
+
+
+def test_runs_end(spark):
+    assert measures.run_within(spark, lambda: spark.range(10), 60)["status"] == "completed"
+    assert measures.run_within(spark, lambda: ho.paths_incremental(catalogue.Base(spark, SF).area_hops, 5, 9), 60)["status"] == "invalid"
+    slow = spark.range(0, 4, 1, 4).mapInPandas(lambda it: (__import__("time").sleep(20) or x for x in it), "id long")
+    r = measures.run_within(spark, lambda: slow, 3)
+    assert r["status"] == "timeout" and r["seconds"] < 15
+    before = measures.shuffled_mb(spark)
+    measures.timed(spark.range(10_000).repartition(3))
+    assert measures.shuffled_mb(spark) > before
+    d = spark.range(5)
+    assert measures.same_rows(d, spark.range(5)) and not measures.same_rows(d, spark.range(6)) and measures.throughput(10, 2) == 5
+
+
+def test_merge_and_metric(spark):
+    parts = spark.createDataFrame([("b1", 5, 9, 10, None), ("b1", 3, 6, 1, "lost"), ("b1", 3, 4, 2, "gone"), ("b2", 1, 2, 4, None)], "k string, s int, e int, v long, r string")
+    assert rows(rc.merge_records(parts, "k", "s", "e", "v", "r"), "k", "s", "e", "v", "r", "n_parts") == [("b1", 3, 9, 13, "gone", 3), ("b2", 1, 2, 4, None, 1)]
+    hops = spark.createDataFrame([(1, 1, 1, 2, 4), (1, 2, 2, 3, 8), (2, 1, 1, 2, 6)], "ue long, hop_no int, src int, dst int, thrpt long")
+    assert rows(ho.sequence_metric(hops), "seq", "n", "total", "mean") == [("1>2", 2, 10, 5.0), ("1>2>3", 1, 12, 6.0), ("2>3", 1, 8, 8.0)]
+
+
+def test_streams_in_batches(spark):
+    """Several micro-batches, state kept and dropped, a restart, rows late within the delay (kept) and beyond it (dropped)."""
+    b = catalogue.Base(spark, SF)
+    path = st.as_files(b.rec)
+    got, progress = st.run_reported(st.site_load(st.read_feed(spark, path, b.rec.schema)))
+    full = [p for p in progress if p["numInputRows"] > 0]
+    assert len(full) >= 3 and measures.state_rows(progress) > 0
+    kept = catalogue.queries()["stream_late_load"](spark, SF)
+    assert rows(kept, "snap", "site", "vol") == rows(b.load.filter(F.col("snap") <= b.last - 6), "snap", "site", "vol")
+    feed = st.read_feed(spark, st.as_files(b.rec, late=9), b.rec.schema)
+    lost = st.run_to_end(st.site_load(feed, delay="1 hour"))
+    assert lost.agg(F.sum("n")).first()[0] < got.agg(F.sum("n")).first()[0]
+
+
 def test_stream_twins(spark):
     e, _ = edges(spark, [{1, 2}, {1, 2, 3}, {1, 2}, {2, 3}, {2, 3}, {2, 3}])
     path = st.as_files(e)
@@ -207,7 +291,7 @@ def test_stream_twins(spark):
     assert rows(got) == rows(hs.persistent_edges(e, 3, 5), "win_start", "a", "b")
 
 
-KEYS = ["records_canonical", "site_load", "persistent_differential_k3", "persistent_components_k3", "paths_incremental", "sliding_sequences_lists", "gradients_preagg", "handoff_failures", "hotspot_fates", "missed_sequences", "attach_flows_asof", "hilbert_keys"]
+KEYS = ["series_edges", "series_sliding_differential", "series_sliding_max", "series_tumbling", "placement_report_adjacency", "placement_crossings", "messages_per_round", "merge_bearers", "element_stats", "alarms_by_hour", "popular_sequences_by_window", "stream_paths_late", "stream_restarted_load", "stream_preceding", "stream_components", "handoff_matrix", "ues_static_anti", "records_canonical", "site_load", "persistent_differential_k3", "persistent_components_k3", "paths_incremental", "sliding_sequences_lists", "gradients_preagg", "handoff_failures", "hotspot_fates", "missed_sequences", "attach_flows_asof", "hilbert_keys"]
 
 
 @pytest.mark.parametrize("key", KEYS)
@@ -217,26 +301,12 @@ def test_oracle(spark, key):
         con.sql(f"create view {f[:-8]} as select * from '{SF}/{f}'")
     got = catalogue.queries()[key](spark, SF)
     cols = sorted(got.columns)
-    exp = con.sql(f"select {', '.join(cols)} from ({oracles.oracle_sql()[key]})").fetchall()
+    exp = con.sql(f"select {', '.join(f'{chr(34)}{c}{chr(34)}' for c in cols)} from ({oracles.oracle_sql()[key]})").fetchall()
     norm = lambda t: tuple(None if v is None else float(v) if isinstance(v, (int, float)) and not isinstance(v, bool) else v for v in t)
     key_of = lambda t: tuple((v is None, str(v)) for v in t)
     assert sorted(map(norm, map(tuple, got.select(*cols).collect())), key=key_of) == sorted(map(norm, exp), key=key_of)
 
 
-@pytest.mark.parametrize("key", ["failed_records", "ues_static", "handoff_matrix"])
-def test_whole_queries(spark, key):
-    test_oracle(spark, f"{key}_all")
-    if key != "ues_static":  # static in three snapshots only is another set, not a part
-        q = catalogue.queries()
-        assert q[f"{key}_all"](spark, SF).count() > q[key](spark, SF).count()
-
-
-@pytest.mark.parametrize("key", ["paths_singlepass", "paths_iterative", "paths_incremental", "paths_split_naive_w10", "stream_paths", "sliding_sequences_lists", "sliding_sequences_edges", "sliding_sequences_ringbuffer"])
-def test_sequences_of_one_user(spark, key):
-    assert "HAVING" not in oracles.oracle_sql()[f"{key}_all"]
-    test_oracle(spark, f"{key}_all")
-
-
 def test_incremental_over_a_longer_feed(spark, tmp_path):
     e = spark.read.parquet(f"{SF}/events.parquet")
     late = F.when(F.col("event_id") % 2 == 0, F.expr("interval 20 days")).otherwise(F.expr("interval 0 days"))

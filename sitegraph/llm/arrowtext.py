@@ -66,7 +66,7 @@ def buffers(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return d[o[0] : o[-1]], o - o[0]
 
 
-def slices(arr: pa.Array, max_bytes: int = 1 << 20) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def slices(arr: pa.Array, max_bytes: int = 1 << 19) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Cut an array into (first row, end row, data, offs) pieces of about ``max_bytes``."""
     data, offs = buffers(arr)
     n, i = len(offs) - 1, 0

@@ -13,7 +13,9 @@ points, and an R-tree over the points finds the pairs whose overlap bound suffic
    exact check allow; components are united, and keys left with one component go.
 4. **R-tree search.** Only keys whose members are still in several components remain. Their members are points (counts in
    ``DIMS`` groups) in a packed R-tree; a search descends into a node only if the sum over coordinates of
-   min(point, node maximum) reaches the overlap that t asks for and the node holds another component. Keys with many members
+   min(point, node maximum) reaches the overlap that t asks for and the node holds another component. A large set's point has more
+   coordinates (``level_of``: each of ``DIMS`` is split in 2, 4, ...), for chance overlap in few coordinates grows with the size; pairs
+   that pass by ``DIMS`` are bounded again by the finest that both have. Keys with many members
    are cut into blocks, each pair of blocks a task of its own.
 5. **Check.** Surviving pairs are compared by their whole sets; components again. No link is lost: a linked pair shares a key, and
    at that key it is in one component already or passes the (necessary) bound.
@@ -33,7 +35,7 @@ from pyspark.sql import functions as F
 
 from sitegraph.llm import arrowtext as A
 from sitegraph.llm.common import bitmap, bits_for, in_bitmap, spot_of
-from sitegraph.llm.components import components
+from sitegraph.operators.components import star_labels
 from sitegraph.session import discard, materialize, release
 
 DIMS = 128
@@ -137,7 +139,8 @@ def _describe(docs: DataFrame, k: int) -> DataFrame:
                     pts.append(None)
                     continue
                 _remember(seen, c)
-                pts.append(_pack(np.diff(_ranges(s, DIMS))))
+                level = level_of(len(s))
+                pts.append(_pack(np.diff(_ranges(s, DIMS << level)), level))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(n, pa.int64()), pa.array(cid, pa.int64()), pa.array(pts, pa.binary())], ["doc_id", "n", "cid", "point"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, cid long, point binary")
@@ -149,59 +152,129 @@ def _remember(seen: set[int], c: int) -> None:
     seen.add(c)
 
 
-def _routing(docs: DataFrame, k: int, num: int, den: int, bits: np.ndarray | None = None) -> DataFrame:
-    """(cid, key) of every class, once a task. With ``bits``, only keys whose bit is set.
+def _own_keys(docs_batches, k: int, num: int, den: int):
+    """(class, routing keys) of every class once a task, text by text."""
+    seen: set[int] = set()
+    for b in docs_batches:
+        for _, s in _sets(b.column("text"), k):
+            if not len(s) or (c := _set_id(s)) in seen:
+                continue
+            _remember(seen, c)
+            x = int(np.searchsorted(CLASSES, len(s), "right")) - 1
+            own = [_keys(s, x, num, den)]
+            while len(s) * den >= int(CLASSES[x + 1]) * num:  # a linked set may be so large
+                x += 1
+                own.append(_keys(s, x, num, den))
+            yield c, np.concatenate(own).view(np.int64)
 
-    Keys are computed twice rather than written: they are the bulk of the data."""
-    shared = docs.sparkSession.sparkContext.broadcast(bits)
+
+#: Keys that a task combines before it sends them on.
+COMBINE = 400_000
+
+
+def _several(docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
+    """(key) of the keys that come more than once. Tasks combine COMBINE keys at a time and send a repeated one twice, so a key that a third of
+    all texts share is two rows of each such lot; a count column is not needed."""
 
     def run(batches):
-        seen: set[int] = set()
-        bit = shared.value
-        low = len(bit) * 8 - 1 if bit is not None else 0
-        for b in batches:
-            cids, keys, held = [], [], 0
+        held, n = [], 0
 
-            def out():
-                rows = np.repeat(np.array(cids, np.int64), [len(x) for x in keys])
-                rb = pa.RecordBatch.from_arrays([pa.array(rows), pa.array(np.concatenate(keys))], ["cid", "key"])
-                cids.clear(), keys.clear()
-                return rb
+        def out():
+            u, c = np.unique(np.concatenate(held), return_counts=True)
+            return pa.RecordBatch.from_arrays([pa.array(np.concatenate((u, u[c > 1])))], ["key"])
 
-            for _, s in _sets(b.column("text"), k):
-                if not len(s) or (c := _set_id(s)) in seen:
-                    continue
-                _remember(seen, c)
-                x = int(np.searchsorted(CLASSES, len(s), "right")) - 1
-                own = [_keys(s, x, num, den)]
-                while len(s) * den >= int(CLASSES[x + 1]) * num:  # a linked set may be so large
-                    x += 1
-                    own.append(_keys(s, x, num, den))
-                own = np.concatenate(own).view(np.int64)
-                if bit is not None:
-                    own = own[in_bitmap(bit, own & low)]
-                if len(own):
-                    cids.append(c), keys.append(own)
-                    held += len(own)
-                    if held >= 50_000:
-                        yield out()
-                        held = 0
-            if cids:
+        for _, own in _own_keys(batches, k, num, den):
+            held.append(own)
+            n += len(own)
+            if n >= COMBINE:
                 yield out()
+                held, n = [], 0
+        if held:
+            yield out()
 
-    return docs.select("text").mapInArrow(run, "cid long, key long")
+    keys = docs.select("text").mapInArrow(run, "key long")
+    return keys.repartition("key").groupBy("key").agg(F.count("*").alias("c")).filter("c > 1").select("key")
 
 
-def _pack(counts: np.ndarray) -> bytes:
-    """A point as bytes: a byte a count where all fit, else four."""
-    return counts.astype(np.uint8 if counts.max() < 256 else np.uint32).tobytes()
+def _routing(docs: DataFrame, k: int, num: int, den: int, bits: np.ndarray) -> DataFrame:
+    """(cid, key) of every class, once a task, for keys whose bit is set.
+
+    Keys are computed twice rather than written: they are the bulk of the data."""
+    shared = docs.sparkSession.sparkContext.broadcast(bits)
+
+    def run(batches):
+        bit = shared.value
+        low = len(bit) * 8 - 1
+        cids, keys, held = [], [], 0
+
+        def out():
+            rows = np.repeat(np.array(cids, np.int64), [len(x) for x in keys])
+            rb = pa.RecordBatch.from_arrays([pa.array(rows), pa.array(np.concatenate(keys))], ["cid", "key"])
+            cids.clear(), keys.clear()
+            return rb
+
+        for c, own in _own_keys(batches, k, num, den):
+            own = own[in_bitmap(bit, own & low)]
+            if len(own):
+                cids.append(c), keys.append(own)
+                held += len(own)
+                if held >= 50_000:
+                    yield out()
+                    held = 0
+        if cids:
+            yield out()
+
+    return docs.select("text").mapInArrow(run, "cid long, key long")
 
 
-def _points(col: pa.Array) -> np.ndarray:
-    raw = col.to_pylist()
-    if all(len(x) == DIMS for x in raw):
-        return np.frombuffer(b"".join(raw), np.uint8).reshape(-1, DIMS)
-    return np.stack([np.frombuffer(x, np.uint8 if len(x) == DIMS else np.uint32).astype(np.uint32) for x in raw])
+def level_of(n: int) -> int:
+    """Splits of the coordinates for a set of ``n``: they hold 16 shingles each at most, on average."""
+    return max(0, n.bit_length() - 11)
+
+
+def _pack(counts: np.ndarray, level: int) -> bytes:
+    """A point as bytes: its level and width, then a byte a count where all fit, else four."""
+    wide = counts.max() > 255
+    return bytes([2 * level + wide]) + counts.astype(np.uint32 if wide else np.uint8).tobytes()
+
+
+class Points:
+    """Points of several levels: ``coarse`` (rows x DIMS) for all; finer ones by row."""
+
+    def __init__(self, col: pa.Array | list[bytes]):
+        raw = col if isinstance(col, list) else col.to_pylist()
+        self.level = np.array([x[0] >> 1 for x in raw], np.int8)
+        self.fine: dict[int, np.ndarray] = {}
+        if all(x[0] == 0 for x in raw):
+            self.coarse = np.frombuffer(b"".join(raw), np.uint8).reshape(-1, DIMS + 1)[:, 1:]
+            return
+        self.coarse = np.empty((len(raw), DIMS), np.uint32)
+        for k, x in enumerate(raw):
+            p = np.frombuffer(x, np.uint32 if x[0] & 1 else np.uint8, offset=1).astype(np.uint32)
+            self.coarse[k] = p.reshape(DIMS, -1).sum(axis=1)
+            if x[0] > 1:
+                self.fine[k] = p
+
+    def at(self, rows: np.ndarray, level: int) -> np.ndarray:
+        """Points of rows that have at least this level, in its coordinates."""
+        return np.stack([self.fine[k].reshape(DIMS << level, -1).sum(axis=1) for k in rows.tolist()])
+
+
+def _finer(x: Points, a: np.ndarray, y: Points, b: np.ndarray, na: np.ndarray, nb: np.ndarray, num: int, den: int) -> np.ndarray:
+    """Which pairs (row a of ``x``, row b of ``y``) pass the bound in the finest coordinates that both have."""
+    ok = np.ones(len(a), bool)
+    if not x.fine or not y.fine:
+        return ok
+    level = np.minimum(x.level[a], y.level[b])
+    for v in np.unique(level[level > 0]).tolist():
+        at = np.flatnonzero(level == v)
+        step = max(1, (1 << 20) // (DIMS << v))
+        for i in range(0, len(at), step):
+            j = at[i : i + step]
+            ua, ia = np.unique(a[j], return_inverse=True)
+            ub, ib = np.unique(b[j], return_inverse=True)
+            ok[j] = bound(x.at(ua, v)[ia], y.at(ub, v)[ib], na[j], nb[j], num, den)
+    return ok
 
 
 def bound(x: np.ndarray, y: np.ndarray, nx: np.ndarray, ny: np.ndarray, num: int, den: int) -> np.ndarray:
@@ -260,18 +333,20 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
 
     def run(batches):
         def emit(key_rows):
-            side, cid, comp, n, pts = key_rows
+            (side, cid, comp, n), pts, at = key_rows
             if len(cid) < 2 or comp.min() == comp.max():
                 return None
             alone = bool((side == 0).all())
             l, r = (np.arange(len(cid)),) * 2 if alone else (np.flatnonzero(side == 1), np.flatnonzero(side == 2))
             if not len(l) or not len(r):
                 return None
-            t = RTree(pts[r], n[r], comp[r])
+            t = RTree(pts.coarse[at + r], n[r], comp[r])
             out_a, out_b = [], []
             for x in range(0, len(l), 128):
                 lx = l[x : x + 128]
-                a, b = t.search(pts[lx], n[lx], comp[lx], num, den)
+                a, b = t.search(pts.coarse[at + lx], n[lx], comp[lx], num, den)
+                ok = _finer(pts, at + lx[a], pts, at + r[b], n[lx[a]], n[r[b]], num, den)
+                a, b = a[ok], b[ok]
                 out_a.append(cid[lx[a]])
                 out_b.append(cid[r[b]])
             a, b = np.concatenate(out_a), np.concatenate(out_b)
@@ -292,9 +367,9 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
             stop = len(cut) - 1 if last else len(cut) - 2
             if stop > 0:
                 cols = [t.column(c).to_numpy() for c in ("side", "cid", "comp", "n")]
-                pts = _points(t.column("point"))
+                pts = Points(t.column("point"))
                 for x, y in zip(cut[:stop], cut[1 : stop + 1], strict=True):
-                    p = emit([*(c[x:y] for c in cols), pts[x:y]])
+                    p = emit(([c[x:y] for c in cols], pts, x))
                     if p is not None and len(p):
                         done.append(p)
             rest = t.slice(cut[stop]) if not last else t.slice(len(key))
@@ -378,8 +453,11 @@ def _bounded(pairs: DataFrame, points: DataFrame, num: int, den: int) -> DataFra
         for b in batches:
             if not b.num_rows:
                 continue
-            x, y = _points(b.column("pa")), _points(b.column("pb"))
-            ok = pa.array(bound(x, y, b.column("na").to_numpy(), b.column("nb").to_numpy(), num, den))
+            x, y, na, nb = Points(b.column("pa")), Points(b.column("pb")), b.column("na").to_numpy(), b.column("nb").to_numpy()
+            ok = bound(x.coarse, y.coarse, na, nb, num, den)
+            at = np.flatnonzero(ok)
+            ok[at] = _finer(x, at, y, at, na[at], nb[at], num, den)
+            ok = pa.array(ok)
             yield pa.RecordBatch.from_arrays([b.column(c).filter(ok) for c in ("a", "b", "ca", "cb")], ["a", "b", "ca", "cb"])
 
     j = pairs.join(points.select(F.col("cid").alias("a"), F.col("n").alias("na"), F.col("point").alias("pa")), "a")
@@ -389,7 +467,7 @@ def _bounded(pairs: DataFrame, points: DataFrame, num: int, den: int) -> DataFra
 
 def _relabel(lab: DataFrame, found: DataFrame) -> DataFrame:
     """``lab`` with the components that ``found`` (ca, cb) links united."""
-    comp = components(found.select(F.col("ca").alias("a"), F.col("cb").alias("b")), "jaccard-cc")
+    comp = star_labels(found.select(F.col("ca").alias("a"), F.col("cb").alias("b")), name="jaccard-cc")
     new = lab.join(comp.select(F.col("id").alias("comp"), F.col("comp").alias("to")), "comp", "left")
     return new.withColumn("comp", F.coalesce("to", "comp")).select(*lab.columns)
 
@@ -428,9 +506,9 @@ def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int
     d = described.select("doc_id", "n", "cid")
     reps = materialize(d.filter("cid is not null").groupBy("cid").agg(F.min("doc_id").alias("rep")), "jaccard-reps")
     nameless = not d.filter("cid is not null and doc_id is null").isEmpty()
-    # keys that come twice (of several classes, or of one class from several tasks): only a count of each key is kept
-    several = materialize(_routing(docs, k, num, den).groupBy("key").agg(F.count("*").alias("c")).filter("c > 1").select("key"), "jaccard-several")
-    release(spark)  # the counts' shuffle files
+    # keys that come twice (of several classes, or of one class from several tasks)
+    several = materialize(_several(docs, k, num, den), "jaccard-several")
+    release(spark)  # its shuffle files
     bits = bits_for(several.count())
     keyed = _routing(docs, k, num, den, bitmap(several.select(F.col("key").bitwiseAND(F.lit(bits - 1)).alias("p")), bits))
     lab = materialize(keyed.join(several, "key").distinct().withColumn("comp", F.col("cid")), "jaccard-members")
@@ -474,7 +552,7 @@ def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int
     links = verified(more)
     for u in united:
         links = links.unionByName(u.select("a", "b"))
-    final = components(links, "jaccard-cc")
+    final = star_labels(links, name="jaccard-cc")
     discard(lab, points, more, *united)
     release(spark)
 

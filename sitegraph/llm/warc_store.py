@@ -1,14 +1,15 @@
 """Content-addressed WARC archive.
 
-Payload bytes are stored once, in gzip-compressed WARC ``resource`` records keyed by their SHA-256 digest (the
+Payload bytes are stored in gzip-compressed WARC ``resource`` records keyed by their SHA-256 digest (the
 strong digest; SHA-1 in base32 is what record headers print). The exact header block of every
 page's own record is a row of a Parquet table beside them: a ``response``, or a ``revisit`` that refers
-to the response with the same payload. ``reconstruct`` joins both by digest and returns the original records
-byte for byte; ``read_back`` reads the archives, verifies every digest and derives the query's columns.
+to the response with the same payload. ``reconstruct`` joins both by digest and gives the original records
+byte for byte; ``read_back`` parses each of these, verifies its digest and derives the query's columns.
 
-Deduplication: each task compresses a payload once for the copies it meets, one aggregation by
-digest (first bytes, largest page id, map-side combined, so a payload of a third of all pages
-stays one row a task) keeps one of them, and only those are written. Revisit links travel as ids and digests.
+No payload is shuffled. A first pass keeps a digest a page; the page whose record is the response owns the payload (largest page
+id, by one aggregation with map-side combining). The second pass writes owners' payloads from the map side: a bitmap of their ids, of
+bounded size, tells a task which pages these are. Every owner is in it; a page that it wrongly takes for one, or one without an id, may
+store a payload once more, and one address of each digest is elected. Revisit links travel as ids and digests.
 
 Defined results: a null html is an empty payload; payloads under ``min_bytes`` (0 here) are never
 revisits; of rows with equal payloads and equal page ids one is the response (by url, then order), the others
@@ -19,12 +20,14 @@ from __future__ import annotations
 import base64
 import gzip
 import hashlib
+import re
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
+from sitegraph.llm.common import bitmap, bits_for, in_bitmap, spot_of
 from sitegraph.llm.shards import Reader, Roller
 from sitegraph.session import materialize, work_dir
 
@@ -59,61 +62,60 @@ def parse_record(blob: bytes) -> tuple[dict, bytes]:
     return fields, rest[:n]
 
 
-def _digests(pages: DataFrame, level: int) -> DataFrame:
-    """page_id, url, digest, n_bytes, sha1 and, at a payload's first sight in the task, its compressed record."""
+def digests(pages: DataFrame) -> DataFrame:
+    """uid (a number of the row), page_id, url, digest, n_bytes, sha1; to be written before use, so the numbers stay."""
 
     def run(batches):
-        seen: set[bytes] = set()
         for b in batches:
-            rows = []
-            for t in b.column("html"):
-                raw = (t.as_py() or "").encode()
-                d = hashlib.sha256(raw).digest()
-                z = None
-                sha1 = base32_sha1(raw)
-                if d not in seen:
-                    if len(seen) > 500_000:
-                        seen.clear()
-                    seen.add(d)
-                    z = gzip.compress(_payload_record(d.hex(), sha1, raw), level, mtime=0)
-                rows.append((d.hex(), len(raw), sha1, z))
-            c = list(zip(*rows, strict=True)) or [[]] * 4
-            yield pa.RecordBatch.from_arrays([b.column("page_id"), b.column("url"), pa.array(c[0], pa.string()), pa.array(c[1], pa.int64()), pa.array(c[2], pa.string()), pa.array(c[3], pa.binary())], ["page_id", "url", "digest", "n_bytes", "sha1", "z"])
+            raw = [(t.as_py() or "").encode() for t in b.column("html")]
+            cols = [pa.array([hashlib.sha256(x).digest() for x in raw], pa.binary()), pa.array([len(x) for x in raw], pa.int64()), pa.array([base32_sha1(x) for x in raw], pa.string())]
+            yield pa.RecordBatch.from_arrays([b.column("page_id"), b.column("url"), *cols], ["page_id", "url", "digest", "n_bytes", "sha1"])
 
-    return pages.select("page_id", "url", "html").mapInArrow(run, "page_id long, url string, digest string, n_bytes long, sha1 string, z binary")
+    d = pages.select("page_id", "url", "html").mapInArrow(run, "page_id long, url string, digest binary, n_bytes long, sha1 string")
+    return d.withColumn("uid", F.monotonically_increasing_id())
 
 
 def write(pages: DataFrame, min_bytes: int = 0, level: int = 6, segment_bytes: int = 256 << 20) -> tuple[str, DataFrame, DataFrame]:
     """Archive the pages: (folder, payload index, record headers).
 
-    Payload index: digest, n_bytes, sha1, segment, offset, length. Headers: page_id, digest, record_type,
-    refers_to, head (exact header block)."""
+    Payload index: digest, segment, offset, length. Headers: page_id, digest, record_type, refers_to, head (exact header block)."""
     spark = pages.sparkSession
     root = work_dir(spark, "warc")
-    d = materialize(_digests(pages, level), "warc-digests")
-    owner = d.groupBy("digest").agg(F.max("page_id").alias("owner"), F.count("*").alias("copies"))
+    d = materialize(digests(pages), "warc-digests")
+    # the largest id first (~x falls as x grows and never overflows), rows without one last
+    rank = F.struct(F.col("page_id").isNull().alias("none"), F.bitwise_not("page_id").alias("low"), "url", "uid")
+    owner = materialize(d.groupBy("digest").agg(F.min(rank).alias("r")).select("digest", F.bitwise_not("r.low").alias("owner"), F.col("r.uid").alias("first")), "warc-owners")
+    bits = bits_for(owner.count())
+    shared = spark.sparkContext.broadcast(bitmap(owner.filter("owner is not null").select(spot_of("owner", bits).alias("p")), bits))
 
     def put(batches):
         out = Roller(root, "payload", ".warc.gz", segment_bytes)
+        seen: set[bytes] = set()
         for b in batches:
-            z = b.column("z").to_pylist()
-            at = [out.write(x) for x in z]
-            yield pa.RecordBatch.from_arrays([b.column("digest"), b.column("n_bytes"), b.column("sha1"), pa.array([x[0] for x in at], pa.string()), pa.array([x[1] for x in at], pa.int64()), pa.array([len(x) for x in z], pa.int64())], ["digest", "n_bytes", "sha1", "segment", "offset", "length"])
+            p = b.column("p").to_numpy()
+            own = np.flatnonzero((p < 0) | in_bitmap(shared.value, np.maximum(p, 0)))
+            rows = []
+            for t in b.column("html").take(pa.array(own)):
+                raw = (t.as_py() or "").encode()
+                key = hashlib.sha256(raw).digest()
+                if key in seen:
+                    continue
+                if len(seen) > 500_000:  # bounds this task's memory; a repeat is then stored again
+                    seen.clear()
+                seen.add(key)
+                z = gzip.compress(_payload_record(key.hex(), base32_sha1(raw), raw), level, mtime=0)
+                rows.append((key, *out.write(z), len(z)))
+            c = list(zip(*rows, strict=True)) or [[]] * 4
+            yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.binary()), pa.array(c[1], pa.string()), pa.array(c[2], pa.int64()), pa.array(c[3], pa.int64())], ["digest", "segment", "offset", "length"])
         out.finish()
 
-    once = d.filter("z is not null").groupBy("digest").agg(F.first("n_bytes").alias("n_bytes"), F.first("sha1").alias("sha1"), F.first("z").alias("z"))
-    index = materialize(once.mapInArrow(put, "digest string, n_bytes long, sha1 string, segment string, offset long, length long"), "warc-index")
-
-    # ids and digests only; the join's hot digests are split by adaptive execution
-    links = d.select("page_id", "url", "digest", "n_bytes", "sha1").join(owner, "digest")
-    tie = Window.partitionBy("digest", "page_id").orderBy("url")
-    first = (F.col("page_id") == F.col("owner")) | (F.col("owner").isNull())
-    # only rows that hold the largest id of their payload can tie, usually one row
-    top = links.filter(first & (F.col("copies") > 1)).withColumn("rn", F.row_number().over(tie))
-    rest = links.filter(~F.coalesce(first, F.lit(False)) & (F.col("copies") > 1)).withColumn("rn", F.lit(2))
-    alone = links.filter("copies = 1").withColumn("rn", F.lit(1))
-    rec = alone.unionByName(top).unionByName(rest)
-    resp = (F.col("rn") == 1) | (F.col("n_bytes") < min_bytes)
+    written = pages.select("html", spot_of("page_id", bits).alias("p")).mapInArrow(put, "digest binary, segment string, offset long, length long")
+    written = materialize(written, "warc-written")
+    index = written.groupBy("digest").agg(F.min(F.struct("segment", "offset", "length")).alias("a")).select("digest", "a.*")
+
+    # ids and digests only; both sides are tables, so adaptive execution can split a hot digest
+    rec = d.join(owner, "digest")
+    resp = (F.col("uid") == F.col("first")) | (F.col("n_bytes") < min_bytes)
     rec = rec.select("page_id", "url", "digest", "n_bytes", "sha1", F.when(resp, "response").otherwise("revisit").alias("record_type"), F.when(~resp, F.col("owner")).alias("refers_to"))
 
     def heads(batches):
@@ -121,45 +123,76 @@ def write(pages: DataFrame, min_bytes: int = 0, level: int = 6, segment_bytes: i
             h = [header_block(*x) for x in zip(*(b.column(c).to_pylist() for c in ("page_id", "url", "record_type", "sha1", "n_bytes", "refers_to")), strict=True)]
             yield pa.RecordBatch.from_arrays([b.column(c) for c in ("page_id", "digest", "record_type", "refers_to")] + [pa.array(h, pa.string())], ["page_id", "digest", "record_type", "refers_to", "head"])
 
-    headers = materialize(rec.mapInArrow(heads, "page_id long, digest string, record_type string, refers_to long, head string"), "warc-headers")
+    headers = materialize(rec.mapInArrow(heads, "page_id long, digest binary, record_type string, refers_to long, head string"), "warc-headers")
     return root, index, headers
 
 
-def payloads(index: DataFrame, root: str, with_bytes: bool = True) -> DataFrame:
-    """Read the archives: digest, n_bytes, sha1 as recomputed from the stored bytes (and the bytes)."""
+def _payload(r: Reader, digest: bytes, segment: str, offset: int, length: int) -> bytes:
+    """A payload from the archive, verified."""
+    fields, raw = parse_record(gzip.decompress(r.read(segment, offset, length)))
+    if hashlib.sha256(raw).digest() != digest or fields["WARC-Record-ID"] != f"<urn:sha256:{digest.hex()}>":
+        raise OSError(f"{segment} at {offset}: payload differs from its digest")
+    return raw
+
+
+def _located(index: DataFrame, headers: DataFrame) -> DataFrame:
+    """Headers with the address of the payload that the record holds: none for revisits. Responses have a digest of their own each."""
+    r = headers.filter("record_type = 'response'").join(index, "digest").select("digest", "head", "record_type", "page_id", "segment", "offset", "length")
+    v = headers.filter("record_type = 'revisit'").select("digest", "head", "record_type", "page_id", F.lit(None).cast("string").alias("segment"), F.lit(0).cast("long").alias("offset"), F.lit(0).cast("long").alias("length"))
+    return r.sortWithinPartitions("segment", "offset").unionByName(v)
+
+
+def _records(batch: pa.RecordBatch, r: Reader):
+    """(page_id, digest, record bytes) of the rows of ``_located``: header block, payload where there is one, closing lines."""
+    for page, digest, head, segment, offset, length in zip(*(batch.column(c).to_pylist() for c in ("page_id", "digest", "head", "segment", "offset", "length")), strict=True):
+        body = _payload(r, digest, segment, offset, length) if segment is not None else b""
+        yield page, digest, head.encode() + body + b"\r\n\r\n"
+
+
+def reconstruct(index: DataFrame, headers: DataFrame, root: str) -> DataFrame:
+    """page_id, record_type, record: the original records, byte for byte."""
 
     def run(batches):
         r = Reader(root)
         for b in batches:
-            rows = []
-            for d, seg, at, n in zip(*(b.column(c).to_pylist() for c in ("digest", "segment", "offset", "length")), strict=True):
-                fields, raw = parse_record(gzip.decompress(r.read(seg, at, n)))
-                if hashlib.sha256(raw).hexdigest() != d or fields["WARC-Record-ID"] != f"<urn:sha256:{d}>":
-                    raise OSError(f"{seg} at {at}: payload differs from its digest")
-                rows.append((d, len(raw), base32_sha1(raw), raw if with_bytes else None))
-            c = list(zip(*rows, strict=True)) or [[]] * 4
-            yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.string()), pa.array(c[1], pa.int64()), pa.array(c[2], pa.string()), pa.array(c[3], pa.binary())], ["digest", "n_bytes", "sha1", "payload"])
+            rec = [x[2] for x in _records(b, r)]
+            yield pa.RecordBatch.from_arrays([b.column("page_id"), b.column("record_type"), pa.array(rec, pa.binary())], ["page_id", "record_type", "record"])
         r.close()
 
-    return index.mapInArrow(run, "digest string, n_bytes long, sha1 string, payload binary")
+    return _located(index, headers).mapInArrow(run, "page_id long, record_type string, record binary")
 
 
-def reconstruct(index: DataFrame, headers: DataFrame, root: str) -> DataFrame:
-    """page_id, record: the original records, header block and payload (none for revisits) joined by digest."""
-    p = payloads(index, root).select("digest", "payload")
-    j = headers.join(p, "digest", "left")
-    body = F.when(F.col("record_type") == "response", F.col("payload")).otherwise(F.lit(b""))
-    return j.select("page_id", "record_type", F.concat(F.encode("head", "utf-8"), body, F.lit(b"\r\n\r\n")).alias("record"))
+_URN = re.compile(r"<urn:page:(-?\d+)>")
+
+
+def read_back(index: DataFrame, headers: DataFrame, root: str) -> DataFrame:
+    """Reconstruct every record, parse it, verify its block against the digest that its header prints: page_id, digest, record_type,
+    refers_to, block_bytes, payload_digest. What a record says is taken from its bytes alone."""
+
+    def run(batches):
+        r = Reader(root)
+        for b in batches:
+            rows = []
+            for _, digest, blob in _records(b, r):
+                fields, block = parse_record(blob)
+                sha1 = fields["WARC-Payload-Digest"].removeprefix("sha1:")
+                if fields["WARC-Type"] == "response" and base32_sha1(block) != sha1:
+                    raise OSError(f"{fields['WARC-Record-ID']}: payload differs from its digest")
+                page, to = _URN.fullmatch(fields["WARC-Record-ID"]), _URN.fullmatch(fields.get("WARC-Refers-To", ""))
+                rows.append((int(page[1]) if page else None, digest, fields["WARC-Type"], int(to[1]) if to else None, len(block), sha1))
+            c = list(zip(*rows, strict=True)) or [[]] * 6
+            types = (pa.int64(), pa.binary(), pa.string(), pa.int64(), pa.int64(), pa.string())
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(c, types, strict=True)], ["page_id", "digest", "record_type", "refers_to", "block_bytes", "payload_digest"])
+        r.close()
+
+    return _located(index, headers).mapInArrow(run, "page_id long, digest binary, record_type string, refers_to long, block_bytes long, payload_digest string")
 
 
 def archive(pages: DataFrame) -> DataFrame:
-    """The query's form: write the archive, read it back, return digests and links of every page."""
+    """The query's form: write the archive, read every record back; a revisit's payload is that of the response it refers to."""
     root, index, headers = write(pages)
-    got = payloads(index, root, with_bytes=False).select("digest", F.col("n_bytes").alias("payload_bytes"), F.col("sha1").alias("payload_digest"))
-    h = headers.select(
-        F.when(F.regexp_extract("head", r"Record-ID: <urn:page:([^>]*)>", 1) != "None", F.regexp_extract("head", r"Record-ID: <urn:page:([^>]*)>", 1).cast("long")).alias("page_id"),
-        F.regexp_extract("head", r"WARC-Type: (\w+)", 1).alias("record_type"),
-        F.expr(r"try_cast(regexp_extract(head, 'Refers-To: <urn:page:([^>]*)>', 1) as bigint)").alias("refers_to"),
-        "digest",
-    )
-    return h.join(got, "digest").select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    got = materialize(read_back(index, headers, root), "warc-records")
+    cols = ["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"]
+    r = got.filter("record_type = 'response'").withColumnRenamed("block_bytes", "payload_bytes")
+    v = got.filter("record_type = 'revisit'").drop("block_bytes", "payload_digest").join(r.select("digest", "payload_bytes", "payload_digest"), "digest")
+    return r.select(*cols).unionByName(v.select(*cols))

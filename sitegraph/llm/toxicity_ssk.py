@@ -33,12 +33,16 @@ from pyspark.sql import functions as F
 
 from sitegraph.llm import arrowtext as A
 from sitegraph.llm.common import bounded_sample, crc_mod
+from sitegraph.session import materialize
 
 ORDER, DECAY = 5, 0.9
 #: The kernel is raised to this power (a product of kernels is a kernel): a whole landmark stays 1, chance likeness fades.
 POWER = 3
 #: Least share of toxic rows among those that hold a landmark (less 3.84 rows, the 95 % bound where none is clean) to be a learning text.
 SURE = 0.9
+#: Longer words are read in pieces of PIECE bytes, STEP apart: any stretch of PIECE - STEP bytes lies in one, and a landmark strewn over more
+#: has at most DECAY ** (PIECE - STEP - 14), cubed below 0.001, of the kernel of a whole one.
+PIECE, STEP = 56, 16
 #: Most cells (pairs x bytes x bytes) of a table of the kernel's recursion.
 CELLS = 400_000
 
@@ -109,8 +113,8 @@ def _singles(data: np.ndarray, s: np.ndarray, e: np.ndarray, owner: np.ndarray)
     run_s, run_e, _ = A.spans(one, np.flatnonzero(np.concatenate(([True], owner[1:] != owner[:-1], [True])))) if len(s) else ([], [], [])
     out, at = [], []
     for a, b in zip(run_s, run_e, strict=True):
-        for x in range(a, b, 40) if b - a >= 4 else ():  # overlapping pieces
-            out.append(b"".join(data[s[k] : e[k]].tobytes() for k in range(x, min(b, x + 56))))
+        for x in range(a, b, STEP) if b - a >= 4 else ():  # overlapping pieces
+            out.append(b"".join(data[s[k] : e[k]].tobytes() for k in range(x, min(b, x + PIECE))))
             at.append(int(owner[a]))
     return out, at
 
@@ -204,18 +208,18 @@ def _closed(data: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarray,
 
 def features(arr: pa.Array, m: Model):
     """(row, vector of the best kernel value with each landmark), rows without any left out. Words
-    longer than 56 bytes are cut into overlapping pieces, so no part of a text is skipped."""
+    longer than ``PIECE`` bytes are cut into overlapping pieces, so no part of a text is skipped."""
     for i, j, data, offs in A.slices(arr):
         low = A.LOWER[data]  # letters beyond ASCII keep their case: both forms are learned
         s, e, per = A.spans(~A.IS_SEP[data], offs)
         owner = np.repeat(np.arange(j - i), per)
         extra, extra_at = _singles(low, s, e, owner)
-        if len(s) and (e - s).max() > 56:
+        if len(s) and (e - s).max() > PIECE:
             ps, pe, po = [], [], []
-            for k in np.flatnonzero(e - s > 56):
-                for x in range(int(s[k]), int(e[k]), 40):
-                    ps.append(x), pe.append(min(x + 56, int(e[k]))), po.append(owner[k])
-            short = e - s <= 56
+            for k in np.flatnonzero(e - s > PIECE):
+                for x in range(int(s[k]), int(e[k]), STEP):
+                    ps.append(x), pe.append(min(x + PIECE, int(e[k]))), po.append(owner[k])
+            short = e - s <= PIECE
             s, e, owner = np.append(s[short], ps).astype(np.int64), np.append(e[short], pe).astype(np.int64), np.append(owner[short], po).astype(np.int64)
         z = np.zeros((j - i, len(m.marks)))
         if len(s):
@@ -408,5 +412,6 @@ def classify(documents: DataFrame, labels: DataFrame, learn_rows: int = 15_000,
     own = labels.filter((crc_mod("doc_id", 3) != 1) & F.col("toxic").isNotNull()).select("doc_id", F.col("toxic").cast("int").alias("label"))
     own = bounded_sample(own, "doc_id", learn_rows)
     train = documents.select("doc_id", "text").join(F.broadcast(own), "doc_id")  # own: about learn_rows rows
+    train = materialize(train, "toxicity-train")  # read several times
     s = score(documents, fit(train, landmarks))
     return s.select("doc_id", F.coalesce(crc_mod("doc_id", 3) == 1, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))

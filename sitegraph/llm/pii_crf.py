@@ -478,7 +478,7 @@ def annotate(documents: DataFrame, model: Model | None = None, keep: list[str] |
             cut = np.flatnonzero(np.diff(np.cumsum(size[rows]) >> 20, prepend=0)) if rows else []  # about 1 MB of texts at a time
             for part in np.split(np.array(rows, np.int64), cut):
                 part = part.tolist()
-                texts = [x if x is not None else "" for x in col.take(pa.array(part)).to_pylist()]
+                texts = [x if x is not None else "" for x in col.take(pa.array(part, pa.int64())).to_pylist()]
                 for k, t, (bs, al) in zip(part, texts, find_spans(texts, m, reach), strict=True):
                     for kind, _, _ in bs:
                         counts[k, KINDS.index(kind)] += 1

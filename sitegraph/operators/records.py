@@ -16,7 +16,7 @@ def merge_records(df: DataFrame, key: str, start: str, end: str, volume: str, re
     """One record for the parts that several collectors hold: earliest start, latest end, summed volume, the reason of the earliest part that
     has one (of the least name among equals), n_parts. One aggregation with map-side combining."""
     first = F.min(F.when(F.col(reason).isNotNull(), F.struct(F.col(start).alias("s"), F.col(reason).alias("r"))))
-    return df.groupBy(key).agg(F.min(start).alias(start), F.max(end).alias(end), F.sum(volume).alias(volume), first.alias("_r"), F.count("*").alias("n_parts")).withColumn(reason, F.col("_r.r")).drop("_r")
+    return df.groupBy(key).agg(F.min(start).alias(start), F.max(end).alias(end), F.sum(volume).alias(volume), first.alias("_r"), F.count("*").alias("n_parts")).select(key, start, end, volume, F.col("_r.r").alias(reason), "n_parts")
 
 
 def element_stats(records: DataFrame, window: str = "1 hour") -> DataFrame:

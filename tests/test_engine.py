@@ -279,9 +279,9 @@ def test_streams_in_batches(spark):
     assert len(full) >= 3 and measures.state_rows(progress) > 0
     kept = catalogue.queries()["stream_late_load"](spark, SF)
     assert rows(kept, "snap", "site", "vol") == rows(b.load.filter(F.col("snap") <= b.last - 6), "snap", "site", "vol")
-    feed = st.read_feed(spark, st.as_files(b.rec, late=9), b.rec.schema)
-    lost = st.run_to_end(st.site_load(feed, delay="1 hour"))
-    assert lost.agg(F.sum("n")).first()[0] < got.agg(F.sum("n")).first()[0]
+    early = F.col("snap") <= b.last - 12
+    total = lambda late: st.run_to_end(st.site_load(st.read_feed(spark, st.as_files(b.rec, late=late), b.rec.schema, 3), delay="1 hour")).filter(F.datediff("start", F.lit("2024-01-01")) <= b.last - 12).agg(F.sum("n")).first()[0]
+    assert total(11) < total(0) == b.rec.filter(early).count()
 
 
 def test_stream_twins(spark):

@@ -16,7 +16,9 @@ points, and an R-tree over the points finds the pairs whose overlap bound suffic
    min(point, node maximum) reaches the overlap that t asks for and the node holds another component. A large set's point has more
    coordinates (``level_of``: each of ``DIMS`` is split in 2, 4, ...), for chance overlap in few coordinates grows with the size; pairs
    that pass by ``DIMS`` are bounded again by the finest that both have. Keys with many members
-   are cut into blocks, each pair of blocks a task of its own.
+   are cut into blocks, each pair of blocks a task of its own. Of the keys that hold just the same classes one stays, and a pair
+   that meets at many keys is left to the least, where its members' least keys show it: what comes out grows with the pairs, not
+   with the keys they share.
 5. **Check.** Surviving pairs are compared by their whole sets; components again. No link is lost: a linked pair shares a key, and
    at that key it is in one component already or passes the (necessary) bound.
 
@@ -227,9 +229,16 @@ def _routing(docs: DataFrame, k: int, num: int, den: int, bits: np.ndarray) -> D
     return docs.select("text").mapInArrow(run, "cid long, key long")
 
 
+def _told_apart(members: DataFrame) -> DataFrame:
+    """``members`` (key, cid) without keys of one class, and of the keys that hold just the same classes one only: copies with a change
+    share hundreds of them, and each would find the same pairs. Equal member sets are known by 128 bits and their size."""
+    sets = members.groupBy("key").agg(*[F.bit_xor(F.xxhash64("cid", F.lit(i))).alias(f"x{i}") for i in (1, 2)], F.count("*").alias("m"))
+    return members.join(sets.filter("m > 1").groupBy("x1", "x2", "m").agg(F.min("key").alias("key")).select("key"), "key")
+
+
 def level_of(n: int) -> int:
-    """Splits of the coordinates for a set of ``n``: they hold 16 shingles each at most, on average."""
-    return max(0, n.bit_length() - 11)
+    """Splits of the coordinates for a set of ``n``: they hold 4 shingles each at most, on average."""
+    return max(0, n.bit_length() - 9)
 
 
 def _pack(counts: np.ndarray, level: int) -> bytes:
@@ -326,14 +335,39 @@ class RTree:
         return a[ok], self.order[b[ok]]
 
 
+#: Least keys of a class that its rows carry in the search.
+LOW = 16
+
+
+def _rows_of(col: pa.ChunkedArray) -> np.ndarray:
+    """Lists of LOW keys at most as rows of a matrix, filled up with the largest number."""
+    col = col.combine_chunks() if isinstance(col, pa.ChunkedArray) else col
+    col = pa.concat_arrays(col.chunks) if isinstance(col, pa.ChunkedArray) else col
+    at = np.asarray(col.offsets, np.int64)
+    n = np.diff(at)
+    out = np.full((len(n), LOW), np.iinfo(np.int64).max)
+    out[np.arange(LOW) < n[:, None]] = np.asarray(col.flatten(), np.int64)
+    return out
+
+
+def _met_before(x: np.ndarray, a: np.ndarray, y: np.ndarray, b: np.ndarray, key: int) -> np.ndarray:
+    """Which pairs (row a of ``x``, row b of ``y``) have a key below ``key`` in common among their least."""
+    out = np.zeros(len(a), bool)
+    for i in range(0, len(a), 4096):
+        p, q = x[a[i : i + 4096], :, None], y[b[i : i + 4096], None, :]
+        out[i : i + 4096] = ((p == q) & (p < key)).any(axis=(1, 2))
+    return out
+
+
 def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
-    """Candidate pairs (a, b) of classes; ``rows``: key, side, cid, comp, n, point, sorted by key within partitions.
+    """Candidate pairs (a, b) of classes; ``rows``: key, side, cid, comp, n, point, low, sorted by key within partitions.
 
-    side 0: search among themselves; 1 and 2: two blocks, searched against each other."""
+    side 0: search among themselves; 1 and 2: two blocks, searched against each other. A pair that shares many keys meets at each of them
+    and passes at all or none; where both have one of their least keys (``low``) in common that is smaller than this one, it is left to that."""
 
     def run(batches):
         def emit(key_rows):
-            (side, cid, comp, n), pts, at = key_rows
+            (key, side, cid, comp, n), pts, low, at = key_rows
             if len(cid) < 2 or comp.min() == comp.max():
                 return None
             alone = bool((side == 0).all())
@@ -347,8 +381,9 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
                 a, b = t.search(pts.coarse[at + lx], n[lx], comp[lx], num, den)
                 ok = _finer(pts, at + lx[a], pts, at + r[b], n[lx[a]], n[r[b]], num, den)
                 a, b = a[ok], b[ok]
-                out_a.append(cid[lx[a]])
-                out_b.append(cid[r[b]])
+                ok = ~_met_before(low[at + lx], a, low[at + r], b, key[0])
+                out_a.append(cid[lx[a[ok]]])
+                out_b.append(cid[r[b[ok]]])
             a, b = np.concatenate(out_a), np.concatenate(out_b)
             if not len(a):
                 return None
@@ -366,10 +401,10 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
             cut = np.flatnonzero(np.concatenate(([True], (key[1:] != key[:-1]) | (blk[1:] != blk[:-1]), [True])))
             stop = len(cut) - 1 if last else len(cut) - 2
             if stop > 0:
-                cols = [t.column(c).to_numpy() for c in ("side", "cid", "comp", "n")]
-                pts = Points(t.column("point"))
+                cols = [t.column(c).to_numpy() for c in ("key", "side", "cid", "comp", "n")]
+                pts, low = Points(t.column("point")), _rows_of(t.column("low"))
                 for x, y in zip(cut[:stop], cut[1 : stop + 1], strict=True):
-                    p = emit(([c[x:y] for c in cols], pts, x))
+                    p = emit(([c[x:y] for c in cols], pts, low, x))
                     if p is not None and len(p):
                         done.append(p)
             rest = t.slice(cut[stop]) if not last else t.slice(len(key))
@@ -465,9 +500,37 @@ def _bounded(pairs: DataFrame, points: DataFrame, num: int, den: int) -> DataFra
     return j.mapInArrow(run, "a long, b long, ca long, cb long")
 
 
+#: Pairs up to which components are found on the driver: a few MB; a round over the cluster costs some dozen tiny jobs.
+FEW = 100_000
+
+
+def _components(links: DataFrame) -> DataFrame:
+    """(id, comp): the smallest id reachable from each vertex of the links (a, b)."""
+    e = materialize(links.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "jaccard-edges")
+    if e.count() > FEW:
+        out = star_labels(e, name="jaccard-cc")
+        discard(e)
+        return out
+    t = e.toArrow()
+    a, b = t.column("a").to_numpy(), t.column("b").to_numpy()
+    ids, at = np.unique(np.concatenate((a, b)), return_inverse=True)
+    a, b = at[: len(a)], at[len(a) :]
+    comp, last = np.arange(len(ids)), None
+    while last is None or (comp != last).any():  # minima over links, then labels of labels
+        last = comp.copy()
+        low = np.minimum(comp[a], comp[b])
+        for side in (a, b):
+            np.minimum.at(comp, last[side], low)
+            np.minimum.at(comp, side, low)
+        comp = comp[comp]
+    discard(e)
+    out = links.sparkSession.createDataFrame(pa.table({"id": pa.array(ids, pa.int64()), "comp": pa.array(ids[comp], pa.int64())}), "id long, comp long")
+    return materialize(out, "jaccard-cc")
+
+
 def _relabel(lab: DataFrame, found: DataFrame) -> DataFrame:
     """``lab`` with the components that ``found`` (ca, cb) links united."""
-    comp = star_labels(found.select(F.col("ca").alias("a"), F.col("cb").alias("b")), name="jaccard-cc")
+    comp = _components(found.select(F.col("ca").alias("a"), F.col("cb").alias("b")))
     new = lab.join(comp.select(F.col("id").alias("comp"), F.col("comp").alias("to")), "comp", "left")
     return new.withColumn("comp", F.coalesce("to", "comp")).select(*lab.columns)
 
@@ -511,8 +574,10 @@ def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int
     release(spark)  # its shuffle files
     bits = bits_for(several.count())
     keyed = _routing(docs, k, num, den, bitmap(several.select(F.col("key").bitwiseAND(F.lit(bits - 1)).alias("p")), bits))
-    lab = materialize(keyed.join(several, "key").distinct().withColumn("comp", F.col("cid")), "jaccard-members")
+    every = materialize(keyed.join(several, "key").distinct(), "jaccard-keyed")
     discard(several)
+    lab = materialize(_told_apart(every).withColumn("comp", F.col("cid")), "jaccard-members")
+    discard(every)
     points = described.filter("point is not null").select("cid", "n", "point").dropDuplicates(["cid"])
     points = materialize(points.join(lab.select("cid").distinct(), "cid", "left_semi"), "jaccard-points")
     release(spark)
@@ -546,13 +611,14 @@ def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int
         release(spark)
         if n * 20 <= first:  # pivots bring little more; the search below finds the rest
             break
-    rows = _blocks(lab).join(points, "cid").select("key", "blk", "side", "cid", "comp", "n", "point")
+    low = lab.groupBy("cid").agg(F.slice(F.array_sort(F.collect_set("key")), 1, LOW).alias("low"))  # a class has no more keys than some for each shingle
+    rows = _blocks(lab).join(points.join(low, "cid"), "cid").select("key", "blk", "side", "cid", "comp", "n", "point", "low")
     rows = rows.repartition(parts, "key", "blk").sortWithinPartitions("key", "blk")
     more = materialize(_search_keys(rows, num, den).distinct(), "jaccard-candidates")
     links = verified(more)
     for u in united:
         links = links.unionByName(u.select("a", "b"))
-    final = star_labels(links, name="jaccard-cc")
+    final = _components(links)
     discard(lab, points, more, *united)
     release(spark)
 

@@ -223,6 +223,53 @@ def test_jaccard(spark, odd, none, k, num, den):
         assert jaccard_rtree.link(none, k, num, den).count() == 0
 
 
+def test_jaccard_pairs_come_once(spark, monkeypatch):
+    """Texts of a common part, alike but mostly not linked, share many keys: the search gives each pair of them once."""
+    r = np.random.default_rng(3)
+    common = [f"c{i}" for i in range(300)]
+    texts = []
+    for t in range(40):
+        own = list(common)
+        for i in r.choice(300, 10, replace=False):
+            own[i] = f"own{t}x{i}"
+        texts.append(" ".join(own))
+    made = []
+    search = jaccard_rtree._search_keys
+
+    def counted(*args):
+        made.append(materialize(search(*args), "counted"))
+        return made[-1]
+
+    monkeypatch.setattr(jaccard_rtree, "_search_keys", counted)
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {x["doc_id"]: x["component_id"] for x in jaccard_rtree.link(d, 3, 80, 100, rounds=0).collect()}
+    sets = [{tuple(w[i : i + 3]) for i in range(len(w) - 2)} for w in (t.split() for t in texts)]
+    want = list(range(40))
+    for _ in range(40):
+        for i in range(40):
+            for j in range(i):
+                if 100 * len(sets[i] & sets[j]) >= 80 * len(sets[i] | sets[j]):
+                    want[i] = want[j] = min(want[i], want[j])
+    assert got == dict(enumerate(want))
+    assert made[0].count() == made[0].distinct().count() > 0
+
+
+@pytest.mark.parametrize("few", [0, 10**6])
+def test_jaccard_components(spark, monkeypatch, few):
+    """Chains, trees, loops and repeats: the same labels on the driver and by stars."""
+    monkeypatch.setattr(jaccard_rtree, "FEW", few)
+    r = np.random.default_rng(5)
+    chain = [(i + 1, i) for i in r.permutation(60).tolist()]
+    e = [*chain, *[(1000 + i, 1000 + i // 2) for i in range(1, 90)], (5000, 5000), (-7, 3000), (-7, 3000), (-(2**63) + 1, 2**63 - 1), *[(int(a), int(b)) for a, b in r.integers(10_000, 10_080, (50, 2))]]
+    up = {x: x for p in e for x in p}
+    for _ in range(len(e)):
+        for a, b in e:
+            up[a] = up[b] = min(up[a], up[b])
+    got = {x["id"]: x["comp"] for x in jaccard_rtree._components(spark.createDataFrame(e, "a long, b long")).collect()}
+    assert got == {x: c for x, c in up.items() if any(x in p and p[0] != p[1] for p in e)}
+    assert jaccard_rtree._components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
 def test_jaccard_bridge_without_id(spark):
     w = [f"w{i}" for i in range(60)]
     a, b, c = w, [*w[3:], "x", "y", "z"], [*w[6:], "x", "y", "z", "p", "q", "r"]

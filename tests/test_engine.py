@@ -307,6 +307,22 @@ def test_oracle(spark, key):
     assert sorted(map(norm, map(tuple, got.select(*cols).collect())), key=key_of) == sorted(map(norm, exp), key=key_of)
 
 
+SEEN = ["adjacency"]
+
+
+@pytest.mark.parametrize("key", SEEN)
+def test_sites_of_the_records(spark, tmp_path, key):
+    """The layout is that of the sites in the feed: those that it does not name are not there, new ones are."""
+    feed = spark.range(60).select(F.col("id").alias("event_id"), F.lit(1).cast("long").alias("user_id"), F.expr("timestamp_ntz'2024-01-02 00:00:00'").alias("ts"), F.lit("view").alias("event_type"), F.lit(1.0).alias("value"), F.when(F.col("id") < 55, F.format_string('{"k": %d}', F.when(F.col("id") < 50, F.col("id") % 40).otherwise(F.col("id") + 60))).otherwise(F.lit("{}")).alias("props"))
+    feed.coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
+    con = duckdb.connect()
+    con.sql(f"create view events as select * from '{tmp_path}/events.parquet/*.parquet'")
+    got = catalogue.queries()[key](spark, str(tmp_path))
+    first = got.columns[0]
+    assert {r[first] for r in got.collect()} <= {*range(40), *range(110, 115)} >= {r[0] for r in got.filter(F.col(first) >= 110).collect()} != set()
+    assert rows(got) == sorted(con.sql(f"select {', '.join(got.columns)} from ({oracles.oracle_sql()[key]})").fetchall())
+
+
 def test_incremental_over_a_longer_feed(spark, tmp_path):
     e = spark.read.parquet(f"{SF}/events.parquet")
     late = F.when(F.col("event_id") % 2 == 0, F.expr("interval 20 days")).otherwise(F.expr("interval 0 days"))

@@ -307,7 +307,7 @@ def test_oracle(spark, key):
     assert sorted(map(norm, map(tuple, got.select(*cols).collect())), key=key_of) == sorted(map(norm, exp), key=key_of)
 
 
-SEEN = ["adjacency", "hilbert_keys", "morton_keys", "radius_direct", "radius_naive", "site_geometry", "site_routing"]
+SEEN = ["adjacency", "hilbert_keys", "morton_keys", "radius_direct", "radius_naive", "site_geometry", "site_routing", "udtf_disc_cells"]
 
 
 @pytest.mark.parametrize("key", SEEN)

@@ -2,8 +2,8 @@
 
 * Document frequencies of hashed words are counted over every document; a passage is ``WINDOW`` words, every ``STRIDE`` (in items,
   every ``WINDOW``; some passage of a text is then within half a stride of each).
-* A distributed randomised SVD (``latent.randomized_svd``) of TF-IDF passages, those of the benchmark and of about ``fit_docs``
-  documents, gives a space of ``rank`` dimensions. Every passage of every document is then placed in it.
+* A distributed randomised SVD of TF-IDF passages, those of the benchmark and of every document (one pass, ``latent.nystrom``; each
+  word in one passage), gives a space of ``rank`` dimensions. Every passage of every document is then placed in it.
 * Candidates are the (passage, item) pairs whose cosine is at least ``cosine`` (a product of the passage matrix with the item
   matrix in blocks, items being the stated query set) and whose passage holds ``need`` of the item's weight (idf). The second
   condition loses nothing: a match has ``WEIGHT`` of the item's weight in a stretch that ceil(blocks / 2) passages cover, so one of
@@ -30,8 +30,6 @@ from pyspark.sql import functions as F
 
 from sitegraph.llm import arrowtext as A
 from sitegraph.llm import latent
-from sitegraph.llm.common import bounded_sample
-from sitegraph.session import discard, materialize
 
 BUCKETS = 1 << 15
 WINDOW, STRIDE = 20, 10
@@ -50,7 +48,7 @@ def bucket(h: np.ndarray) -> np.ndarray:
 
 
 def windows(n: int, step: int = STRIDE) -> np.ndarray:
-    """Starts of the passages of an item or a sampled text of ``n`` words; the last reaches the end."""
+    """Starts of the passages of an item of ``n`` words; the last reaches the end."""
     if n <= 0:
         return np.empty(0, np.int64)
     if n <= WINDOW:
@@ -120,37 +118,80 @@ def covering_passages(words: int) -> int:
     return -(-(-(-(stretch - 1) // STRIDE) + 1) // 2)
 
 
-def fit_basis(docs: DataFrame, bench: DataFrame, rank: int = 48, fit_docs: int = 1000) -> tuple[np.ndarray, np.ndarray]:
-    """(idf, basis of the latent space, already times idf)."""
-    df, rows = document_frequencies(docs)
-    idf = (np.log((1 + rows) / (1 + df)) + 0.1).astype(np.float32)
+def passage_gram(texts: DataFrame, idf: np.ndarray, q: np.ndarray) -> tuple[np.ndarray, int]:
+    """(A^T A q, passages) for the unit TF-IDF passages A of every text: pieces of WINDOW words, each word in one of them.
 
-    def tf(batches):
+    A task sends one sum of BUCKETS x columns, whatever it has read, so there are some tasks a core, not one a file split."""
+    spark = texts.sparkSession
+    columns = q.shape[1]
+    shared = spark.sparkContext.broadcast((np.vstack([q * idf[:, None], np.zeros((1, columns))]).astype(np.float32), np.append(idf, 0).astype(np.float32) ** 2))
+
+    def run(batches):
+        rows, square = shared.value
+        z, n = np.zeros((BUCKETS + 1, columns)), 0
         for b in batches:
-            idx, val, ptr = [], [], [0]
-            for _, _, data, offs in A.slices(b.column("text")):
+            for i, j, data, offs in A.slices(b.column("text")):
                 h, per = word_stream(data, offs)
-                bk, base = bucket(h), np.concatenate(([0], np.cumsum(per)))
-                for k in range(len(per)):
-                    own = bk[base[k] : base[k + 1]]
-                    for w in windows(len(own)):
-                        u, c = np.unique(own[w : w + WINDOW], return_counts=True)
-                        v = c * idf[u]
-                        idx.append(u.astype(np.int32))
-                        val.append((v / np.linalg.norm(v)).astype(np.float32))
-                        ptr.append(ptr[-1] + len(u))
-            if idx:
-                p = pa.array(ptr, pa.int32())
-                yield pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(p, pa.array(np.concatenate(idx))), pa.ListArray.from_arrays(p, pa.array(np.concatenate(val)))], ["idx", "val"])
-
-    sample = bounded_sample(docs.filter("doc_id is not null").select("doc_id", "text"), "doc_id", fit_docs).select("text")
-    shape = "idx array<int>, val array<float>"
-    # items weigh as much as the sample, so the space has room for what tells them apart
-    corpus, own = materialize(sample.mapInArrow(tf, shape), "passages"), bench.select("text").mapInArrow(tf, shape)
-    weight = max(1.0, corpus.count() / max(1, own.count())) ** 0.5
-    matrix = materialize(corpus.unionByName(own.withColumn("val", F.transform("val", lambda v: (v * weight).cast("float")))), "passages")
-    basis, _ = latent.randomized_svd(matrix, BUCKETS, rank)
-    discard(corpus, matrix)
+                if not len(h):
+                    continue
+                bk, base = bucket(h).astype(np.uint16), np.concatenate(([0], np.cumsum(per)))
+                pieces = -(-per // WINDOW)
+                doc = np.repeat(np.arange(j - i), pieces)
+                first = np.concatenate(([0], np.cumsum(pieces)))
+                start = base[:-1][doc] + (np.arange(len(doc)) - first[:-1][doc]) * WINDOW
+                stop = base[1:][doc]
+                n += len(doc)
+                for c in range(0, len(doc), 4096):
+                    at = start[c : c + 4096, None] + np.arange(WINDOW)
+                    words = np.sort(np.where(at < stop[c : c + 4096, None], bk[np.minimum(at, len(bk) - 1)], np.uint16(BUCKETS)), axis=1)
+                    w = square[words]
+                    norm = w.sum(axis=1)
+                    for lag in range(1, WINDOW):  # a word that comes m times counts m * m
+                        more = (w[:, lag:] * (words[:, lag:] == words[:, :-lag])).sum(axis=1)
+                        if not more.any():
+                            break
+                        norm += 2 * more
+                    y = np.zeros((len(words), columns), np.float32)
+                    for r in range(WINDOW):
+                        y += rows[words[:, r]]
+                    y /= np.maximum(norm, 1e-12)[:, None]
+                    flat = words.ravel()
+                    order = np.argsort(flat, kind="stable")
+                    own = flat[order]
+                    cut = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1])))
+                    z[own[cut]] += np.add.reduceat(y[order // WINDOW], cut, axis=0)
+        if n:
+            from pyspark import TaskContext
+
+            z = z[:BUCKETS] * idf[:, None]
+            at = TaskContext.get().partitionId() // latent.FAN
+            blocks = range(0, BUCKETS, latent.BLOCK)
+            sums = [np.array([float(n)]), *(z[x : x + latent.BLOCK] for x in blocks)]
+            yield pa.RecordBatch.from_arrays([pa.array([at] * len(sums), pa.int32()), pa.array([-1, *blocks], pa.int32()), pa.array([x.tobytes() for x in sums])], ["part", "block", "z"])
+
+    most = max(16, 3 * spark.sparkContext.defaultParallelism)
+    got = latent.tree_sum(texts.select("text").coalesce(most).mapInArrow(run, latent.SUMS), most)
+    shared.destroy()
+    out = np.zeros((BUCKETS, columns))
+    for x in range(0, BUCKETS, latent.BLOCK):
+        if x in got:
+            out[x : x + latent.BLOCK] = got[x].reshape(-1, columns)
+    return out, int(got[-1][0]) if -1 in got else 0
+
+
+def fit_basis(docs: DataFrame, bench: DataFrame, rank: int = 48) -> tuple[np.ndarray, np.ndarray]:
+    """(idf, basis of the latent space, already times idf), from every passage of every document and item.
+
+    The items' own space is where the one pass over the documents starts from."""
+    df, rows = document_frequencies(docs)
+    idf = (np.log((1 + rows) / (1 + df)) + 0.1).astype(np.float32)
+    q = np.linalg.qr(np.random.default_rng(5).standard_normal((BUCKETS, rank + 8)))[0]
+    for _ in range(2):
+        q = np.linalg.qr(passage_gram(bench, idf, q)[0])[0]
+    own, items = passage_gram(bench, idf, q)
+    every, passages = passage_gram(docs, idf, q)
+    # items weigh as much as the documents, so the space has room for what tells them apart
+    basis = latent.nystrom(every + own * max(1.0, passages / max(1, items)), q, rank)
     return idf, (basis * idf[:, None]).astype(np.float32)
 
 

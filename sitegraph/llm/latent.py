@@ -67,22 +67,42 @@ def gram_step(matrix: DataFrame, q: np.ndarray) -> np.ndarray:
             for b in range(0, q.shape[0], BLOCK):
                 yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([b], pa.int32()), pa.array([z[b : b + BLOCK].astype(np.float64).tobytes()])], ["part", "block", "z"])
 
+    got = tree_sum(matrix.select("idx", "val").mapInArrow(part, SUMS), matrix.rdd.getNumPartitions())
+    out = np.zeros((buckets, rank))
+    for block, z in got.items():
+        z = z.reshape(-1, rank)
+        out[block : block + len(z)] = z
+    return out
+
+
+SUMS = "part int, block int, z binary"
+
+
+def tree_sum(sums: DataFrame, tasks: int) -> dict[int, np.ndarray]:
+    """The total of each block over ``tasks`` tasks, whose ``part`` is their number by FAN: no sum has more than FAN parts."""
+
     def add(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         total = sum(np.frombuffer(x, np.float64) for x in pdf["z"])
         return pd.DataFrame({"part": [key[0] // FAN], "block": [key[1]], "z": [total.tobytes()]})
 
-    sums = matrix.select("idx", "val").mapInArrow(part, "part int, block int, z binary")
-    left = matrix.rdd.getNumPartitions()
-    while True:  # no sum has more than FAN parts, however many tasks there are
-        sums = sums.groupBy("part", "block").applyInPandas(add, "part int, block int, z binary")
-        left = -(-left // FAN)
-        if left == 1:
+    while True:
+        sums = sums.groupBy("part", "block").applyInPandas(add, SUMS)
+        tasks = -(-tasks // FAN)
+        if tasks <= 1:
             break
-    got = sums.collect()
-    out = np.zeros((buckets, rank))
-    for r in got:
-        z = np.frombuffer(r["z"], np.float64).reshape(-1, rank)
-        out[r["block"] : r["block"] + len(z)] = z
+    return {r["block"]: np.frombuffer(r["z"], np.float64) for r in sums.collect()}
+
+
+def nystrom(y: np.ndarray, q: np.ndarray, rank: int) -> np.ndarray:
+    """Leading eigenvectors (buckets x rank, float32; zero where there are no more) of a Gram matrix G from y = G q alone, q orthonormal."""
+    w, v = np.linalg.eigh(q.T @ y)
+    ok = w > 1e-9 * max(float(w[-1]), 1e-30)
+    b = y @ (v[:, ok] / np.sqrt(w[ok]))
+    val, vec = np.linalg.eigh(b.T @ b)
+    top = np.argsort(-val)[:rank]
+    top = top[val[top] > 1e-12 * max(float(val[-1]), 1e-30)] if len(val) else top
+    out = np.zeros((len(y), rank), np.float32)
+    out[:, : len(top)] = b @ vec[:, top] / np.sqrt(val[top])
     return out
 
 

@@ -514,6 +514,27 @@ def test_every_stretch_is_checked():
     assert 10 < found < 60
 
 
+def test_decontaminate_fits_every_document(spark):
+    """Words of any one document among thousands have a place in the space, and the sums are those of a plain loop."""
+    d = spark.createDataFrame([(i, f"common words of all texts here and also own{i} own{i} in it") for i in range(3000)], "doc_id long, text string").repartition(5)
+    items = spark.createDataFrame([(i, f"item {i} asks for common words") for i in range(30)], "item_id long, text string")
+    idf, basis = decontaminate.fit_basis(d, items)
+    own = [decontaminate.bucket(decontaminate._words_of(f"own{i}"))[0] for i in range(3000)]
+    assert np.abs(basis[own]).max(axis=1).min() > 0
+    texts = ["a b a c", None, "", " ".join(f"w{i % 17}" for i in range(47))]
+    q = np.random.default_rng(1).standard_normal((decontaminate.BUCKETS, 3))
+    want, n = np.zeros(q.shape), 0
+    for t in texts:
+        b = decontaminate.bucket(decontaminate._words_of(t))
+        for x in range(0, len(b), decontaminate.WINDOW):
+            u, c = np.unique(b[x : x + decontaminate.WINDOW], return_counts=True)
+            v = c * idf[u] / np.linalg.norm(c * idf[u])
+            want[u] += np.outer(v, v @ q[u])
+            n += 1
+    got, m = decontaminate.passage_gram(spark.createDataFrame([(t,) for t in texts], "text string").repartition(3), idf, q)
+    assert m == n == 4 and np.allclose(got, want, atol=1e-4)
+
+
 def test_decontaminate_recall(spark, corpus):
     """Paraphrases: a part of an item's words stays, the others are swapped for words of the corpus; against the check on all pairs."""
     bench = spark.read.parquet(f"{SF}/benchmark.parquet")

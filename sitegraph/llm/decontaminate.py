@@ -141,9 +141,9 @@ def passage_gram(texts: DataFrame, idf: np.ndarray, q: np.ndarray) -> tuple[np.n
                 start = base[:-1][doc] + (np.arange(len(doc)) - first[:-1][doc]) * WINDOW
                 stop = base[1:][doc]
                 n += len(doc)
-                for c in range(0, len(doc), 4096):
-                    at = start[c : c + 4096, None] + np.arange(WINDOW)
-                    words = np.sort(np.where(at < stop[c : c + 4096, None], bk[np.minimum(at, len(bk) - 1)], np.uint16(BUCKETS)), axis=1)
+                for c in range(0, len(doc), 1024):
+                    at = start[c : c + 1024, None] + np.arange(WINDOW)
+                    words = np.sort(np.where(at < stop[c : c + 1024, None], bk[np.minimum(at, len(bk) - 1)], np.uint16(BUCKETS)), axis=1)
                     w = square[words]
                     norm = w.sum(axis=1)
                     for lag in range(1, WINDOW):  # a word that comes m times counts m * m

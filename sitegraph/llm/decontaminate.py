@@ -72,6 +72,34 @@ class Space:
     need: np.ndarray  # weight of an item that one passage of a match holds at least
 
 
+def _firsts(x: np.ndarray) -> np.ndarray:
+    """Where runs of equal values begin."""
+    return np.flatnonzero(np.concatenate((np.ones(min(1, len(x)), bool), x[1:] != x[:-1])))
+
+
+#: Rows of a word that are added up side by side with those of the other words; further ones are added word by word.
+SIDE = 16
+
+
+def add_by_word(z: np.ndarray, words: np.ndarray, y: np.ndarray) -> None:
+    """z[w] += y[p] for every word w of every passage p (``words``: passages x words), all of them."""
+    order = np.argsort(words.ravel(), kind="stable")
+    own = words.ravel()[order]
+    cut = _firsts(own)
+    n = np.diff(np.append(cut, len(own)))
+    by = np.argsort(-n, kind="stable")  # words that have a k-th row are a beginning of the list
+    cut, n, row = cut[by], n[by], order // words.shape[1]
+    acc = y.take(row[cut], axis=0)
+    for k in range(1, SIDE):
+        m = int(np.searchsorted(-n, -k, "left"))
+        if not m:
+            break
+        acc[:m] += y.take(row[cut[:m] + k], axis=0)
+    for s in range(int(np.searchsorted(-n, -SIDE, "left"))):
+        acc[s] += y.take(row[cut[s] + SIDE : cut[s] + n[s]], axis=0).sum(axis=0)
+    z[own[cut]] += acc
+
+
 def document_frequencies(docs: DataFrame) -> tuple[np.ndarray, int]:
     """Documents that hold a word of each bucket, over all rows; and the number of rows."""
 
@@ -81,8 +109,10 @@ def document_frequencies(docs: DataFrame) -> tuple[np.ndarray, int]:
             rows += b.num_rows
             for i, j, data, offs in A.slices(b.column("text")):
                 h, per = word_stream(data, offs)
-                key = np.unique(np.repeat(np.arange(j - i), per) * BUCKETS + bucket(h))
-                df += np.bincount(key % BUCKETS, minlength=BUCKETS)
+                kind = np.uint32 if j - i <= 1 << 17 else np.uint64  # a row's number and 15 bits of bucket
+                key = np.repeat(np.arange(j - i, dtype=kind), per) * kind(BUCKETS) + bucket(h).astype(kind)
+                key.sort()
+                df += np.bincount((key[_firsts(key)] % kind(BUCKETS)).astype(np.int64), minlength=BUCKETS)
         at = np.flatnonzero(df)
         yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1).astype(np.int32)), pa.array(np.append(df[at], rows))], ["bucket", "n"])
 
@@ -153,13 +183,9 @@ def passage_gram(texts: DataFrame, idf: np.ndarray, q: np.ndarray) -> tuple[np.n
                         norm += 2 * more
                     y = np.zeros((len(words), columns), np.float32)
                     for r in range(WINDOW):
-                        y += rows[words[:, r]]
+                        y += rows.take(words[:, r], axis=0)
                     y /= np.maximum(norm, 1e-12)[:, None]
-                    flat = words.ravel()
-                    order = np.argsort(flat, kind="stable")
-                    own = flat[order]
-                    cut = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1])))
-                    z[own[cut]] += np.add.reduceat(y[order // WINDOW], cut, axis=0)
+                    add_by_word(z, words, y)
         if n:
             from pyspark import TaskContext
 
@@ -286,25 +312,30 @@ def _hits(sp: Space, rows_of: np.ndarray, has: list[np.ndarray], col: pa.Array,
         v = np.zeros((len(doc), rows_of.shape[1]), np.float32)
         for r in range(STRIDE):
             word = np.where(start + r < stop, bk[np.minimum(start + r, len(bk) - 1)], BUCKETS)
-            v += rows_of[word]
+            v += rows_of.take(word, axis=0)
         more = np.flatnonzero(np.append(doc[1:] == doc[:-1], False))
         v[more] += v[more + 1]  # the right-hand side is read before anything is written
         v = _unit(v).astype(np.float32)
         best: dict[tuple[int, int], float] = {}
         tried: dict[tuple[int, int], list] = {}
         for c in range(0, len(v), 4096):
-            at = start[c : c + 4096, None] + np.arange(WINDOW)
-            words = np.where(at < stop[c : c + 4096, None], bk[np.minimum(at, len(bk) - 1)], BUCKETS)  # BUCKETS: no word
             lo = 0
             for block in has:
                 own = slice(*np.searchsorted(sp.owner, (lo, lo + len(block))))  # passages of the block's items
-                pw, pi = np.nonzero(v[c : c + 4096] @ sp.points[own].T >= cosine)
+                near = np.flatnonzero(v[c : c + 4096] @ sp.points[own].T >= cosine)
+                if not len(near):
+                    lo += len(block)
+                    continue
+                pw, pi = np.divmod(near, own.stop - own.start)
                 pi += own.start
+                met, back = np.unique(pw, return_inverse=True)
+                at = start[c + met, None] + np.arange(WINDOW)
+                words = np.where(at < stop[c + met, None], bk[np.minimum(at, len(bk) - 1)], BUCKETS)  # BUCKETS: no word
                 item = sp.owner[pi]
                 ok = np.zeros(len(pw), bool)
                 for x in range(0, len(pw), 1 << 16):  # so many pairs at a time
                     y = slice(x, x + (1 << 16))
-                    ok[y] = (block[(item[y] - lo)[:, None], words[pw[y]]] * weight[words[pw[y]]]).sum(axis=1) >= sp.need[item[y]]
+                    ok[y] = (block[(item[y] - lo)[:, None], words[back[y]]] * weight[words[back[y]]]).sum(axis=1) >= sp.need[item[y]]
                 for w, p, it in zip((c + pw[ok]).tolist(), pi[ok].tolist(), item[ok].tolist(), strict=True):
                     key = (int(doc[w]), it)
                     best[key] = max(best.get(key, 0.0), float(v[w] @ sp.points[p]))

@@ -633,3 +633,25 @@ def test_shingles_match_words():
         assert per.tolist() == [4, 0, 1, 2]
         h, n = arrowtext.shingle_hashes(wh, per, 3)
         assert n.tolist() == [2, 0, 1, 1] and len(set(h.tolist())) == 4
+
+
+def test_add_by_word_brute_force():
+    """Sums by word of the fit: words that come once, often (more than SIDE times) and twice in a passage; no passages."""
+    rng = np.random.default_rng(3)
+    words = np.minimum(rng.zipf(1.3, (200, 20)), 300).astype(np.uint16)
+    y = rng.standard_normal((200, 7)).astype(np.float32)
+    z, want = np.ones((301, 7)), np.ones((301, 7))
+    np.add.at(want, words.ravel(), np.repeat(y, 20, axis=0))
+    decontaminate.add_by_word(z, words, y)
+    assert np.bincount(words.ravel()).max() > decontaminate.SIDE and np.allclose(z, want, atol=1e-3)
+    decontaminate.add_by_word(z, words[:0], y[:0])
+    assert np.allclose(z, want, atol=1e-3)
+
+
+def test_document_frequencies_brute_force(spark):
+    texts = ["a b a", None, "", "b c", "c C c"]
+    df, rows = decontaminate.document_frequencies(spark.createDataFrame([(t,) for t in texts], "text string"))
+    want = np.zeros(decontaminate.BUCKETS, np.int64)
+    for t in texts:
+        want[np.unique(decontaminate.bucket(decontaminate._words_of(t)))] += 1
+    assert rows == 5 and (df == want).all()

@@ -30,6 +30,7 @@ from pyspark.sql import functions as F
 
 from sitegraph.llm import arrowtext as A
 from sitegraph.llm import latent
+from sitegraph.session import give_back
 
 BUCKETS = 1 << 15
 WINDOW, STRIDE = 20, 10
@@ -154,7 +155,10 @@ def passage_gram(texts: DataFrame, idf: np.ndarray, q: np.ndarray) -> tuple[np.n
     A task sends one sum of BUCKETS x columns, whatever it has read, so there are some tasks a core, not one a file split."""
     spark = texts.sparkSession
     columns = q.shape[1]
-    shared = spark.sparkContext.broadcast((np.vstack([q * idf[:, None], np.zeros((1, columns))]).astype(np.float32), np.append(idf, 0).astype(np.float32) ** 2))
+    rows = np.zeros((BUCKETS + 1, columns), np.float32)
+    np.multiply(q, idf[:, None], out=rows[:-1], casting="same_kind")
+    shared = spark.sparkContext.broadcast((rows, np.append(idf, 0).astype(np.float32) ** 2))
+    del rows
 
     def run(batches):
         rows, square = shared.value
@@ -211,14 +215,20 @@ def fit_basis(docs: DataFrame, bench: DataFrame, rank: int = 48) -> tuple[np.nda
     The items' own space is where the one pass over the documents starts from."""
     df, rows = document_frequencies(docs)
     idf = (np.log((1 + rows) / (1 + df)) + 0.1).astype(np.float32)
-    q = np.linalg.qr(np.random.default_rng(5).standard_normal((BUCKETS, rank + 8)))[0]
+    q = latent.orthonormal(np.random.default_rng(5).standard_normal((BUCKETS, rank + 8)))
     for _ in range(2):
-        q = np.linalg.qr(passage_gram(bench, idf, q)[0])[0]
+        q = latent.orthonormal(passage_gram(bench, idf, q)[0])
     own, items = passage_gram(bench, idf, q)
     every, passages = passage_gram(docs, idf, q)
     # items weigh as much as the documents, so the space has room for what tells them apart
-    basis = latent.nystrom(every + own * max(1.0, passages / max(1, items)), q, rank)
-    return idf, (basis * idf[:, None]).astype(np.float32)
+    own *= max(1.0, passages / max(1, items))
+    every += own
+    del own
+    basis = latent.nystrom(every, q, rank)
+    del every, q
+    basis *= idf[:, None]
+    give_back()
+    return idf, basis
 
 
 def place_items(bench: DataFrame, idf: np.ndarray, basis: np.ndarray, answer_words: int = 5) -> Space:

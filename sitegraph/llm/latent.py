@@ -90,19 +90,46 @@ def tree_sum(sums: DataFrame, tasks: int) -> dict[int, np.ndarray]:
         tasks = -(-tasks // FAN)
         if tasks <= 1:
             break
-    return {r["block"]: np.frombuffer(r["z"], np.float64) for r in sums.collect()}
+    t = sums.select("block", "z").toArrow()  # rows would be pickled, copied and unpickled
+    out = {}
+    for b in t.to_batches():
+        out |= {k: np.frombuffer(z.as_buffer(), np.float64) for k, z in zip(b.column(0).to_pylist(), b.column(1), strict=True)}
+    return out
+
+
+def orthonormal(a: np.ndarray) -> np.ndarray:
+    """Q of a QR factorisation, in the place of ``a`` (blocks of rows first, then their R's): whole copies would fill the driver's memory."""
+    if len(a) <= BLOCK:
+        a[:] = np.linalg.qr(a)[0]
+        return a
+    r, blocks = [], range(0, len(a), BLOCK)
+    for x in blocks:
+        q, top = np.linalg.qr(a[x : x + BLOCK])
+        a[x : x + BLOCK, : q.shape[1]] = q
+        r.append(top)
+    top, at = np.linalg.qr(np.vstack(r))[0], 0
+    for x, own in zip(blocks, r, strict=True):
+        a[x : x + BLOCK] = a[x : x + BLOCK, : len(own)] @ top[at : at + len(own)]
+        at += len(own)
+    return a
 
 
 def nystrom(y: np.ndarray, q: np.ndarray, rank: int) -> np.ndarray:
     """Leading eigenvectors (buckets x rank, float32; zero where there are no more) of a Gram matrix G from y = G q alone, q orthonormal."""
     w, v = np.linalg.eigh(q.T @ y)
     ok = w > 1e-9 * max(float(w[-1]), 1e-30)
-    b = y @ (v[:, ok] / np.sqrt(w[ok]))
-    val, vec = np.linalg.eigh(b.T @ b)
+    half = v[:, ok] / np.sqrt(w[ok])  # b = y half, made twice in blocks of rows rather than kept
+    blocks = [slice(x, x + BLOCK) for x in range(0, len(y), BLOCK)]
+    gram = np.zeros((half.shape[1],) * 2)
+    for x in blocks:
+        b = y[x] @ half
+        gram += b.T @ b
+    val, vec = np.linalg.eigh(gram)
     top = np.argsort(-val)[:rank]
     top = top[val[top] > 1e-12 * max(float(val[-1]), 1e-30)] if len(val) else top
     out = np.zeros((len(y), rank), np.float32)
-    out[:, : len(top)] = b @ vec[:, top] / np.sqrt(val[top])
+    for x in blocks:
+        out[x, : len(top)] = y[x] @ half @ vec[:, top] / np.sqrt(val[top])
     return out
 
 

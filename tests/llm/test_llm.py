@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from sitegraph.llm import arrowtext, chat_fold, decontaminate, jaccard_rtree, language_mixture, media_tar, mixing, pii_crf, quality_knn, toxicity_ssk, warc_store
+from sitegraph.llm import arrowtext, chat_fold, decontaminate, jaccard_rtree, language_mixture, latent, media_tar, mixing, pii_crf, quality_knn, toxicity_ssk, warc_store
 from sitegraph.session import materialize, work_dir
 
 SF = "/root/testdata/sf0.001"
@@ -655,3 +655,17 @@ def test_document_frequencies_brute_force(spark):
     for t in texts:
         want[np.unique(decontaminate.bucket(decontaminate._words_of(t)))] += 1
     assert rows == 5 and (df == want).all()
+
+
+def test_orthonormal_in_place():
+    """The driver's QR works in the array's own place: same span, orthonormal also where columns are missing or rows are few."""
+    rng = np.random.default_rng(4)
+    for rows in (60, 2048, 2 * latent.BLOCK + 3):
+        a = rng.standard_normal((rows, 56))
+        was = a.copy()
+        q = latent.orthonormal(a)
+        assert q is a and np.allclose(q.T @ q, np.eye(56)) and np.allclose(q @ (q.T @ was), was)
+        a[:] = 0
+        a[7, 3] = 1
+        q = latent.orthonormal(a)
+        assert np.allclose(q.T @ q, np.eye(56)) and np.isclose(np.linalg.norm(q[7]), 1)

@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 from sitegraph.llm import arrowtext as A
 from sitegraph.llm.common import bitmap, bits_for, in_bitmap, spot_of
 from sitegraph.operators.components import star_labels
-from sitegraph.session import discard, materialize, release
+from sitegraph.session import discard, materialize, release, small_batches, tidy
 
 DIMS = 128
 CLASS_RATIO = 1.5
@@ -145,7 +145,7 @@ def _describe(docs: DataFrame, k: int) -> DataFrame:
                 pts.append(_pack(np.diff(_ranges(s, DIMS << level)), level))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(n, pa.int64()), pa.array(cid, pa.int64()), pa.array(pts, pa.binary())], ["doc_id", "n", "cid", "point"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, cid long, point binary")
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), "doc_id long, n long, cid long, point binary")
 
 
 def _remember(seen: set[int], c: int) -> None:
@@ -194,7 +194,7 @@ def _several(docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
         if held:
             yield out()
 
-    keys = docs.select("text").mapInArrow(run, "key long")
+    keys = docs.select("text").mapInArrow(tidy(run), "key long")
     return keys.repartition("key").groupBy("key").agg(F.count("*").alias("c")).filter("c > 1").select("key")
 
 
@@ -226,7 +226,7 @@ def _routing(docs: DataFrame, k: int, num: int, den: int, bits: np.ndarray) -> D
         if cids:
             yield out()
 
-    return docs.select("text").mapInArrow(run, "cid long, key long")
+    return docs.select("text").mapInArrow(tidy(run), "cid long, key long")
 
 
 def _told_apart(members: DataFrame) -> DataFrame:
@@ -428,7 +428,7 @@ def _search_keys(rows: DataFrame, num: int, den: int) -> DataFrame:
             if done:
                 yield out()
 
-    return rows.mapInArrow(run, "a long, b long")
+    return rows.mapInArrow(tidy(run), "a long, b long")
 
 
 def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int, nameless: bool) -> DataFrame:
@@ -469,7 +469,7 @@ def _class_sets(docs: DataFrame, need: DataFrame, reps: DataFrame, k: int, namel
             yield pa.RecordBatch.from_arrays([pa.array(cid, pa.int64()), sub.column("doc_id"), pa.ListArray.from_arrays(pa.array(ptr, pa.int32()), pa.array(np.concatenate(sets)))], ["cid", "doc_id", "s"])
 
     texts = (docs if nameless else docs.filter("doc_id is not null")).select("doc_id", "text", spot_of("doc_id", bits).alias("p"))
-    sets = texts.mapInArrow(run, "cid long, doc_id long, s array<long>")
+    sets = texts.mapInArrow(tidy(run), "cid long, doc_id long, s array<long>")
     named = reps.join(need, "cid", "left_semi").select(F.col("cid").alias("c"), "rep")
     return sets.join(named, (F.col("cid") == F.col("c")) & F.col("doc_id").eqNullSafe(F.col("rep"))).dropDuplicates(["cid"]).select("cid", "s")
 
@@ -497,7 +497,7 @@ def _bounded(pairs: DataFrame, points: DataFrame, num: int, den: int) -> DataFra
 
     j = pairs.join(points.select(F.col("cid").alias("a"), F.col("n").alias("na"), F.col("point").alias("pa")), "a")
     j = j.join(points.select(F.col("cid").alias("b"), F.col("n").alias("nb"), F.col("point").alias("pb")), "b")
-    return j.mapInArrow(run, "a long, b long, ca long, cb long")
+    return j.mapInArrow(tidy(run), "a long, b long, ca long, cb long")
 
 
 #: Pairs up to which components are found on the driver: a few MB; a round over the cluster costs some dozen tiny jobs.
@@ -563,6 +563,11 @@ def link(docs: DataFrame, k: int = 3, num: int = 90, den: int = 100, rounds: int
     """doc_id, n_shingles, component_id: components of the links J >= num / den on ``k``-word shingles.
 
     The result reads written tables; they are appended to ``scratch`` for a caller who deletes them once it is written itself."""
+    with small_batches(docs.sparkSession):  # all that runs Python is written here; the result only joins
+        return _link(docs, k, num, den, rounds, scratch)
+
+
+def _link(docs: DataFrame, k: int, num: int, den: int, rounds: int, scratch: list[DataFrame] | None) -> DataFrame:
     spark = docs.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     described = materialize(_describe(docs, k), "jaccard-classes")

@@ -10,6 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from sitegraph import session
 from sitegraph.llm import arrowtext, chat_fold, decontaminate, jaccard_rtree, language_mixture, latent, media_tar, mixing, pii_crf, quality_knn, toxicity_ssk, warc_store
 from sitegraph.session import materialize, work_dir
 
@@ -280,6 +281,51 @@ def test_jaccard_bridge_without_id(spark):
     assert components_brute(rows, 3, 90, 100)[2][1] == 1 and components_brute([rows[0], rows[3]], 3, 90, 100)[2][1] == 2
 
 
+def test_jaccard_batches_are_small(spark, monkeypatch):
+    """No step sends Python the texts of a whole task at once; the session's setting is as before then, also after a failure."""
+    texts = [" ".join(f"w{i // 2}x{j}" for j in range(300)) + f" own{i}" for i in range(4000)]  # 8 MB, in pairs of near copies
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    d = materialize(d, "batches")
+    large, small = spark.sparkContext.accumulator(0), spark.sparkContext.accumulator(0)
+    kind = type(d)
+    plain = kind.mapInArrow
+
+    def spied(self, run, *args, **more):
+        def counted(batches):
+            def seen():
+                for b in batches:
+                    (large if b.nbytes > 3 << 20 else small).add(1)
+                    yield b
+
+            return run(seen())
+
+        return plain(self, counted, *args, **more)
+
+    before = spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch")
+    monkeypatch.setattr(kind, "mapInArrow", spied)
+    got = {x["doc_id"]: x["component_id"] for x in jaccard_rtree.link(d, 5, 80, 100).collect()}
+    assert got == {i: i - i % 2 for i in range(4000)}
+    assert large.value == 0 < small.value
+    assert spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch") == before
+    with pytest.raises(ValueError), session.small_batches(spark):
+        raise ValueError
+    assert spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch") == before
+
+
+def test_tidy(monkeypatch):
+    """Memory goes back when a task has read everything, when it stops early and when it fails."""
+    times = []
+    monkeypatch.setattr(session, "_trim", lambda: times.append(1))
+    assert list(session.tidy(lambda it: (2 * x for x in it))([1, 2])) == [2, 4] and len(times) == 1
+    g = session.tidy(lambda it: (2 * x for x in it))(iter([1, 2]))
+    assert next(g) == 2
+    g.close()
+    assert len(times) == 2
+    with pytest.raises(ZeroDivisionError):
+        list(session.tidy(lambda it: (1 // x for x in it))([0]))
+    assert len(times) == 3
+
+
 def test_rtree_finds_every_pair():
     r = np.random.default_rng(2)
     pts = r.poisson(3, (300, jaccard_rtree.DIMS)).astype(np.uint32)
